@@ -5,10 +5,17 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from walkprox.llm.common import table
 
 
+def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.quality import quality_rules
+
+    return quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).drop("score")
+
+
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.token_counts import count_tokens
 
@@ -21,6 +28,13 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", capacity=1024)
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op6_token_counts, op8_packing)}
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.mixing import MixTarget, mix_sources
+
+    mixed = mix_sources(table(spark, sf_dir, "documents"), MixTarget(repetition=2.0), block_tokens=1 << 18)
+    return mixed.withColumn("weight", F.round("weight", 9))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_quality_rules, op6_token_counts, op8_packing, op10_mixing)}
 
 ORACLE_SQL: dict[str, str] = {}
