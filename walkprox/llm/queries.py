@@ -16,6 +16,12 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).drop("score")
 
 
+def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.ngram_join import ngram_join
+
+    return ngram_join(table(spark, sf_dir, "documents"), width=5, threshold=0.8)
+
+
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.token_counts import count_tokens
 
@@ -35,6 +41,6 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.withColumn("weight", F.round("weight", 9))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_quality_rules, op6_token_counts, op8_packing, op10_mixing)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_quality_rules, op4_ngram_join, op6_token_counts, op8_packing, op10_mixing)}
 
 ORACLE_SQL: dict[str, str] = {}
