@@ -10,6 +10,12 @@ from pyspark.sql import functions as F
 from walkprox.llm.common import table
 
 
+def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.secrets import scan_secrets
+
+    return scan_secrets(table(spark, sf_dir, "documents"), "byte_bpe_50k.tiktoken")
+
+
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.quality import quality_rules
 
@@ -22,6 +28,12 @@ def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join(table(spark, sf_dir, "documents"), width=5, threshold=0.8)
 
 
+def op5_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.token_store import token_file
+
+    return token_file(table(spark, sf_dir, "documents"), "byte_bpe_50k.json")
+
+
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.token_counts import count_tokens
 
@@ -41,6 +53,6 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.withColumn("weight", F.round("weight", 9))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_quality_rules, op4_ngram_join, op6_token_counts, op8_packing, op10_mixing)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op8_packing, op10_mixing)}
 
 ORACLE_SQL: dict[str, str] = {}
