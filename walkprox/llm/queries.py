@@ -40,6 +40,12 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_tokens(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", limit=512)
 
 
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.substring_dedup import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"), length=100)
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.packing import pack_documents
 
@@ -53,6 +59,6 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.withColumn("weight", F.round("weight", 9))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op8_packing, op10_mixing)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op7_substring_dedup, op8_packing, op10_mixing)}
 
 ORACLE_SQL: dict[str, str] = {}
