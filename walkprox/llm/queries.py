@@ -52,6 +52,12 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", capacity=1024)
 
 
+def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.html_text import extract_pages
+
+    return extract_pages(table(spark, sf_dir, "pages"))
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.mixing import MixTarget, mix_sources
 
@@ -59,6 +65,6 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.withColumn("weight", F.round("weight", 9))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op7_substring_dedup, op8_packing, op10_mixing)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op7_substring_dedup, op8_packing, op9_html_text, op10_mixing)}
 
 ORACLE_SQL: dict[str, str] = {}
