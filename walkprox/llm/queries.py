@@ -10,6 +10,12 @@ from pyspark.sql import functions as F
 from walkprox.llm.common import table
 
 
+def op1_embedding_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from walkprox.llm.embedding_forest import near_vectors
+
+    return near_vectors(table(spark, sf_dir, "embeddings"), threshold=0.9)
+
+
 def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.secrets import scan_secrets
 
@@ -65,6 +71,6 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.withColumn("weight", F.round("weight", 9))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op7_substring_dedup, op8_packing, op9_html_text, op10_mixing)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_embedding_forest, op2_secret_scan, op3_quality_rules, op4_ngram_join, op5_token_file, op6_token_counts, op7_substring_dedup, op8_packing, op9_html_text, op10_mixing)}
 
 ORACLE_SQL: dict[str, str] = {}
