@@ -77,7 +77,7 @@ def solve_exponent(totals: DataFrame, target: MixTarget) -> float:
     return high / GRID
 
 
-def source_budgets(totals: DataFrame, exponent: float, *, rows_per_range: int = 20_000) -> DataFrame:
+def source_budgets(totals: DataFrame, exponent: float, *, rows_per_range: int = 4_096) -> DataFrame:
     """Per source: tokens, weight, token budget, whole epochs, and log2 of the number of hash ranges.
 
     The overall budget is the one at which the source with the smallest ratio of weight to share, the largest one, is

@@ -92,10 +92,11 @@ def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id",
     again = F.filter("_sorted", lambda x, i: (x["h"] == F.get(F.col("_sorted"), i - 1)["h"]) | (x["h"] == F.get(F.col("_sorted"), i + 1)["h"]))
     fifth = fourth.select(*[c for c in fourth.columns if c != "_sorted"], F.sort_array(F.transform(again, lambda x: x["i"])).alias("_again"))
     steps = F.transform("_again", lambda x, i: F.least(F.lit(3), F.coalesce(x - F.get(F.col("_again"), i - 1), F.lit(3))))
-    sixth = fifth.select(*[c for c in fifth.columns if c != "_again"], F.aggregate(steps, F.lit(0).cast("long"), lambda a, x: a + x).alias("n_repeat_words"))
+    # a column that is not deterministic keeps a caller's filter on the verdict above this projection; pushed down, it would repeat all the steps inside itself
+    sixth = fifth.select(*[c for c in fifth.columns if c != "_again"], F.aggregate(steps, F.lit(0).cast("long"), lambda a, x: a + x).alias("n_repeat_words"), F.monotonically_increasing_id().alias("_row"))
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     good = F.col("_sum") >= F.col("_n").cast("long") * F.lit(round(threshold * UNIT))
     return sixth.select(
         *dict.fromkeys([id_col, *carry]), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"),
-        (F.col("_sum") / (F.greatest(F.col("_n"), F.lit(1)) * UNIT)).alias("score"), (~failed & good).alias("kept"),
+        (F.col("_sum") / (F.greatest(F.col("_n"), F.lit(1)) * UNIT)).alias("score"), (~failed & good & (F.col("_row") >= 0)).alias("kept"),
     )
