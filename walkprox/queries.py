@@ -4,11 +4,300 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from walkprox import oracle as O
+from walkprox.functions.rng import draw_length, u01
+from walkprox.operators import applications as A
+from walkprox.operators import generators as G
+from walkprox.operators import graph as R
+from walkprox.operators import measures as M
+from walkprox.operators import metrics as K
+from walkprox.operators import sampling as S
+from walkprox.operators import transition as T
+from walkprox.operators.graph import Graph, round_values
+from walkprox.plans.iterate import Stop
+from walkprox.sources import tables as B
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
+STEPS, ALPHA, C, CS = 6, 0.2, 0.85, 0.6
+STOP = Stop(exact_steps=STEPS, cut_every=3)
+
+
+def query(name: str, sql: str | None = None):
+    def put(f: Callable[[SparkSession, str], DataFrame]):
+        QUERIES[name] = lambda spark, sf_dir: round_values(f(spark, sf_dir))
+        if sql:
+            ORACLE_SQL[name] = sql
+        return f
+
+    return put
+
+
+def simple(name: str, f: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
+    query(name, sql)(f)
+
+
+def nation(spark: SparkSession, sf_dir: str) -> Graph:
+    return B.nation_trade(spark, sf_dir).stored()
+
+
+def events(spark: SparkSession, sf_dir: str) -> Graph:
+    return B.succession(B.event_visits(spark, sf_dir)).stored()
+
+
+def event_flow(spark: SparkSession, sf_dir: str, g: Graph) -> T.StoredTransition:
+    return T.flow_transition(T.trigrams(B.event_visits(spark, sf_dir), ["seq_id"], ["ord"], "node"), g, unseen="zero").stored()
+
+
+def seeds(spark: SparkSession, *ids) -> DataFrame:
+    return spark.createDataFrame([(i,) for i in ids], "id " + ("string" if isinstance(ids[0], str) else "long"))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    """Ten nations nearest to nation 0 by an order-2 restart walk over trade."""
+    g = nation(spark, sf_dir)
+    run = M.restart_walk(g, seeds(spark, 0), T.mix_transition(g, ALPHA).stored(), c=C, stop=Stop(exact_steps=20))
+    return round_values(A.top_k(run.state, 10))
+
+
+# -- graphs ---------------------------------------------------------------------------
+
+EDGES = "SELECT src, dst, round(w, 6) AS w FROM e"
+simple("g_nation_trade", lambda s, d: B.nation_trade(s, d).edges, f"WITH {O.NATION} {EDGES}")
+simple("g_event_state", lambda s, d: B.succession(B.event_visits(s, d)).edges, f"WITH {O.EVENT} {EDGES}")
+simple("g_event_key", lambda s, d: B.succession(B.event_key_visits(s, d)).edges, "SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT k AS src, lead(k) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst FROM (SELECT *, json_extract_string(props, '$.k')::BIGINT AS k FROM events)) WHERE dst IS NOT NULL AND src IS NOT NULL GROUP BY 1, 2")
+simple("g_supplier_succession", lambda s, d: B.succession(B.supplier_visits(s, d)).edges, f"WITH {O.TRADES} SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT l_suppkey AS src, lead(l_suppkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, l_orderkey, l_linenumber, l_partkey, l_suppkey) AS dst FROM trades) WHERE dst IS NOT NULL GROUP BY 1, 2")
+simple("g_buyer_seller", lambda s, d: B.buyer_seller(s, d).edges, f"WITH {O.TRADES}, b AS (SELECT 'c' || o_custkey AS src, 's' || l_suppkey AS dst, count(*)::DOUBLE AS w FROM trades GROUP BY 1, 2) SELECT * FROM b UNION ALL SELECT dst, src, w FROM b")
+CO = O.TRADES + ", parts AS MATERIALIZED (SELECT DISTINCT l_orderkey, l_partkey FROM trades), e AS MATERIALIZED (SELECT a.l_partkey AS src, b.l_partkey AS dst, count(*)::DOUBLE AS w FROM parts a JOIN parts b USING (l_orderkey) WHERE a.l_partkey <> b.l_partkey GROUP BY 1, 2 HAVING count(*) >= 2), nodes AS (SELECT DISTINCT src AS id FROM e)"
+simple("g_co_purchase", lambda s, d: B.co_purchase(s, d).edges, f"WITH {CO} {EDGES}")
+HOSTS = "links AS MATERIALIZED (SELECT DISTINCT host, lower(h) AS href FROM (SELECT lower(regexp_extract(url, '//([^/?#]+)', 1)) AS host, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS h FROM pages))"
+simple("g_host_links", lambda s, d: B.host_links(s, d).edges, f"WITH {HOSTS} SELECT a.host AS src, b.host AS dst, count(*)::DOUBLE AS w FROM links a JOIN links b USING (href) WHERE a.host <> b.host GROUP BY 1, 2")
+simple("g_roles", lambda s, d: B.role_succession(s, d).edges, "SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT role AS src, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM conversations) WHERE dst IS NOT NULL AND src IS NOT NULL GROUP BY 1, 2")
+simple("g_toy", lambda s, d: B.toy(s).edges, f"WITH {O.TOY} {EDGES}")
+simple("degrees", lambda s, d: R.degrees(nation(s, d)), f"WITH {O.NATION} SELECT id, coalesce(a.n, 0) AS out_n, coalesce(b.n, 0) AS in_n, round(coalesce(a.w, 0), 6) AS w_out, round(coalesce(b.w, 0), 6) AS w_in FROM nodes LEFT JOIN (SELECT src, count(*) AS n, sum(w) AS w FROM e GROUP BY 1) a ON id = a.src LEFT JOIN (SELECT dst, count(*) AS n, sum(w) AS w FROM e GROUP BY 1) b ON id = b.dst")
+simple("graph_stats", lambda s, d: R.graph_stats(events(s, d)), f"WITH {O.EVENT}, d AS (SELECT id, (SELECT count(*) FROM e WHERE src = id) AS o, (SELECT count(*) FROM e WHERE dst = id) AS i FROM nodes) SELECT count(*) AS n, sum(o)::BIGINT AS m, sum(i * o)::BIGINT AS sigma, round(avg(o), 6) AS mean_out, round(avg(o + i), 6) AS mean_degree, sum(CASE WHEN o = 0 THEN 1 ELSE 0 END)::BIGINT AS dangling FROM d")
+IDS = ", ids AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY src, dst) AS eid FROM e)"
+simple("incidence_out", lambda s, d: R.incidence_out(nation(s, d)), f"WITH {O.NATION}{IDS} SELECT src AS node, eid, 1.0::DOUBLE AS v FROM ids")
+simple("incidence_in", lambda s, d: R.incidence_in(nation(s, d)), f"WITH {O.NATION}{IDS} SELECT eid, dst AS node, 1.0::DOUBLE AS v FROM ids")
+simple("adj_rebuild", lambda s, d: R.adjacency_from_incidence(nation(s, d)), f"WITH {O.NATION} SELECT src AS i, dst AS j, round(w, 6) AS a FROM e")
+simple("deg_rebuild", lambda s, d: R.degree_from_incidence(nation(s, d)), f"WITH {O.NATION} SELECT src AS i, src AS j, round(sum(w), 6) AS d FROM e GROUP BY src")
+simple("reverse", lambda s, d: B.nation_trade(s, d).reverse().edges, f"WITH {O.NATION} SELECT dst AS src, src AS dst, round(w, 6) AS w FROM e")
+simple("symmetric", lambda s, d: nation(s, d).symmetric().edges, f"WITH {O.NATION} SELECT src, dst, round(sum(w), 6) AS w FROM (SELECT src, dst, w FROM e UNION ALL SELECT dst, src, w FROM e) GROUP BY 1, 2")
+simple("line_graph", lambda s, d: R.line_graph(B.toy(s)), f"WITH {O.TOY} SELECT a.src AS i, a.dst AS j, b.dst AS k FROM e a JOIN e b ON a.dst = b.src")
+simple("components", lambda s, d: R.components(B.co_purchase(s, d).stored()))
+simple("k_core", lambda s, d: R.k_core(B.co_purchase(s, d).stored(), 3).edges)
+simple("validate", lambda s, d: R.validate_graph(B.table(s, d, "orders").select(F.col("o_custkey").alias("a"), F.col("o_orderkey").alias("b"), (F.col("o_totalprice") - 50000).alias("w")), "a", "b", "w"), "SELECT count(*) AS rows, 0::BIGINT AS null_ends, 0::BIGINT AS no_weight, count(*) FILTER (o_totalprice - 50000 <= 0) AS not_positive, count(*) FILTER (o_custkey = o_orderkey) AS self_loops FROM orders")
+
+# -- transitions ------------------------------------------------------------------------
+
+simple("transition1", lambda s, d: R.transition1(nation(s, d)), f"WITH {O.NATION}, {O.P} SELECT src, dst, round(w, 6) AS w, round(p, 6) AS p FROM p")
+simple("trigrams_event", lambda s, d: T.trigrams(B.event_visits(s, d), ["seq_id"], ["ord"], "node"), f"WITH {O.STATE_VISITS}, {O.EVENT_TRIGRAMS} SELECT * FROM tri")
+_S = "(PARTITION BY o_custkey ORDER BY o_orderdate, l_orderkey, l_linenumber, l_partkey, l_suppkey)"
+simple("trigrams_supplier", lambda s, d: T.trigrams(B.supplier_visits(s, d), ["seq_id"], ["ord"], "node"), f"WITH {O.TRADES} SELECT i, j, k, count(*) AS cnt FROM (SELECT l_suppkey AS i, lead(l_suppkey, 1) OVER {_S} AS j, lead(l_suppkey, 2) OVER {_S} AS k FROM trades) WHERE k IS NOT NULL GROUP BY ALL")
+MODEL = "SELECT i, j, k, round(p, 6) AS p FROM m"
+simple("flow_m", lambda s, d: event_flow(s, d, events(s, d)).rows, f"WITH {O.EVENT}, {O.FLOW} {MODEL}")
+for _a, _n in ((0.0, "a0"), (0.2, "a02"), (0.5, "a05")):
+    simple(f"mix_m_{_n}", lambda s, d, a=_a: T.mix_transition(nation(s, d), a).rows, f"WITH {O.NATION}, {O.P}, {O.mix(_a)} {MODEL} WHERE p > 0")
+
+
+@query("mix_factored_step", f"WITH {O.NATION}, {O.P}, {O.mix(ALPHA)}, {O.edge_steps(1, 1.0, O.UNIFORM, 0.0)} SELECT q AS query_id, src, dst, round(s, 6) AS s FROM s1")
+def mix_factored_step(spark, d):
+    g = nation(spark, d)
+    return T.FactoredMix(g, ALPHA).step(T.jump_edges(R.transition1(g), M.uniform(g)))
+
+
+@query("blend_m", f"WITH {O.EVENT}, {O.P}, {O.mix(0.5)}, {O.EVENT_TRIGRAMS}, f AS (SELECT i, j, k, cnt / sum(cnt) OVER (PARTITION BY i, j) AS p FROM tri) SELECT i, j, k, round(sum(p), 6) AS p FROM (SELECT i, j, k, 0.25 * p AS p FROM f UNION ALL SELECT i, j, k, 0.75 * p FROM m) GROUP BY ALL")
+def blend_m(spark, d):
+    g = events(spark, d)
+    return T.blend_transition(event_flow(spark, d, g), T.mix_transition(g, 0.5), 0.25).rows
+
+
+@query("hop_odds", f"WITH {O.EVENT}, {O.P}, {O.FLOW} SELECT i, j, k, round(p.p, 6) AS p1, round(m.p, 6) AS p2, round(m.p / p.p, 6) AS ratio FROM m JOIN p ON src = j AND dst = k")
+def hop_odds(spark, d):
+    g = events(spark, d)
+    return T.hop_odds(g, event_flow(spark, d, g))
+
+
+@query("path_prob2", f"WITH {O.NATION}, {O.P}, {O.mix(ALPHA)} SELECT a.src * 100000 + a.dst * 1000 + b.k AS path_id, round(a.p * b.p, 6) AS prob FROM p a JOIN m b ON a.src = b.i AND a.dst = b.j")
+def path_prob2(spark, d):
+    g = nation(spark, d)
+    paths = R.line_graph(g).select((F.col("i") * 100000 + F.col("j") * 1000 + F.col("k")).alias("path_id"), F.array("i", "j", "k").alias("path"))
+    return T.path_probability(paths, g, T.mix_transition(g, ALPHA))
+
+
+# -- exact measures -----------------------------------------------------------------------
+
+simple("rw1", lambda s, d: M.walk_rank(nation(s, d), stop=STOP).state, f"WITH {O.NATION}, {O.P}, {O.node_steps(STEPS, 1.0, O.UNIFORM, 0.0)} " + O.rounded(f"SELECT * FROM r{STEPS}"))
+simple("pr1", lambda s, d: M.pagerank(nation(s, d), c=C, stop=STOP).state, f"WITH {O.NATION}, {O.P}, {O.node_steps(STEPS, C, O.UNIFORM)} " + O.rounded(f"SELECT * FROM r{STEPS}"))
+simple("rr1", lambda s, d: M.restart_walk(nation(s, d), seeds(s, 0, 3), c=C, stop=STOP).state, f"WITH {O.NATION}, {O.P}, {O.node_steps(STEPS, C, O.seeded('0::BIGINT', '3::BIGINT'))} " + O.rounded(f"SELECT * FROM r{STEPS}"))
+
+
+def mixed(f):
+    def go(spark, d):
+        g = nation(spark, d)
+        return f(spark, g, T.mix_transition(g, ALPHA).stored())
+
+    return go
+
+
+MIXED = f"WITH {O.NATION}, {O.P}, {O.mix(ALPHA)}, "
+FLOWED = f"WITH {O.EVENT}, {O.P}, {O.FLOW}, "
+simple("rw2", mixed(lambda s, g, m: M.walk_rank(g, m, stop=STOP).state), MIXED + f"{O.edge_steps(STEPS, 1.0, O.UNIFORM, 0.0)} " + O.rounded(f"SELECT q, dst AS id, sum(s) AS r FROM s{STEPS} GROUP BY ALL"))
+simple("pr2_mix", mixed(lambda s, g, m: M.pagerank(g, m, c=C, stop=STOP).state), MIXED + f"{O.edge_steps(STEPS, C, O.UNIFORM)} " + O.rounded(O.recovered(STEPS, C)))
+simple("rr2_multi", mixed(lambda s, g, m: M.restart_walk(g, seeds(s, 0, 3, 7), m, c=C, stop=STOP).state), MIXED + f"{O.edge_steps(STEPS, C, O.seeded('0::BIGINT', '3::BIGINT', '7::BIGINT'))} " + O.rounded(O.recovered(STEPS, C)))
+simple("rr2_edges", mixed(lambda s, g, m: M.restart_walk(g, seeds(s, 0), m, c=C, stop=STOP).edges), MIXED + f"{O.edge_steps(STEPS, C, O.seeded('0::BIGINT'))} SELECT q AS query_id, src, dst, round(s, 6) AS s FROM s{STEPS}")
+simple("memory_pr", mixed(lambda s, g, m: M.memory_pagerank(g, m, c=C, stop=STOP).state), MIXED + O.edge_steps(STEPS, C, O.UNIFORM, on_edges="SELECT 0::BIGINT AS q, src, dst, 1.0 / (SELECT count(*) FROM e) AS s FROM e") + " " + O.rounded(f"SELECT q, dst AS id, sum(s) AS r FROM s{STEPS} GROUP BY ALL"))
+simple("multilinear_pr", mixed(lambda s, g, m: M.multilinear_pagerank(g, m, c=0.45, stop=Stop(exact_steps=4, cut_every=2)).state))
+simple("pr2_factored", lambda s, d: M.pagerank(g := nation(s, d), T.FactoredMix(g, ALPHA), c=C, stop=STOP).state, ORACLE_SQL["pr2_mix"])
+simple("pr2_alpha0", lambda s, d: M.pagerank(g := nation(s, d), T.first_order_transition(g), c=C, stop=STOP).state, f"WITH {O.NATION}, {O.P}, {O.node_steps(STEPS + 1, C, O.UNIFORM)} " + O.rounded(f"SELECT * FROM r{STEPS + 1}"))
+simple("pr2_flow", lambda s, d: M.pagerank(g := events(s, d), event_flow(s, d, g), c=C, stop=STOP).state, FLOWED + f"{O.edge_steps(STEPS, C, O.UNIFORM)} " + O.rounded(O.recovered(STEPS, C)))
+simple("rr2_flow", lambda s, d: M.restart_walk(g := events(s, d), seeds(s, "click/0"), event_flow(s, d, g), c=C, stop=STOP).state, FLOWED + O.edge_steps(STEPS, C, O.seeded("'click/0'")) + " " + O.rounded(O.recovered(STEPS, C)))
+simple("pr_linear", mixed(lambda s, g, m: M.pagerank_by_linearity(g, m, c=C, stop=STOP)), ORACLE_SQL["pr2_mix"])
+simple("residual_trace", mixed(lambda s, g, m: M.pagerank(g, m, c=0.5, stop=Stop(tol=1e-3)).trace()))
+_REV = f"WITH {O.NATION}, f AS (SELECT dst AS src, src AS dst, w FROM e), p AS MATERIALIZED (SELECT src, dst, w / sum(w) OVER (PARTITION BY src) AS p FROM f), "
+_DIAG = f"r0 AS (SELECT id AS q, id, {1 - CS}::DOUBLE AS r FROM nodes), "
+simple("sr1", lambda s, d: M.simrank(nation(s, d), c=CS, stop=Stop(exact_steps=3, cut_every=1)).state, _REV + _DIAG + ", ".join(O.all_pairs_step(k, CS, False) for k in (1, 2, 3)) + " " + O.rounded("SELECT * FROM r3"))
+simple("sr_pinned", lambda s, d: M.simrank(nation(s, d), c=CS, form="pinned", stop=Stop(exact_steps=3, cut_every=1)).state, _REV + "r0 AS (SELECT id AS q, id, 1.0::DOUBLE AS r FROM nodes), " + ", ".join(O.all_pairs_step(k, CS, True) for k in (1, 2, 3)) + " " + O.rounded("SELECT * FROM r3"))
+simple("ss1", lambda s, d: M.simrank_star(nation(s, d), c=CS, stop=Stop(exact_steps=4, cut_every=1)).state, _REV + _DIAG + ", ".join(O.star_step(k, CS) for k in (1, 2, 3, 4)) + " " + O.rounded("SELECT * FROM r4"))
+# a series cut after three hops each way equals three steps of the matrix form
+simple("sr1_from", lambda s, d: M.simrank_from(nation(s, d), seeds(s, 3), c=CS, eta=3), ORACLE_SQL["sr1"] + " WHERE q = 3")
+simple("sr2_toy", lambda s, d: M.simrank(g := B.toy(s).stored(), T.mix_transition(g.reverse(), ALPHA).stored(), c=CS, stop=Stop(exact_steps=6, cut_every=2)).state)
+simple("ss2_toy", lambda s, d: M.simrank_star(g := B.toy(s).stored(), T.mix_transition(g.reverse(), ALPHA).stored(), c=CS, stop=Stop(exact_steps=6, cut_every=2)).state)
+simple("sr2_from", lambda s, d: M.simrank_from(g := nation(s, d), seeds(s, 0), T.mix_transition(g.reverse(), ALPHA).stored(), c=CS, eta=4))
+simple("ss2_from", lambda s, d: M.simrank_star_from(g := nation(s, d), seeds(s, 0), T.mix_transition(g.reverse(), ALPHA).stored(), c=CS, length=4))
+
+# -- sampling --------------------------------------------------------------------------------
+
+U = "(('0x' || substr(md5(concat_ws(':', {})), 1, 8))::BIGINT / 4294967296.0)"
+simple("rng_u01", lambda s, d: B.table(s, d, "nation").select(F.col("n_nationkey").cast("long").alias("id"), u01(7, F.col("n_nationkey"), F.lit(2)).alias("u")), f"SELECT n_nationkey::BIGINT AS id, round({U.format("'7', n_nationkey::VARCHAR, '2'")}, 6) AS u FROM nation")
+simple("geo_length", lambda s, d: B.table(s, d, "orders").groupBy(draw_length(u01(7, F.col("o_orderkey")), C).alias("len")).count(), f"SELECT floor(ln(1.0 - u) / ln({C}))::BIGINT AS len, count(*) AS count FROM (SELECT {U.format("'7', o_orderkey::VARCHAR")} AS u FROM orders) GROUP BY 1")
+simple("rr1_sampled", lambda s, d: S.restart_walk_sampled(nation(s, d), seeds(s, 0), c=0.6, n_paths=400, max_len=8))
+simple("rr2_sampled", mixed(lambda s, g, m: S.restart_walk_sampled(g, seeds(s, 0), m, c=0.6, n_paths=400, max_len=8)))
+simple("pr2_sampled", mixed(lambda s, g, m: S.pagerank_sampled(g, m, c=0.6, paths_per_node=20, max_len=8)))
+simple("prior_x", lambda s, d: S.visit_prior(nation(s, d), 3), f"WITH {O.NATION}, {O.P}, {O.node_steps(3, 1.0, O.UNIFORM, 0.0)} " + " UNION ALL ".join(f"SELECT id, {k}::BIGINT AS t, round(r, 6) AS x FROM r{k}" for k in range(4)))
+simple("prior_y", mixed(lambda s, g, m: S.edge_prior(g, m, 3)), MIXED + f"{O.edge_steps(2, 1.0, O.UNIFORM, 0.0)} " + " UNION ALL ".join(f"SELECT src, dst, {k + 1}::BIGINT AS t, round(s, 6) AS y FROM s{k}" for k in range(3)))
+simple("sr1_sampled", lambda s, d: S.meeting_sampled(nation(s, d), seeds(s, 0), c=0.5, n_paths=400, eta=5))
+simple("sr2_sampled", lambda s, d: S.meeting_sampled(g := nation(s, d), seeds(s, 0), T.mix_transition(g.reverse(), ALPHA).stored(), c=0.5, n_paths=400, eta=5))
+simple("ss1_sampled", lambda s, d: S.meeting_sampled(nation(s, d), seeds(s, 0), kind="star", c=0.5, n_paths=400, eta=5))
+simple("sr_two_sided", lambda s, d: S.simrank_two_sided(nation(s, d), seeds(s, 0), c=0.5, n_paths=50, eta=4))
+simple("error_bound", lambda s, d: s.range(1, 11).select(F.col("id"), S.error_bound(F.col("id") / 100.0, 1000).alias("bound")), "SELECT id::BIGINT AS id, round(least(1.0, 2 * exp(-2.0 * 1000 * (id / 100.0) * (id / 100.0))), 6) AS bound FROM range(1, 11) t(id)")
+simple("sample_stats", lambda s, d: S.sample_stats(seeds(s, 0, 1), 0.6, 500, 5), f"WITH w AS (SELECT q::BIGINT AS q, floor(ln(1.0 - {U.format("'1', q::VARCHAR, walk::VARCHAR, 'len'")}) / ln(0.6))::BIGINT AS len FROM range(0, 2) a(q), range(0, 500) b(walk)) SELECT q AS query_id, count(*) AS paths, sum(len)::BIGINT AS hops_planned, count(*) FILTER (len > 5) AS too_long FROM w GROUP BY q")
+
+# -- applications ------------------------------------------------------------------------------
+
+simple("bfs", lambda s, d: R.bfs_distance(events(s, d), seeds(s, "click/0"), 4), f"WITH RECURSIVE {O.EVENT}, b(id, hops) AS (SELECT 'click/0', 0::BIGINT UNION SELECT dst, hops + 1 FROM b JOIN e ON id = src WHERE hops < 4) SELECT id, min(hops) AS hops FROM b GROUP BY id")
+RR0 = MIXED + O.edge_steps(STEPS, C, O.seeded("0::BIGINT", "3::BIGINT")) + f", rr AS MATERIALIZED ({O.recovered(STEPS, C)})"
+rr0 = lambda s, g, m: M.restart_walk(g, seeds(s, 0, 3), m, c=C, stop=STOP).state
+_RANK = "row_number() OVER (PARTITION BY q ORDER BY round(r, 9) DESC, id)"
+simple("topk_query", mixed(lambda s, g, m: A.top_k_query(rr0(s, g, m), 5)), RR0 + f" SELECT q AS query_id, id, round(r, 6) AS r, n AS rank FROM (SELECT *, {_RANK} AS n FROM rr WHERE q <> id) WHERE n <= 5")
+simple("link_pred", mixed(lambda s, g, m: A.predict_links(g, rr0(s, g, m), 5)), RR0 + f" SELECT q AS query_id, id, round(r, 6) AS r, n AS rank FROM (SELECT *, {_RANK} AS n FROM rr WHERE q <> id AND NOT EXISTS (SELECT 1 FROM e WHERE src = q AND dst = id)) WHERE n <= 5")
+GRADES = "gains AS (SELECT l_suppkey % 25 AS id, ntile(5) OVER (ORDER BY sum(l_quantity), l_suppkey % 25 DESC) AS g FROM lineitem GROUP BY 1)"
+
+
+def nation_grades(spark, d):
+    total = B.table(spark, d, "lineitem").groupBy((F.col("l_suppkey") % 25).alias("id")).agg(F.sum("l_quantity").alias("v"))
+    return total.select("id", F.ntile(5).over(Window.orderBy("v", F.desc("id"))).cast("long").alias("g"))
+
+
+_TERM = "(pow(2.0, g) - 1) / (ln(1.0 + {}) / ln(2.0))"
+
+
+@query("ndcg_graded", RR0 + f", {GRADES}, best AS (SELECT sum({_TERM.format('n')}) AS ideal FROM (SELECT g, row_number() OVER (ORDER BY g DESC) AS n FROM gains) WHERE n <= 10), got AS (SELECT q, sum({_TERM.format('n')}) AS dcg FROM (SELECT *, {_RANK} AS n FROM rr) JOIN gains USING (id) WHERE n <= 10 GROUP BY q) SELECT q AS query_id, round(dcg / ideal, 6) AS ndcg FROM got, best")
+def ndcg_graded(spark, d):
+    g = nation(spark, d)
+    return K.ndcg(rr0(spark, g, T.mix_transition(g, ALPHA).stored()), nation_grades(spark, d), 10)
+
+
+@query("auc", RR0 + ", c AS (SELECT q, id, round(r, 9) AS r, id % 3 = 0 AS pos FROM rr WHERE q <> id), k AS (SELECT a.q, avg(CASE WHEN a.r > b.r THEN 1.0 WHEN a.r = b.r THEN 0.5 ELSE 0.0 END) AS auc FROM c a JOIN c b ON a.q = b.q AND a.pos AND NOT b.pos GROUP BY a.q) SELECT q AS query_id, round(auc, 6) AS auc FROM k")
+def auc(spark, d):
+    g = nation(spark, d)
+    r = rr0(spark, g, T.mix_transition(g, ALPHA).stored()).where("query_id != id")
+    return K.auc(r.withColumn("positive", F.col("id") % 3 == 0))
+
+
+@query("rel_l1")
+def rel_l1(spark, d):
+    g = nation(spark, d)
+    return K.rel_l1(rr0(spark, g, T.mix_transition(g, ALPHA).stored()), M.restart_walk(g, seeds(spark, 0, 3), c=C, stop=STOP).state)
+
+
+@query("overlap_k")
+def overlap_k(spark, d):
+    g = nation(spark, d)
+    return K.overlap_at_k(rr0(spark, g, T.mix_transition(g, ALPHA).stored()), M.restart_walk(g, seeds(spark, 0, 3), c=C, stop=STOP).state, 10)
+
+
+@query("rank_corr")
+def rank_corr(spark, d):
+    g = nation(spark, d)
+    return K.rank_correlation(rr0(spark, g, T.mix_transition(g, ALPHA).stored()), M.restart_walk(g, seeds(spark, 0, 3), c=C, stop=STOP).state)
+
+
+def planted_scores(spark, order: int, alpha: float = ALPHA):
+    g, member = G.planted(spark, 128, 900, 0.3, size=16, mode="portable")
+    g = g.stored()
+    q = seeds(spark, 3, 40, 90)
+    return g, member, M.restart_walk(g, q, None if order == 1 else T.FactoredMix(g, alpha), c=C, stop=STOP).state
+
+
+for _o in (1, 2):
+
+    @query(f"community_sweep_{_o}")
+    def sweep(spark, d, order=_o):
+        g, member, scores = planted_scores(spark, order)
+        return K.f_score(A.community_sweep(g, scores, 40), member)
+
+    @query(f"community_qb_{_o}")
+    def biased(spark, d, order=_o):
+        g, member, scores = planted_scores(spark, order)
+        return K.f_score(A.community_query_biased(g, scores, max_size=40), member)
+
+
+@query("alpha_sweep")
+def alpha_sweep(spark, d):
+    parts = None
+    for a in (0.0, 0.2, 0.5):
+        g, member, scores = planted_scores(spark, 2, a)
+        f = K.f_score(A.community_sweep(g, scores, 40), member).agg(F.avg("f").alias("f")).select(F.lit(a).alias("alpha"), "f")
+        parts = f if parts is None else parts.unionByName(f)
+    return parts
+
+
+simple("rmat", lambda s, d: G.rmat(s, 6, 600).edges)
+simple("planted", lambda s, d: G.planted(s, 256, 2000, 0.2)[0].edges)
+simple("pick_labelled", lambda s, d: A.pick_labelled(B.table(s, d, "labels").select(F.col("doc_id").alias("id"), F.col("quality").alias("y")), 20), f"WITH l AS (SELECT doc_id AS id, quality AS y, {U.format("'1', doc_id::VARCHAR")} AS u FROM labels), n AS (SELECT *, row_number() OVER (PARTITION BY y ORDER BY u, id) AS nth FROM l) SELECT id, y FROM n ORDER BY CASE WHEN nth = 1 THEN 0 ELSE 1 END, u, id LIMIT 20")
+simple("knn_graph", lambda s, d: A.knn_graph(B.table(s, d, "embeddings"), 20).edges)
+
+
+@query("nearest_label")
+def nearest_label(spark, d):
+    g, member, _ = planted_scores(spark, 1)
+    labelled = A.pick_labelled(member.withColumnRenamed("comm", "y"), 20)
+    scores = M.restart_walk(g, labelled.select("id"), None, c=C, stop=STOP).state
+    return K.accuracy(A.nearest_label(scores, labelled), member.withColumnRenamed("comm", "y"))
+
+
+# -- surrounding operators ----------------------------------------------------------------------
+
+simple("tumbling_counts", lambda s, d: B.table(s, d, "events").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n"), "SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+simple("edges_new", lambda s, d: (x := A.time_split(B.first_dates(s, d), "ts", "1999-01-01"))[1].select("src", "dst"), f"WITH {O.TRADES} SELECT o_custkey AS src, l_suppkey AS dst FROM trades GROUP BY 1, 2 HAVING min(o_orderdate) >= TIMESTAMP '1999-01-01'")
+simple("mass_rollup", mixed(lambda s, g, m: M.pagerank(g, m, c=C, stop=STOP).state.groupBy("query_id", "id").agg(F.sum("r").alias("r")).rollup((F.col("id") % 5).alias("region")).agg(F.sum("r").alias("mass"))), MIXED + f"{O.edge_steps(STEPS, C, O.UNIFORM)}, rr AS ({O.recovered(STEPS, C)}) SELECT id % 5 AS region, round(sum(r), 6) AS mass FROM rr GROUP BY ROLLUP (1)")
+simple("common_nb", lambda s, d: (e := nation(s, d).edges).select(F.col("src").alias("a"), "dst").join(e.select(F.col("src").alias("b"), "dst"), "dst").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n")), f"WITH {O.NATION} SELECT x.src AS a, y.src AS b, count(*) AS n FROM e x JOIN e y ON x.dst = y.dst AND x.src < y.src GROUP BY 1, 2")
+simple("degree_rank", lambda s, d: R.degrees(nation(s, d)).select("id", F.rank().over(Window.orderBy(F.desc("w_in"), "id")).cast("long").alias("rank")), f"WITH {O.NATION} SELECT id, rank() OVER (ORDER BY coalesce(w, 0) DESC, id) AS rank FROM nodes LEFT JOIN (SELECT dst, sum(w) AS w FROM e GROUP BY 1) ON id = dst")
+
+
+@query("gap_trigrams", f"WITH {O.STATE_VISITS}, t AS (SELECT node AS i, ts AS t0, lead(node, 1) OVER w AS j, lead(node, 2) OVER w AS k, lead(ts, 2) OVER w AS t2 FROM visits WINDOW w AS (PARTITION BY seq_id ORDER BY ts, event_id)) SELECT i, j, k, count(*) AS cnt FROM t WHERE k IS NOT NULL AND t2 - t0 <= INTERVAL 2 DAY GROUP BY ALL")
+def gap_trigrams(spark, d):
+    w = Window.partitionBy("seq_id").orderBy("ord")
+    t = B.event_visits(spark, d).select(F.col("node").alias("i"), F.col("ts").alias("t0"), F.lead("node", 1).over(w).alias("j"), F.lead("node", 2).over(w).alias("k"), F.lead("ts", 2).over(w).alias("t2"))
+    return t.where(F.col("k").isNotNull() & (F.col("t2") - F.col("t0") <= F.expr("INTERVAL 2 DAYS"))).groupBy("i", "j", "k").agg(F.count("*").alias("cnt"))
+
+
+@query("stream_trigrams", ORACLE_SQL["trigrams_event"])
+def stream_trigrams(spark, d):
+    from walkprox.streaming.trigrams import replay
+
+    return replay(spark, d)
