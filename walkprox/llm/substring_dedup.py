@@ -5,8 +5,8 @@ smallest hash of a gram in it), so only chosen positions take part: about one by
 thirty-five. Spark sorts them by rank pairs at growing lengths. First round: the rank
 of the gram paired with the rank of the whole block of strings that chose the same
 position; a gram that is unique leaves, and of equal blocks only the first stays.
-Second round, where one gram stands in different blocks: each string of such a block,
-named by the ranks of its two halves. Strings that are not the first of their name
+Second round, where one gram stands in different blocks: their strings, each
+named by the ranks of its two halves, sorted inside the gram. Strings that are not the first of their name
 cover bytes that are removed. A rank is a 64-bit hash of content, which is a name all
 tasks agree on, so no rank has to be looked up.
 """
@@ -83,26 +83,13 @@ def _joined(texts: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np
     return data, starts, np.cumsum(valid[:-1]) > 0
 
 
-def _byte_slices(batch: pa.RecordBatch, column: int, most: int = 1 << 20):
-    """(first row, texts as bytes) for slices of about ``most`` bytes; a longer text stands alone."""
-    held, size, first = [], 0, 0
-    for i, text in enumerate(batch.column(column).cast(pa.binary())):
-        held.append(text.as_py() or b"")
-        size += len(held[-1])
-        if size >= most:
-            yield first, held
-            held, size, first = [], 0, i + 1
-    if held:
-        yield first, held
-
-
 def _blocks(docs: DataFrame, length: int) -> DataFrame:
     """``k, o, lo, hi, gram, block`` for every chosen position of every document."""
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             k, o = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            for first, texts in _byte_slices(batch, 2):
+            for first, texts in slices(t.as_py() or b"" for t in batch.column(2).cast(pa.binary())):
                 data, starts, valid = _joined(texts, length)
                 if not valid.any():
                     continue
@@ -116,11 +103,104 @@ def _blocks(docs: DataFrame, length: int) -> DataFrame:
     return docs.mapInArrow(find, "k long, o long, lo int, hi int, gram long, block long")
 
 
-def _with_lists(docs: DataFrame, spans: DataFrame, how: str) -> DataFrame:
-    """Documents with the span list of each; the lists are broadcast when they are proven small."""
+def _with_lists(docs: DataFrame, spans: DataFrame, how: str, bytes_each: int) -> DataFrame:
+    """Documents (as compressed bytes, with their size) and the span list of each; the lists are broadcast when they are proven small."""
     size = spans.agg(F.sum(F.size("spans")).alias("n"), F.count("*").alias("m")).first()
-    small = 8 * (size["n"] or 0) + 40 * size["m"] <= MOST_BROADCAST_BYTES
-    return docs.join(F.broadcast(spans) if small else spans, ["k", "o"], how)
+    if bytes_each * (size["n"] or 0) + 40 * size["m"] <= MOST_BROADCAST_BYTES:
+        return docs.join(F.broadcast(spans), ["k", "o"], how).select("k", "o", F.col("text").cast("binary").alias("data"), F.lit(-1).cast("long").alias("size"), "spans")
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec = pa.Codec("zstd")
+        for batch in batches:
+            texts = [t.as_py() or b"" for t in batch.column(2).cast(pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([codec.compress(t, asbytes=True) for t in texts], pa.binary()), pa.array(list(map(len, texts)), pa.int64())], names=["k", "o", "data", "size"])
+
+    return docs.mapInArrow(pack, "k long, o long, data binary, size long").join(spans, ["k", "o"], how).select("k", "o", "data", "size", "spans")
+
+
+def plain_bytes(batch: pa.RecordBatch) -> Iterator[bytes]:
+    codec = pa.Codec("zstd")
+    for data, size in zip(batch.column(2), batch.column(3).to_pylist(), strict=True):
+        yield data.as_py() if size < 0 else codec.decompress(data.as_py(), size, asbytes=True) if size else b""
+
+
+def slices(texts: Iterator[bytes], most: int = 1 << 20):
+    """(first row, texts) for slices of about ``most`` bytes."""
+    held, size, first = [], 0, 0
+    for i, text in enumerate(texts):
+        held.append(text)
+        size += len(text)
+        if size >= most:
+            yield first, held
+            held, size, first = [], 0, i + 1
+    if held:
+        yield first, held
+
+
+def _contexts(docs: DataFrame, lists: DataFrame, length: int) -> DataFrame:
+    """``gram, k, o, lo, bytes``: the listed blocks with all bytes of their strings."""
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            k, o, rows = batch.column(0).to_pylist(), batch.column(1).to_pylist(), []
+            for i, (data, spans) in enumerate(zip(plain_bytes(batch), batch.column(4), strict=True)):
+                held = spans.values
+                rows += [(g, k[i], o[i], lo, data[lo : hi + length]) for lo, hi, g in zip(*(held.field(f).to_pylist() for f in range(3)), strict=True)]
+            columns = list(zip(*rows, strict=True)) if rows else [[]] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()), strict=True)], names=["gram", "k", "o", "lo", "bytes"])
+
+    return _with_lists(docs, lists, "inner", 16).mapInArrow(cut, "gram long, k long, o long, lo int, bytes binary")
+
+
+def later_strings(gram: np.ndarray, bytes_: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of blocks in order of gram and place: rows and offsets (first, last) of runs of strings that an earlier row of the gram has too."""
+    data = np.frombuffer(b"".join(bytes_), np.uint8)
+    sizes = np.fromiter(map(len, bytes_), np.int64, len(bytes_))
+    starts = np.cumsum(sizes) - sizes
+    n = sizes - length + 1
+    row = np.repeat(np.arange(len(sizes)), n)
+    offset = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+    p, half = starts[row] + offset, length // 2
+    first, second = Fingerprints(data).of(p, p + half), second_fingerprints(data).of(p + half, p + length)
+    order = np.lexsort((second, first, gram[row]))
+    same = np.zeros(len(order), bool)
+    x, y = order[1:], order[:-1]
+    same[1:] = (first[x] == first[y]) & (second[x] == second[y]) & (gram[row[x]] == gram[row[y]])
+    late = np.sort(order[same])
+    if not len(late):
+        return late, late, late
+    new = np.ones(len(late), bool)
+    new[1:] = (late[1:] != late[:-1] + 1) | (row[late[1:]] != row[late[:-1]])
+    ends = np.append(np.flatnonzero(new)[1:], len(late)) - 1
+    return row[late[new]], offset[late[new]], offset[late[ends]]
+
+
+def _late_runs(contexts: DataFrame, length: int) -> DataFrame:
+    """``k, o, lo, hi``: runs of strings that are not the first of their name, judged gram by gram."""
+
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def done(table: pa.Table) -> pa.RecordBatch:
+            gram, k, o, lo = (table.column(i).to_numpy() for i in range(4))
+            row, first, last = later_strings(gram, table.column(4).to_pylist(), length)
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in (k[row], o[row], (lo[row] + first).astype(np.int32), (lo[row] + last).astype(np.int32))], names=["k", "o", "lo", "hi"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            if sum(b.num_rows for b in held) >= 20_000:
+                whole = pa.Table.from_batches(held)
+                gram = whole.column(0).to_numpy()
+                end = int(np.flatnonzero(gram == gram[-1])[0])
+                if end:
+                    yield done(whole.slice(0, end))
+                held = whole.slice(end).to_batches()
+        if held:
+            yield done(pa.Table.from_batches(held))
+
+    return contexts.repartition("gram").sortWithinPartitions("gram", "k", "o", "lo").mapInArrow(judge, "k long, o long, lo int, hi int")
 
 
 def _windows(docs: DataFrame, lists: DataFrame, length: int) -> DataFrame:
@@ -129,8 +209,8 @@ def _windows(docs: DataFrame, lists: DataFrame, length: int) -> DataFrame:
 
     def name(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            k, o, spans = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(3)
-            for first, texts in _byte_slices(batch, 2):
+            k, o, spans = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(4)
+            for first, texts in slices(plain_bytes(batch)):
                 data = np.frombuffer(b"".join(texts), np.uint8)
                 starts = np.cumsum([0, *map(len, texts)])[:-1]
                 listed = spans.slice(first, len(texts))
@@ -143,15 +223,14 @@ def _windows(docs: DataFrame, lists: DataFrame, length: int) -> DataFrame:
                 one, two = Fingerprints(data), second_fingerprints(data)
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k[first + doc], o[first + doc], (p - starts[doc]).astype(np.int32), one.of(p, p + half).view(np.int64), two.of(p + half, p + length).view(np.int64))], names=["k", "o", "p", "first", "second"])
 
-    return _with_lists(docs, lists, "inner").select("k", "o", "text", "spans").mapInArrow(name, "k long, o long, p int, first long, second long")
+    return _with_lists(docs, lists, "inner", 16).mapInArrow(name, "k long, o long, p int, first long, second long")
 
 
 def _cut(docs: DataFrame, lists: DataFrame, length: int, with_kept: bool) -> DataFrame:
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
-            for text, spans in zip(batch.column(2).cast(pa.binary()), batch.column(3), strict=True):
-                data = text.as_py() or b""
+            for data, spans in zip(plain_bytes(batch), batch.column(4), strict=True):
                 if spans.is_valid and len(spans.values):
                     lo, hi = spans.values.field(0).to_numpy(), spans.values.field(1).to_numpy()
                     order = np.argsort(lo, kind="stable")
@@ -166,10 +245,10 @@ def _cut(docs: DataFrame, lists: DataFrame, length: int, with_kept: bool) -> Dat
             columns = list(zip(*out, strict=True)) if out else [[]] * 4
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, pa.int64()) for c in columns[:3]), pa.array([hashlib.sha256(x).hexdigest() for x in columns[3]], pa.string()), pa.array(columns[3] if with_kept else [None] * len(out), pa.binary())], names=["k", "o", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
-    return _with_lists(docs, lists, "left").select("k", "o", "text", "spans").mapInArrow(cut, "k long, o long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    return _with_lists(docs, lists, "left", 8).mapInArrow(cut, "k long, o long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
 
 
-def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, with_kept: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, with_kept: bool = False, most_in_group: int = 50_000) -> DataFrame:
     """One row per document: key, ``n_bytes``, ``n_removed``, ``n_spans``, ``kept_sha256`` (and the ``kept`` bytes).
 
     Removed is each byte covered by a string of ``length`` bytes (at least twice 32) that also starts
@@ -188,15 +267,21 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     by_block = Window.partitionBy("gram", "block").orderBy("k", "o", "lo")
     by_gram = Window.partitionBy("gram")
     ranked = _blocks(slim, length).withColumn("nth", F.row_number().over(by_block)).withColumn("mixed", F.min("block").over(by_gram) != F.max("block").over(by_gram))
-    ranked = stored(ranked.where("nth > 1 or mixed").select("k", "o", "lo", "hi", "nth"), "repeats-blocks")
-    spans = F.collect_list(F.struct("lo", "hi")).alias("spans")
-    lists = stored(ranked.where("nth = 1").groupBy("k", "o").agg(spans), "repeats-edges")
-    windows = _windows(slim, lists, length)
+    ranked = ranked.withColumn("many", F.count("*").over(by_gram) > most_in_group)
+    ranked = stored(ranked.where("nth > 1 or mixed").select("k", "o", "lo", "hi", "nth", "gram", "many"), "repeats-blocks")
+    edges = ranked.where("nth = 1").groupBy("k", "o", "many").agg(F.collect_list(F.struct("lo", "hi", "gram")).alias("spans"))
+    edges = stored(edges, "repeats-edges")
+    late = _late_runs(_contexts(slim, edges.where("not many").drop("many"), length), length)
+    # a gram in very many blocks is judged string by string, each dealt by its own name
+    strings = _windows(slim, edges.where("many").drop("many"), length)
     nth = F.row_number().over(Window.partitionBy("first", "second").orderBy("k", "o", "p"))
-    late = windows.withColumn("nth", nth).where("nth > 1").select("k", "o", F.col("p").alias("lo"), F.col("p").alias("hi"))
-    gaps = Window.partitionBy("k", "o").orderBy("lo")
-    runs = late.withColumn("run", F.col("lo") - F.row_number().over(gaps)).groupBy("k", "o", "run").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).select("k", "o", "lo", "hi")
-    covered = stored(ranked.where("nth > 1").select("k", "o", "lo", "hi").union(runs).groupBy("k", "o").agg(spans), "repeats-spans")
+    single = strings.withColumn("nth", nth).where("nth > 1").select("k", "o", F.col("p").alias("lo"), F.col("p").alias("hi"))
+    every = ranked.where("nth > 1").select("k", "o", "lo", "hi").union(late).union(single)
+    # spans of removed bytes that touch become one
+    gap = F.col("lo") - F.max("hi").over(Window.partitionBy("k", "o").orderBy("lo", "hi").rowsBetween(Window.unboundedPreceding, -1))
+    merged = every.withColumn("gap", gap).withColumn("island", F.sum(F.when(F.col("gap") <= length, 0).otherwise(1)).over(Window.partitionBy("k", "o").orderBy("lo", "hi")))
+    merged = merged.groupBy("k", "o", "island").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    covered = stored(merged.groupBy("k", "o").agg(F.collect_list(F.struct("lo", "hi")).alias("spans")), "repeats-spans")
     out = _cut(slim, covered, length, with_kept)
     kept = ["kept"] if with_kept else []
     return out.select(F.when(F.col("k") != least, F.col("k")).alias(id_col), "n_bytes", "n_removed", "n_spans", "kept_sha256", *kept)
