@@ -98,5 +98,5 @@ def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id",
     good = F.col("_sum") >= F.col("_n").cast("long") * F.lit(round(threshold * UNIT))
     return sixth.select(
         *dict.fromkeys([id_col, *carry]), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"),
-        (F.col("_sum") / (F.greatest(F.col("_n"), F.lit(1)) * UNIT)).alias("score"), (~failed & good & (F.col("_row") >= 0)).alias("kept"),
+        (F.col("_sum") / (F.greatest(F.col("_n"), F.lit(1)).cast("double") * UNIT)).alias("score"), (~failed & good & (F.col("_row") >= 0)).alias("kept"),
     )
