@@ -23,13 +23,14 @@ def pick_table(rows: DataFrame, keys: list[str], value: str, p: str = "p", chunk
     """``keys, lo, hi, options, tops``: slices of each key's options with their running probabilities."""
     w = Window.partitionBy(*keys).orderBy(value)
     top = F.round(F.sum(p).over(w.rowsBetween(Window.unboundedPreceding, 0)), 12)
-    ranked = rows.select(*keys, F.col(value).alias("v"), top.alias("t"), F.floor((F.row_number().over(w) - 1) / chunk).alias("part"))
-    slices = ranked.groupBy(*keys, "part").agg(F.sort_array(F.collect_list(F.struct("t", "v"))).alias("x"))
-    parts = Window.partitionBy(*keys).orderBy("part")
-    slices = slices.withColumn("hi", F.element_at("x", -1)["t"])
+    place = F.struct(top.alias("top"), F.col(value).alias("option"))
+    listed = rows.select(*keys, place.alias("_place"), F.floor((F.row_number().over(w) - 1) / chunk).alias("_part"))
+    slices = listed.groupBy(*keys, "_part").agg(F.sort_array(F.collect_list("_place")).alias("_places"))
+    parts = Window.partitionBy(*keys).orderBy("_part")
+    slices = slices.withColumn("hi", F.element_at("_places", -1)["top"])
     lo = F.coalesce(F.lag("hi").over(parts), F.lit(0.0))
     last = F.lead("hi").over(parts).isNull()
-    return slices.select(*keys, lo.alias("lo"), F.when(last, F.lit(2.0)).otherwise(F.col("hi")).alias("hi"), F.transform("x", lambda e: e["v"]).alias("options"), F.transform("x", lambda e: e["t"]).alias("tops"))
+    return slices.select(*keys, lo.alias("lo"), F.when(last, F.lit(2.0)).otherwise(F.col("hi")).alias("hi"), F.transform("_places", lambda e: e["option"]).alias("options"), F.transform("_places", lambda e: e["top"]).alias("tops"))
 
 
 def pick(walkers: DataFrame, table: DataFrame, on: dict[str, str], u: Column, out: str) -> DataFrame:

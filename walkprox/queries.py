@@ -193,7 +193,29 @@ RR0 = MIXED + O.edge_steps(STEPS, C, O.seeded("0::BIGINT", "3::BIGINT")) + f", r
 rr0 = lambda s, g, m: M.restart_walk(g, seeds(s, 0, 3), m, c=C, stop=STOP).state
 _RANK = "row_number() OVER (PARTITION BY q ORDER BY round(r, 9) DESC, id)"
 simple("topk_query", mixed(lambda s, g, m: A.top_k_query(rr0(s, g, m), 5)), RR0 + f" SELECT q AS query_id, id, round(r, 6) AS r, n AS rank FROM (SELECT *, {_RANK} AS n FROM rr WHERE q <> id) WHERE n <= 5")
-simple("link_pred", mixed(lambda s, g, m: A.predict_links(g, rr0(s, g, m), 5)), RR0 + f" SELECT q AS query_id, id, round(r, 6) AS r, n AS rank FROM (SELECT *, {_RANK} AS n FROM rr WHERE q <> id AND NOT EXISTS (SELECT 1 FROM e WHERE src = q AND dst = id)) WHERE n <= 5")
+_KEYS = "e AS MATERIALIZED (SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT k AS src, lead(k) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst FROM (SELECT *, json_extract_string(props, '$.k')::BIGINT AS k FROM events)) WHERE dst IS NOT NULL GROUP BY 1, 2)"
+simple("link_pred", lambda s, d: A.predict_links(g := B.succession(B.event_key_visits(s, d)).stored(), M.restart_walk(g, seeds(s, 0, 3), c=C, stop=STOP).state, 5), f"WITH {_KEYS}, {O.P}, {O.node_steps(STEPS, C, O.seeded('0::BIGINT', '3::BIGINT'))}, rr AS (SELECT * FROM r{STEPS}) SELECT q AS query_id, id, round(r, 6) AS r, n AS rank FROM (SELECT *, {_RANK} AS n FROM rr WHERE q <> id AND NOT EXISTS (SELECT 1 FROM e WHERE src = q AND dst = id)) WHERE n <= 5")
+
+
+def later_links(spark, d, order: int):
+    """Co-purchase links after 1999 predicted from those before: scores of non-neighbours, marked by truth."""
+    g = B.co_purchase(spark, d, 2, before="1999-01-01").stored()
+    new = B.co_purchase(spark, d, 1, since="1999-01-01").edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
+    q = R.degrees(g).orderBy(F.desc("out_n"), "id").limit(20).select("id")
+    scores = M.restart_walk(g, q, None if order == 1 else T.FactoredMix(g, ALPHA), c=C, stop=STOP).state
+    return A.non_neighbours(g, scores).select("query_id", "id", "r").join(new.withColumn("hit", F.lit(True)).distinct(), ["query_id", "id"], "left").select("query_id", "id", "r", F.coalesce("hit", F.lit(False)).alias("positive"))
+
+
+for _o in (1, 2):
+    simple(f"link_auc_{_o}", lambda s, d, o=_o: K.auc(later_links(s, d, o)).agg(F.avg("auc").alias("auc"), F.count("*").alias("queries")))
+
+
+@query("link_precision")
+def link_precision(spark, d):
+    c = later_links(spark, d, 2)
+    return K.precision_at_k(A.top_k(c, 10), c.where("positive"), 10)
+
+
 GRADES = "gains AS (SELECT l_suppkey % 25 AS id, ntile(5) OVER (ORDER BY sum(l_quantity), l_suppkey % 25 DESC) AS g FROM lineitem GROUP BY 1)"
 
 

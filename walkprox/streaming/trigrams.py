@@ -32,7 +32,7 @@ def _advance(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) ->
 
 def stream_trigrams(visits: DataFrame, delay: str = "1 hour") -> DataFrame:
     """``i, j, k`` rows from a stream of ``seq_id, ts, tie, node``."""
-    marked = visits.select(F.col("seq_id").cast("string").alias("seq_id"), "ts", F.col("tie").cast("long").alias("tie"), "node").withWatermark("ts", delay)
+    marked = visits.select(F.col("seq_id").cast("string").alias("seq_id"), F.col("ts").cast("timestamp").alias("ts"), F.col("tie").cast("long").alias("tie"), "node").withWatermark("ts", delay)
     return marked.groupBy("seq_id").applyInPandasWithState(_advance, "i string, j string, k string", "i string, j string", "append", GroupStateTimeout.NoTimeout)
 
 
