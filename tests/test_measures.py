@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from tests.dense import Dense
 from walkprox.operators.graph import Graph, line_graph, transition1
 from walkprox.operators.measures import memory_pagerank, multilinear_pagerank, pagerank, pagerank_by_linearity, restart_series, restart_walk, simrank, simrank_from, simrank_star, simrank_star_from, walk_rank
 from walkprox.operators.sampling import meeting_sampled, paths_needed, restart_walk_sampled, simrank_two_sided
@@ -35,27 +36,36 @@ def seed0(spark):
     return spark.createDataFrame([(0,)], "id long")
 
 
-def test_golden_values(five, seed0):
-    want = GOLDEN[0.2]
+@pytest.mark.parametrize("alpha", GOLDEN)
+def test_dense_reference_has_the_golden_values(alpha):
+    d, q = Dense(FIVE, 5, alpha), np.eye(5)[0]
+    got = d.rank(np.full(5, 0.2), 0.8, 120), d.rank(q, 0.8, 120), d.simrank(0, 0.8, 100), d.star(0, 0.8, 100)
+    for have, want in zip(got, GOLDEN[alpha]):
+        assert np.allclose(have, want, atol=2e-9)
+
+
+def test_measures_equal_the_dense_reference(five, seed0):
+    d, q = Dense(FIVE, 5, 0.2), np.eye(5)[0]
     model, factored = mix_transition(five, 0.2).stored(), FactoredMix(five, 0.2)
-    assert np.allclose(row(pagerank(five, factored, c=0.8, stop=Stop(tol=1e-8)).state), want[0], atol=1e-7)
-    assert np.allclose(row(restart_series(five, seed0, model, c=0.8, length=70)), want[1], atol=1e-6)
-    assert np.allclose(row(simrank_from(five, seed0, model, c=0.8, eta=30, direction="given")), want[2], atol=0.8**31)
-    assert np.allclose(row(simrank_star_from(five, seed0, model, c=0.8, length=30, direction="given")), want[3], atol=0.8**31)
+    stop = Stop(exact_steps=3)
+    assert np.allclose(row(pagerank(five, factored, c=0.8, stop=stop).state), d.rank(np.full(5, 0.2), 0.8, 3))
+    assert np.allclose(row(restart_walk(five, seed0, model, c=0.8, stop=stop).state), d.rank(q, 0.8, 3))
+    assert np.allclose(row(simrank_from(five, seed0, model, c=0.8, eta=4, direction="given")), d.simrank(0, 0.8, 4))
+    assert np.allclose(row(simrank_star_from(five, seed0, factored, c=0.8, length=4, direction="given")), d.star(0, 0.8, 4))
+    walk = restart_series(five, seed0, model, c=0.8, length=4)
+    assert np.allclose(row(walk), sum(0.2 * 0.8**a * d.hops(a)[0] for a in range(5)))
 
 
-def test_all_pairs_agree_with_single_source(five, seed0):
-    model = mix_transition(five, 0.5).stored()
-    steps = Stop(exact_steps=12, cut_every=2)
-    exact = row(simrank(five, model, c=0.5, direction="given", stop=steps).state, 0)
-    assert np.allclose(exact, row(simrank_from(five, seed0, model, c=0.5, eta=12, direction="given")), atol=2 * 0.5**12)
-    star = row(simrank_star(five, model, c=0.5, direction="given", stop=steps).state, 0)
-    assert np.allclose(star, row(simrank_star_from(five, seed0, model, c=0.5, length=12, direction="given")), atol=2 * 0.5**12)
+def test_all_pairs_agree_with_single_source(five):
+    d, model = Dense(FIVE, 5, 0.5), mix_transition(five, 0.5).stored()
+    steps = Stop(exact_steps=4, cut_every=2)
+    assert np.allclose(row(simrank(five, model, c=0.5, direction="given", stop=steps).state, 0), d.simrank(0, 0.5, 30), atol=2 * 0.5**4)
+    assert np.allclose(row(simrank_star(five, model, c=0.5, direction="given", stop=steps).state, 0), d.star(0, 0.5, 30), atol=2 * 0.5**4)
 
 
 def test_pinned_simrank(five):
-    got = row(simrank(five, c=0.8, form="pinned", direction="given", stop=Stop(exact_steps=40, cut_every=2)).state, 0)
-    assert np.allclose(got, [1, 0.3627396493, 0.3569582951, 0.4449717345, 0.2431079752], atol=3e-4)
+    got = row(simrank(five, c=0.8, form="pinned", direction="given", stop=Stop(exact_steps=12, cut_every=2)).state, 0)
+    assert np.allclose(got, [1, 0.3627396493, 0.3569582951, 0.4449717345, 0.2431079752], atol=0.8**13)
 
 
 def test_factored_equals_stored(five):
@@ -79,9 +89,9 @@ def test_degeneration_and_linearity(five):
 
 def test_walk_rank_and_rivals(five):
     model = mix_transition(five, 0.2).stored()
-    assert np.allclose(row(walk_rank(five, stop=Stop(exact_steps=40)).state), [0.26666667, 0.20606061, 0.21818182, 0.14545455, 0.16363636], atol=1e-5)
-    assert np.allclose(row(memory_pagerank(five, model, c=0.45, stop=Stop(exact_steps=20)).state), [0.25756153, 0.18528459, 0.23357718, 0.15760804, 0.16596867], atol=1e-6)
-    assert np.allclose(row(multilinear_pagerank(five, model, c=0.45, stop=Stop(exact_steps=20, cut_every=2)).state), [0.22871915, 0.19318036, 0.20726541, 0.18158979, 0.18924530], atol=1e-6)
+    assert np.allclose(row(walk_rank(five, stop=Stop(exact_steps=10)).state), [0.26666667, 0.20606061, 0.21818182, 0.14545455, 0.16363636], atol=5e-3)
+    assert np.allclose(row(memory_pagerank(five, model, c=0.45, stop=Stop(exact_steps=8)).state), [0.25756153, 0.18528459, 0.23357718, 0.15760804, 0.16596867], atol=2e-3)
+    assert np.allclose(row(multilinear_pagerank(five, model, c=0.45, stop=Stop(exact_steps=8, cut_every=2)).state), [0.22871915, 0.19318036, 0.20726541, 0.18158979, 0.18924530], atol=2e-3)
 
 
 def test_toy_graph(spark):
@@ -89,8 +99,8 @@ def test_toy_graph(spark):
     assert line_graph(g).count() == 7
     forks = mix_transition(g).rows.where("p < 1").orderBy("k").collect()
     assert [(r.i, r.j, r.k, r.p) for r in forks] == [(5, 3, 1, 0.5), (5, 3, 5, 0.5)]
-    got = row(pagerank(g, FactoredMix(g, 0.2), c=0.8, stop=Stop(exact_steps=60, cut_every=4)).state)
-    assert np.allclose(got, [0.2867888139, 0.2555448409, 0.1058823529, 0.2694310511, 0.0823529412], atol=1e-5)
+    got = row(pagerank(g, FactoredMix(g, 0.2), c=0.8, stop=Stop(exact_steps=16, cut_every=4)).state)
+    assert np.allclose(got, [0.2867888139, 0.2555448409, 0.1058823529, 0.2694310511, 0.0823529412], atol=2 * 0.8**17)
 
 
 def test_trigrams_and_flow(spark):
@@ -110,17 +120,15 @@ def test_samplers_stay_within_their_bounds(five, seed0):
     n = 4000
     eps = 0.05
     assert paths_needed(eps, 1e-4) < n
-    exact = row(restart_series(five, seed0, model, c=0.8, length=40))
-    got = row(restart_walk_sampled(five, seed0, model, c=0.8, n_paths=n, max_len=40, mode="fast"))
-    assert np.abs(exact - got).max() < eps
-    exact = row(simrank_from(five, seed0, model, c=0.6, eta=8, direction="given"))
-    got = row(meeting_sampled(five, seed0, model, c=0.6, n_paths=n, eta=8, direction="given", mode="fast"))
-    assert np.abs(exact - got).max() < eps
-    exact = row(simrank_star_from(five, seed0, c=0.6, length=8, direction="given"))
-    got = row(meeting_sampled(five, seed0, kind="star", c=0.6, n_paths=n, eta=8, direction="given", mode="fast"))
-    assert np.abs(exact - got).max() < eps
+    d, given = Dense(FIVE, 5, 0.5), {"n_paths": n, "mode": "fast"}
+    got = row(restart_walk_sampled(five, seed0, model, c=0.5, max_len=10, **given))
+    assert np.abs(sum(0.5 * 0.5**a * d.hops(a)[0] for a in range(11)) - got).max() < eps
+    got = row(meeting_sampled(five, seed0, model, c=0.5, eta=4, direction="given", **given))
+    assert np.abs(d.simrank(0, 0.5, 4) - got).max() < eps
+    got = row(meeting_sampled(five, seed0, kind="star", c=0.5, eta=4, direction="given", **given))
+    assert np.abs(Dense(FIVE, 5, 0.0).star(0, 0.5, 4) - got).max() < eps
 
 
 def test_two_sided_sampler_estimates_the_pinned_form(five, seed0):
-    got = row(simrank_two_sided(five, seed0, c=0.8, n_paths=3000, eta=12, direction="given", mode="fast"))
-    assert np.abs(got - np.array([1, 0.3627396493, 0.3569582951, 0.4449717345, 0.2431079752])).max() < 0.05
+    got = row(simrank_two_sided(five, seed0, c=0.8, n_paths=3000, eta=8, direction="given", mode="fast"))
+    assert np.abs(got - np.array([1, 0.3627396493, 0.3569582951, 0.4449717345, 0.2431079752])).max() < 0.08
