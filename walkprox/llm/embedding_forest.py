@@ -100,8 +100,8 @@ def near_vectors(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str
 
     Vectors link when their cosine, in double precision, is at least ``threshold``; found
     are those that share a leaf in one of the trees. The trees' thresholds are fitted on
-    a hash sample of about ``sample_rows`` vectors; every vector is indexed. A place in at most
-    ``places`` leaves per tree is kept, nearest first. A vector that is null, zero, of another length than most, or
+    a hash sample of about ``sample_rows`` vectors; every vector is indexed. In a tree a vector
+    has its own leaf and at most ``places - 1`` spilled ones, those of the upper levels first. A vector that is null, zero, of another length than most, or
     holds null or non-finite components links with nothing. Repeated rows and equal
     vectors link with each other; a null key gets a row, counts as a link of others, and never names a
     component that has another key. An empty table gives none.
