@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from walkprox.functions.rng import u01
 from walkprox.operators.graph import Graph, degrees
+from walkprox.plans.iterate import kept
 
 
 def ranked(scores: DataFrame, digits: int = 9) -> DataFrame:
@@ -87,23 +90,40 @@ def nearest_label(scores: DataFrame, labelled: DataFrame) -> DataFrame:
     return best.select("id", F.col("b")["y"].alias("y"))
 
 
-def knn_pairs(vectors: DataFrame, k: int, *, id_col: str, vector_col: str, blocks: int = 8) -> DataFrame:
-    """``src, dst, d2``: exact k nearest neighbours by squared distance.
+def knn_pairs(vectors: DataFrame, k: int, *, id_col: str, vector_col: str, block_rows: int = 2048) -> DataFrame:
+    """``src, dst, d2``: exact k nearest neighbours by squared distance, ties by key.
 
-    Vectors meet block against block: each block pair is one task of bounded size, and a
-    vector's k best of each block are merged.
+    Vectors meet block against block: each pair of blocks is one task of bounded size, which
+    multiplies two matrices, and a vector's k best of each block are merged.
     """
-    v = vectors.select(F.col(id_col).alias("id"), F.transform(vector_col, lambda x: x.cast("double")).alias("v"))
-    v = v.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)))
-    left = v.select(F.col("id").alias("src"), F.col("v").alias("a"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("block"))
-    d2 = F.aggregate(F.zip_with("a", "b", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
-    pairs = left.join(v.select(F.col("id").alias("dst"), F.col("v").alias("b"), "block"), "block").where("src != dst").select("src", "dst", F.round(d2, 9).alias("d2"))
+    v = vectors.where(F.col(vector_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.transform(vector_col, lambda x: x.cast("double")).alias("v"))
+    blocks = max(1, -(-v.count() // block_rows))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))
+    own = F.pmod(F.xxhash64("id"), F.lit(blocks))
+    left = v.select(F.lit(True).alias("asks"), "id", "v", own.alias("a"), every.alias("b"))
+    right = v.select(F.lit(False).alias("asks"), "id", "v", every.alias("a"), own.alias("b"))
+
+    def nearest(pdf: pd.DataFrame) -> pd.DataFrame:
+        x, y = pdf[pdf["asks"]], pdf[~pdf["asks"]].sort_values("id")
+        out = {"src": [], "dst": [], "d2": []}
+        if len(x) and len(y):
+            p, q, names = np.stack(x["v"]), np.stack(y["v"]), y["id"].to_numpy()
+            d2 = np.round(np.maximum((p * p).sum(1)[:, None] + (q * q).sum(1)[None, :] - 2 * p @ q.T, 0), 9)
+            for key, row in zip(x["id"].to_numpy(), d2, strict=True):
+                best = np.argsort(row, kind="stable")[: k + 1]
+                best = best[names[best] != key][:k]
+                out["src"] += [key] * len(best)
+                out["dst"] += names[best].tolist()
+                out["d2"] += row[best].tolist()
+        return pd.DataFrame(out).astype({"src": "int64", "dst": "int64", "d2": "float64"})
+
+    pairs = left.unionByName(right).groupBy("a", "b").applyInPandas(nearest, "src long, dst long, d2 double")
     return pairs.withColumn("n", F.row_number().over(Window.partitionBy("src").orderBy("d2", "dst"))).where(F.col("n") <= k).select("src", "dst", "d2")
 
 
 def knn_graph(vectors: DataFrame, k: int = 20, *, id_col: str = "vec_id", vector_col: str = "embedding", bandwidth: float | None = None) -> Graph:
     """Neighbour graph with Gaussian weights; an edge stands if either end has the other among its k nearest. The bandwidth is the median neighbour distance."""
-    near = knn_pairs(vectors, k, id_col=id_col, vector_col=vector_col)
+    near = kept(knn_pairs(vectors, k, id_col=id_col, vector_col=vector_col))
     h2 = F.lit(bandwidth**2) if bandwidth else near.agg(F.percentile(F.sqrt("d2"), 0.5).alias("h")).select(F.col("h") * F.col("h")).scalar()
     either = near.unionByName(near.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "d2")).distinct()
     return Graph.from_edges(either.withColumn("h2", h2).select("src", "dst", F.exp(-F.col("d2") / (2 * F.col("h2"))).alias("w")), w="w", parallel_edges="max")
