@@ -203,7 +203,10 @@ def later_links(spark, d, order: int):
     new = B.co_purchase(spark, d, 1, since="1999-01-01").edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
     q = R.degrees(g).orderBy(F.desc("out_n"), "id").limit(20).select("id")
     scores = M.restart_walk(g, q, None if order == 1 else T.FactoredMix(g, ALPHA), c=C, stop=STOP).state
-    return A.non_neighbours(g, scores).select("query_id", "id", "r").join(new.withColumn("hit", F.lit(True)).distinct(), ["query_id", "id"], "left").select("query_id", "id", "r", F.coalesce("hit", F.lit(False)).alias("positive"))
+    # candidates are all non-neighbours of the twenty queries, reached or not
+    every = g.nodes.join(F.broadcast(q.select(F.col("id").alias("query_id"))), F.col("id") != F.col("query_id"))
+    scored = A.non_neighbours(g, every).join(scores, ["query_id", "id"], "left").join(new.withColumn("hit", F.lit(True)).distinct(), ["query_id", "id"], "left")
+    return scored.select("query_id", "id", F.coalesce("r", F.lit(0.0)).alias("r"), F.coalesce("hit", F.lit(False)).alias("positive"))
 
 
 for _o in (1, 2):
