@@ -69,3 +69,45 @@ def all_pairs_step(k: int, c: float, pinned: bool) -> str:
 def star_step(k: int, c: float) -> str:
     one = f"SELECT src AS q, id, {c / 2} * p * r AS r FROM r{k - 1} JOIN p ON dst = q"
     return f"r{k} AS MATERIALIZED (SELECT q, id, sum(r) AS r FROM ({one} UNION ALL SELECT id AS q, q AS id, r FROM ({one}) UNION ALL SELECT id AS q, id, {1 - c}::DOUBLE AS r FROM nodes) GROUP BY q, id)"
+
+
+def multilinear_steps(t: int, c: float) -> str:
+    """x0 … xt of the rank whose edge mass is the product of its ends' masses; other pairs hop first-order."""
+    out = ["known AS MATERIALIZED (SELECT DISTINCT i, j FROM m)", f"base AS MATERIALIZED ({UNIFORM})", "x0 AS MATERIALIZED (SELECT id, r FROM base)"]
+    for k in range(1, t + 1):
+        x = f"x{k - 1}"
+        out += [
+            f"on{k} AS MATERIALIZED (SELECT i, j, a.r * b.r AS s FROM known JOIN {x} a ON i = a.id JOIN {x} b ON j = b.id)",
+            f"rest{k} AS MATERIALIZED (SELECT id, r - coalesce(u, 0) AS r FROM {x} LEFT JOIN (SELECT j, sum(s) AS u FROM on{k} GROUP BY j) ON id = j)",
+            f"y{k} AS MATERIALIZED (SELECT id, sum(r) AS r FROM (SELECT k AS id, {c} * s * p AS r FROM on{k} JOIN m USING (i, j) UNION ALL SELECT dst, {c} * r * p FROM rest{k} JOIN p ON id = src UNION ALL SELECT id, {1 - c} * r FROM base) GROUP BY id)",
+            f"x{k} AS MATERIALIZED (SELECT id, r / (SELECT sum(r) FROM y{k}) AS r FROM y{k})",
+        ]
+    return ", ".join(out)
+
+
+def drawn(*keys: str) -> str:
+    """The portable uniform number of these keys."""
+    return "(('0x' || substr(md5(concat_ws(':', " + ", ".join(keys) + ")), 1, 8))::BIGINT / 4294967296.0)"
+
+
+def options(name: str, rows: str, keys: str, value: str) -> str:
+    """Running probabilities of each key's options, the last one open at the top."""
+    return (
+        f"{name}_c AS (SELECT {keys}, {value} AS option, round(sum(p) OVER (PARTITION BY {keys} ORDER BY {value} ROWS UNBOUNDED PRECEDING), 12) AS top FROM {rows}), "
+        f"{name} AS MATERIALIZED (SELECT {keys}, option, coalesce(lag(top) OVER w, 0) AS lo, CASE WHEN lead(top) OVER w IS NULL THEN 2 ELSE top END AS hi FROM {name}_c WINDOW w AS (PARTITION BY {keys} ORDER BY option))"
+    )
+
+
+def walks(starts: str, c: float, n_paths: int, max_len: int, second: bool) -> str:
+    """``ends``: where restart walks from ``starts`` (q) end, with the same draws as the sampler."""
+    length = f"floor(ln(1.0 - {drawn(chr(39) + '1' + chr(39), 'q::VARCHAR', 'walk::VARCHAR', chr(39) + 'len' + chr(39))}) / ln({c}))::BIGINT"
+    out = [options("first", "p", "src", "dst")]
+    if second:
+        out.append(options("second", "m", "i, j", "k"))
+    out.append(f"w0 AS MATERIALIZED (SELECT * FROM (SELECT q, walk, {length} AS len, q AS prev, q AS cur FROM ({starts}), range(0, {n_paths}) t(walk)) WHERE len <= {max_len})")
+    for t in range(1, max_len + 1):
+        u = drawn("'1'", "q::VARCHAR", "walk::VARCHAR", f"'{t}'", "'f'")
+        join = "second ON prev = i AND cur = j" if second and t > 1 else "first ON cur = src"
+        out.append(f"w{t} AS MATERIALIZED (SELECT q, walk, len, cur AS prev, option AS cur FROM (SELECT *, {u} AS u FROM w{t - 1} WHERE len >= {t}) JOIN {join} AND u >= lo AND u < hi)")
+    out.append("ends AS (" + " UNION ALL ".join(f"SELECT q, cur AS id FROM w{t} WHERE len = {t}" for t in range(max_len + 1)) + ")")
+    return ", ".join(out)

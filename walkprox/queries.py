@@ -326,3 +326,42 @@ def stream_trigrams(spark, d):
     from walkprox.streaming.trigrams import replay
 
     return replay(spark, d)
+
+
+# -- SQL of queries whose text needs the relations above ------------------------------------------
+
+_SHARES = " SELECT q AS query_id, id, round(count(*) / 400.0, 6) AS r FROM ends GROUP BY q, id"
+_FIRST = O.node_steps(STEPS, C, "SELECT 1").replace("jump AS MATERIALIZED (SELECT 1), ", "")
+_BOTH = RR0 + f", {_FIRST}, one AS MATERIALIZED (SELECT q, id, r FROM r{STEPS}), "
+_PAIR = f"ra AS MATERIALIZED (SELECT q, id, {_RANK} AS a FROM rr), rb AS MATERIALIZED (SELECT q, id, {_RANK} AS b FROM one) "
+_DRAW = lambda *keys: O.drawn("'1'", "e::VARCHAR", *keys)
+
+
+def _rmat_sql(scale: int, m: int) -> str:
+    """Quadrant odds 0.45, 0.15, 0.15: bits of both ends from one draw a level."""
+    bits = lambda test: " + ".join(f"CASE WHEN {test.format(u=f'u{k}')} THEN {1 << (scale - 1 - k)} ELSE 0 END" for k in range(scale))
+    level = lambda k: _DRAW(f"'{k}'")
+    us = ", ".join(f"{level(k)} AS u{k}" for k in range(scale))
+    return f"SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT ({bits('{u} >= 0.6')})::BIGINT AS src, ({bits('({u} >= 0.45 AND {u} < 0.6 OR {u} >= 0.75)')})::BIGINT AS dst FROM (SELECT {us} FROM range(0, {m}) t(e))) GROUP BY 1, 2"
+
+
+def _planted_sql(n: int, m: int, mu: float, size: int) -> str:
+    lane = lambda name: _DRAW(f"'{name}'")
+    far = f"CASE WHEN {lane('out')} < {mu} THEN floor({lane('d')} * {n}) ELSE home + floor({lane('d')} * (least({n}, home + {size}) - home)) END"
+    ends = f"SELECT src, ({far})::BIGINT AS dst FROM (SELECT *, floor(src / {size}) * {size} AS home FROM (SELECT e, floor({lane('s')} * {n})::BIGINT AS src FROM range(0, {m}) t(e)))"
+    return f"SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT * FROM ({ends}) UNION ALL SELECT dst, src FROM ({ends})) WHERE src <> dst GROUP BY 1, 2"
+
+
+ORACLE_SQL |= {
+    "multilinear_pr": MIXED + O.multilinear_steps(4, 0.45) + " SELECT 0::BIGINT AS query_id, id, round(r, 6) AS r FROM x4",
+    "rr1_sampled": f"WITH {O.NATION}, {O.P}, " + O.walks("SELECT 0::BIGINT AS q", 0.6, 400, 8, False) + _SHARES,
+    "rr2_sampled": MIXED + O.walks("SELECT 0::BIGINT AS q", 0.6, 400, 8, True) + _SHARES,
+    "pr2_sampled": MIXED + O.walks("SELECT id AS q FROM nodes", 0.6, 20, 8, True) + " SELECT 0::BIGINT AS query_id, id, round(count(*) / 20.0 / (SELECT count(*) FROM nodes), 6) AS r FROM ends GROUP BY id",
+    "rel_l1": _BOTH + "g AS (SELECT coalesce(rr.q, one.q) AS q, coalesce(rr.r, 0) AS e, coalesce(one.r, 0) AS a FROM rr FULL JOIN one ON rr.q = one.q AND rr.id = one.id) SELECT q AS query_id, round(sum(abs(e - a)) / sum(abs(e)), 6) AS rel_l1 FROM g GROUP BY q",
+    "overlap_k": _BOTH + _PAIR + "SELECT q AS query_id, count(*) / 10.0 AS overlap FROM ra JOIN rb USING (q, id) WHERE a <= 10 AND b <= 10 GROUP BY q",
+    "rank_corr": _BOTH + _PAIR + "SELECT q AS query_id, round(corr(a, b), 6) AS rho FROM ra JOIN rb USING (q, id) GROUP BY q",
+    "components": f"WITH RECURSIVE {CO}, reach(id, other) AS (SELECT DISTINCT src, src FROM e UNION SELECT reach.id, e.dst FROM reach JOIN e ON e.src = reach.other) SELECT id, min(other) AS component FROM reach GROUP BY id",
+    "knn_graph": "WITH v AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings WHERE embedding IS NOT NULL), d AS MATERIALIZED (SELECT src, dst, d2 FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY d2, dst) AS n FROM (SELECT a.id AS src, b.id AS dst, round(pow(list_distance(a.v, b.v), 2), 9) AS d2 FROM v a JOIN v b ON a.id <> b.id)) WHERE n <= 20), h AS (SELECT pow(quantile_cont(sqrt(d2), 0.5), 2) AS h2 FROM d) SELECT src, dst, round(max(exp(-d2 / (2 * h2))), 6) AS w FROM (SELECT * FROM d UNION ALL SELECT dst, src, d2 FROM d), h GROUP BY 1, 2",
+    "rmat": _rmat_sql(6, 600),
+    "planted": _planted_sql(256, 2000, 0.2, 32),
+}
