@@ -31,7 +31,7 @@ def same(a, b):
     return len(a) == len(b) and all(x == y or (isinstance(x, float) and abs(x - y) < 2e-6) for r, s in zip(a, b) for x, y in zip(r, s))
 
 
-@pytest.mark.parametrize("name", ["g_nation_trade", "g_host_links", "graph_stats", "flow_m", "mix_factored_step", "pr2_flow", "rr2_multi", "sr1", "topk_query", "auc", "stream_trigrams"])
+@pytest.mark.parametrize("name", ["g_nation_trade", "g_host_links", "graph_stats", "flow_m", "mix_factored_step", "pr2_flow", "rr2_multi", "sr1", "topk_query", "auc", "stream_trigrams", "multilinear_pr", "rr2_sampled", "knn_graph", "sr2_toy", "session_counts", "asof_visit", "walk_paths"])
 def test_query_equals_its_sql(spark, duck, name):
     df, sql = Q.QUERIES[name](spark, SF), duck.sql(Q.ORACLE_SQL[name])
     columns = sorted(df.columns)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import heapq
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
@@ -76,6 +78,54 @@ def community_query_biased(g: Graph, scores: DataFrame, floor: float = 1e-6, max
     return order.join(best, "query_id").where(F.col("rank") <= F.col("b")["k"]).select("query_id", "id", "rank", (-F.col("b")["d"]).alias("density"))
 
 
+def _peel(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Greedy removal within one query's candidates; the best set on the way stands."""
+    query = pdf["query_id"].iloc[0]
+    ranks = dict(zip(pdf["src"], pdf["rs"])) | dict(zip(pdf["dst"], pdf["rd"]))
+    cost = dict(zip(pdf["src"], pdf["cs"])) | dict(zip(pdf["dst"], pdf["cd"]))
+    near: dict = {v: {} for v in cost}
+    for a, b, w in zip(pdf["src"], pdf["dst"], pdf["w"]):
+        if a != b:
+            near[a][b] = near[b][a] = w
+    pull = {v: sum(x.values()) for v, x in near.items()}
+    heap = [(pull[v] / cost[v], -ranks[v], v) for v in near if v != query]
+    heapq.heapify(heap)
+    weight, total = sum(pull.values()) / 2, sum(cost.values())
+    gone, best, cut = [], weight / total, 0
+    while heap:
+        ratio, _, v = heapq.heappop(heap)
+        if v not in near or ratio != pull[v] / cost[v]:
+            continue
+        weight, total = weight - pull[v], total - cost[v]
+        gone.append(v)
+        for u in near.pop(v):
+            if u in near:
+                pull[u] = sum(x for t, x in near[u].items() if t in near)
+                if u != query:
+                    heapq.heappush(heap, (pull[u] / cost[u], -ranks[u], u))
+        density = round(weight / total, 9) if total else 0.0
+        if density >= round(best, 9):
+            best, cut = density, len(gone)
+    left = [v for v in cost if v not in set(gone[:cut])]
+    return pd.DataFrame({"query_id": [query] * len(left), "id": left, "rank": [ranks[v] for v in left], "density": [float(best)] * len(left)})
+
+
+def community_peel(g: Graph, scores: DataFrame, floor: float = 1e-6, max_size: int = 500) -> DataFrame:
+    """``query_id, id, rank, density``: the worst node is taken away again and again from a query's ``max_size`` nearest; the densest set on the way stands.
+
+    A node's worth is its edge weight inside over its cost, the inverse of its mass. A task holds one query's
+    candidates, at most ``max_size`` squared edges. A query whose candidates share no edge is its own community.
+    """
+    own = ranked(scores).where((F.col("rank") <= max_size) | (F.col("query_id") == F.col("id"))).withColumn("cost", 1 / F.greatest(F.col("r"), F.lit(floor)))
+    a = own.select("query_id", F.col("id").alias("src"), F.col("rank").alias("rs"), F.col("cost").alias("cs"))
+    b = own.select("query_id", F.col("id").alias("dst"), F.col("rank").alias("rd"), F.col("cost").alias("cd"))
+    # the query meets itself with no weight, so that it is always there
+    self_row = a.where("query_id = src").select("query_id", "src", F.col("src").alias("dst"), F.lit(0.0).alias("w"), "rs", "cs", F.col("rs").alias("rd"), F.col("cs").alias("cd"))
+    inner = g.edges.where("src < dst").select("src", "dst", "w").join(a, "src").join(b, ["query_id", "dst"]).select("query_id", "src", "dst", "w", "rs", "cs", "rd", "cd")
+    kind = g.nodes.schema["id"].dataType.simpleString()
+    return inner.unionByName(self_row).groupBy("query_id").applyInPandas(_peel, f"query_id {kind}, id {kind}, rank long, density double")
+
+
 def pick_labelled(labels: DataFrame, total: int, seed: int = 1) -> DataFrame:
     """One random item of each class, then more up to ``total``. ``labels(id, y)``."""
     drawn = labels.withColumn("u", u01(seed, F.col("id"))).withColumn("nth", F.row_number().over(Window.partitionBy("y").orderBy("u", "id")))

@@ -75,13 +75,14 @@ def walk_rank(g: Graph, model=None, *, stop: Stop = Stop(), average: bool = Fals
     return run
 
 
-def rank(g: Graph, jump: DataFrame, model=None, *, c: float = 0.85, stop: Stop = Stop(), dangling: str = "leak") -> Run:
-    """Mass of walks that jump back with chance 1 - c. ``jump`` is any mass ``(query_id, id, r)``; queries share each step."""
+def rank(g: Graph, jump: DataFrame, model=None, *, c: float = 0.85, stop: Stop = Stop(), dangling: str = "leak", start: DataFrame | None = None) -> Run:
+    """Mass of walks that jump back with chance 1 - c. ``jump`` is any mass ``(query_id, id, r)``; queries share each step.
+    ``start`` is a state to begin with, say that of a graph before its last change: node mass, or edge mass with a model."""
     p = kept(transition1(g))
     if model is None:
-        return fixed_point(jump, lambda r: _refilled(node_step(p, r), jump, NODE, "r", c, dangling), NODE, "r", stop)
+        return fixed_point(jump if start is None else start, lambda r: _refilled(node_step(p, r), jump, NODE, "r", c, dangling), NODE, "r", stop)
     on_edges = kept(jump_edges(p, jump))
-    run = fixed_point(on_edges, lambda s: _refilled(model.step(s), on_edges, EDGE, "s", c, dangling), EDGE, "s", stop)
+    run = fixed_point(on_edges if start is None else start, lambda s: _refilled(model.step(s), on_edges, EDGE, "s", c, dangling), EDGE, "s", stop)
     run.edges = run.state
     run.state = added([scaled(heads(run.edges), "r", c), scaled(jump, "r", 1 - c)], NODE, "r")
     return run
@@ -142,6 +143,11 @@ def path_series(g: Graph, start: DataFrame, weight: Callable[[int, int], float],
     return added([x for x in ends if x is not None], NODE, "r")
 
 
+def meeting_mass(g: Graph, seeds: DataFrame, a: int, b: int, model=None) -> DataFrame:
+    """``query_id, id, r``: mass of all paths of a hops on from the query and b hops back to a node."""
+    return path_series(g, at_nodes(seeds), lambda x, y: 1.0 if (x, y) == (a, b) else 0.0, max(a, b), model, depth=b)
+
+
 def restart_series(g: Graph, seeds: DataFrame, model=None, *, c: float = 0.85, length: int = 20) -> DataFrame:
     return path_series(g, at_nodes(seeds), lambda a, b: (1 - c) * c**a if b == 0 else 0.0, length, model, depth=0)
 

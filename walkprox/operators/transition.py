@@ -13,7 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from walkprox.operators.graph import Graph, closed_triads, line_graph, transition1
+from walkprox.operators.graph import Graph, closed_triads, edge_ids, line_graph, transition1
 from walkprox.plans.iterate import kept
 
 
@@ -89,6 +89,20 @@ def mix_transition(g: Graph, alpha: float = 0.2) -> StoredTransition:
     return StoredTransition(_normalised(triples.select("i", "j", "k", ((1 - alpha) * F.col("pj") + alpha * F.coalesce("pi", F.lit(0.0))).alias("x")), "x"))
 
 
+def mix_matrix(g: Graph, alpha: float = 0.2) -> DataFrame:
+    """``u, v, p``: the mixing model as a sparse matrix over edge numbers, from products of the incidence and hop matrices.
+
+    The first part is head incidence times H; the second keeps, of tail incidence times P times head incidence,
+    the entries where the edges follow each other. Rows then sum to 1.
+    """
+    numbered = kept(edge_ids(g).join(transition1(g).select("src", "dst", "p"), ["src", "dst"]))
+    u = numbered.select(F.col("eid").alias("u"), F.col("src").alias("i"), F.col("dst").alias("j"))
+    v = numbered.select(F.col("eid").alias("v"), F.col("src").alias("j"), F.col("dst").alias("k"), F.col("p").alias("h"))
+    direct = numbered.select(F.col("src").alias("i"), F.col("dst").alias("k"), F.col("p").alias("across"))
+    both = u.join(v, "j").join(direct, ["i", "k"], "left").select("u", "v", ((1 - alpha) * F.col("h") + alpha * F.coalesce("across", F.lit(0.0))).alias("x"))
+    return both.withColumn("p", F.col("x") / F.sum("x").over(Window.partitionBy("u"))).select("u", "v", "p")
+
+
 def table_transition(rows: DataFrame) -> StoredTransition:
     """A given table ``i, j, k, p``, normalised by edge."""
     return StoredTransition(_normalised(rows, "p"))

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from walkprox import oracle as O
+from walkprox import workloads as W
 from walkprox.functions.rng import draw_length, u01
 from walkprox.operators import applications as A
 from walkprox.operators import generators as G
@@ -17,8 +19,9 @@ from walkprox.operators import metrics as K
 from walkprox.operators import sampling as S
 from walkprox.operators import transition as T
 from walkprox.operators.graph import Graph, round_values
-from walkprox.plans.iterate import Stop
+from walkprox.plans.iterate import Stop, kept, shared_dir
 from walkprox.sources import tables as B
+from walkprox.streaming import windows as V
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -328,6 +331,136 @@ def stream_trigrams(spark, d):
     return replay(spark, d)
 
 
+# -- experiments ----------------------------------------------------------------------------------
+
+
+def supplier_gains(spark, d, k: int) -> DataFrame:
+    """Suppliers by quantity sold: the first k are listed, fifths are grades."""
+    v = B.supplier_revenue(spark, d)
+    return v.select("id", (F.row_number().over(Window.orderBy(F.desc("revenue"), "id")) <= k).cast("long").alias("listed"), "grade")
+
+
+@query("w1_ranking_rivals")
+def w1(spark, d):
+    g, flow, _ = W.flow_models(B.supplier_visits(spark, d))
+    return W.ranking_rivals(g, flow, supplier_gains(spark, d, 20), k=20, c=C, stop=Stop(exact_steps=4, cut_every=2))
+
+
+@query("w2_topk_quality")
+def w2(spark, d):
+    visits = B.event_visits(spark, d)
+    g, flow, back = W.flow_models(visits)
+    q = seeds(spark, "click/0", "view/1")
+    return W.topk_quality(W.proximity_scores(g, q, flow, back, c_walk=C, c_pair=CS, steps=4), W.hub_pairs(visits, q), 20)
+
+
+@query("w3_follower_links")
+def w3(spark, d):
+    visits = B.event_key_visits(spark, d)
+    early, late = A.time_split(visits, "ts", "2024-01-16")
+    g, flow, _ = W.flow_models(early)
+    later = B.succession(late).edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
+    q = R.degrees(g).orderBy(F.desc("out_n"), "id").limit(20).select("id").transform(kept)
+    scores = {f"order {o}": M.restart_walk(g, q, m, c=C, stop=Stop(exact_steps=4)).state for o, m in ((1, None), (2, flow))}
+    return W.link_quality(g, q, scores, later, 10)
+
+
+@query("w4_community_nation")
+def w4_nation(spark, d):
+    g = nation(spark, d).symmetric().stored()
+    member = B.table(spark, d, "nation").select(F.col("n_nationkey").cast("long").alias("id"), F.col("n_regionkey").cast("long").alias("comm"))
+    return W.community_quality(g, member, g.nodes, (0.0, ALPHA), steps=4, max_size=25)
+
+
+@query("w5_alpha_neighbours")
+def w5(spark, d):
+    v = B.table(spark, d, "embeddings")
+    g = A.knn_graph(v, 20).stored()
+    member = v.select(F.col("vec_id").alias("id"), F.col("label").cast("long").alias("comm"))
+    return W.community_quality(g, member, member.where("id % 50 = 0").select("id"), (0.0, ALPHA, 0.5), steps=4, max_size=60)
+
+
+simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.3, 0.5), n=512, m=7680, size=32, queries=16))
+
+
+@query("w8_label_rounds")
+def w8(spark, d):
+    v = B.table(spark, d, "embeddings")
+    return W.label_rounds(A.knn_graph(v, 20).stored(), v.select(F.col("vec_id").alias("id"), F.col("label").alias("y")), rounds=3, steps=4)
+
+
+simple("w9_walk_cost", lambda s, d: W.walk_cost({"co-purchase": B.co_purchase(s, d).stored(), "event keys": B.succession(B.event_key_visits(s, d)).stored()}, tol=1e-4))
+simple("w10_pair_cost", lambda s, d: W.pair_cost({"co-purchase": B.co_purchase(s, d).stored()}, eta=5))
+simple("w11_walk_cost_synthetic", lambda s, d: W.walk_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (10, 11)}, tol=1e-4))
+simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (5, 6)}, eta=4, paths_per_node=40, all_nodes=True))
+simple("w13_sampler_race", lambda s, d: W.sampler_race("nation", nation(s, d), seeds=seeds(s, 0, 3), paths=(100, 400), eta=4))
+simple("community_peel", lambda s, d: K.f_score(A.community_peel(*planted_scores(s, 2)[::2], max_size=40), planted_scores(s, 2)[1]))
+
+# -- more of the algebra, sources, windows and functions ---------------------------------------------
+
+simple("mix_matrix", lambda s, d: T.mix_matrix(nation(s, d), ALPHA), MIXED + IDS.removeprefix(", ") + " SELECT a.eid AS u, b.eid AS v, round(m.p, 6) AS p FROM m JOIN ids a ON a.src = m.i AND a.dst = m.j JOIN ids b ON b.src = m.j AND b.dst = m.k")
+simple("meeting_mass", mixed(lambda s, g, m: M.meeting_mass(g, seeds(s, 0), 1, 2, m)), MIXED + "two AS (SELECT p.src, m.k AS dst, sum(p.p * m.p) AS p FROM p JOIN m ON p.src = m.i AND p.dst = m.j GROUP BY ALL) SELECT p.src AS query_id, two.src AS id, round(sum(p.p * two.p), 6) AS r FROM p JOIN two USING (dst) WHERE p.src = 0 GROUP BY ALL")
+simple("g_host_slug", lambda s, d: B.host_slug(s, d).edges, f"WITH {HOSTS}, b AS (SELECT 'h' || host AS src, 'l' || href AS dst, 1.0::DOUBLE AS w FROM links) SELECT * FROM b UNION ALL SELECT dst, src, w FROM b")
+simple("filter_degree", lambda s, d: (g := B.succession(B.event_key_visits(s, d))).induced(R.degrees(g).where("out_n >= 60").select("id")).edges, f"WITH {_KEYS}, o AS (SELECT src AS id FROM e GROUP BY 1 HAVING count(*) >= 60) SELECT src, dst, w FROM e WHERE src IN (SELECT id FROM o) AND dst IN (SELECT id FROM o)")
+simple("mass_cube", lambda s, d: B.table(s, d, "events").cube("event_type", F.hour("ts").alias("hour")).agg(F.count("*").alias("n"), F.sum("value").alias("mass")), "SELECT event_type, hour(ts)::INTEGER AS hour, count(*) AS n, round(sum(value), 6) AS mass FROM events GROUP BY CUBE (event_type, hour(ts)::INTEGER)")
+simple("sliding_counts", lambda s, d: V.window_counts(B.table(s, d, "events"), ["event_type"], "2 days", "1 day"), "SELECT start, start + INTERVAL 2 DAY AS stop, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 1 DAY, ts), time_bucket(INTERVAL 1 DAY, ts) - INTERVAL 1 DAY]) AS start FROM events) GROUP BY ALL")
+simple("session_counts", lambda s, d: V.session_counts(B.table(s, d, "events"), ["user_id"], "6 hours"), "WITH a AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events), b AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM a) SELECT min(ts) AS start, max(ts) + INTERVAL 6 HOUR AS stop, user_id, count(*) AS n FROM b GROUP BY user_id, s")
+simple("degree_sketch", lambda s, d: B.trades(s, d).groupBy(F.col("l_suppkey").alias("id")).agg(F.approx_count_distinct("o_custkey", 0.02).alias("customers"), F.percentile_approx("l_quantity", 0.5, 1000).alias("median")))
+
+
+@query("asof_visit", "SELECT e.user_id, e.event_id, max_by(p.event_id, struct_pack(t := p.ts, i := p.event_id)) AS last_purchase FROM events e LEFT JOIN events p ON p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts OR (p.ts = e.ts AND p.event_id < e.event_id)) WHERE e.event_type <> 'purchase' GROUP BY 1, 2")
+def asof_visit(spark, d):
+    """Each event with the last purchase of its user before it: one sort by user and time, no pairs of events."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    e = B.table(spark, d, "events").select("user_id", "event_id", "ts", "event_type")
+    known = e.withColumn("last_purchase", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(w))
+    return known.where("event_type != 'purchase'").select("user_id", "event_id", "last_purchase")
+
+
+def halves(spark, d):
+    early, late = A.time_split(B.event_key_visits(spark, d), "ts", "2024-01-16")
+    return B.succession(early).edges.select("src", "dst"), B.succession(late).edges.select("src", "dst")
+
+
+_HALF = "SELECT src, dst FROM (SELECT k AS src, lead(k) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst FROM (SELECT *, json_extract_string(props, '$.k')::BIGINT AS k FROM events WHERE ts {} TIMESTAMP '2024-01-16')) WHERE src IS NOT NULL AND dst IS NOT NULL"
+simple("edges_kept", lambda s, d: (x := halves(s, d))[0].intersect(x[1]), f"{_HALF.format('<')} INTERSECT {_HALF.format('>=')}")
+simple("edges_lost", lambda s, d: (x := halves(s, d))[0].exceptAll(x[1]), f"{_HALF.format('<')} EXCEPT {_HALF.format('>=')}")
+
+
+@query("walk_paths", f"WITH {O.NATION}, {O.P}, {O.walks('SELECT 0::BIGINT AS q', 0.6, 50, 12, False)} SELECT walk, step::BIGINT AS step, cur AS node FROM (" + " UNION ALL ".join(f"SELECT walk, {t} AS step, cur FROM w{t}" for t in range(13)) + ")")
+def walk_paths(spark, d):
+    """Steps of fifty walks by the table function, through a lateral join."""
+    from walkprox.functions.walk_tables import walk_path_function
+
+    spark.udtf.register("walk_path", walk_path_function(nation(spark, d), c=0.6))
+    return spark.sql("SELECT w.id AS walk, p.step, p.node FROM range(50) w, LATERAL walk_path(0L, w.id) p")
+
+
+@query("sql_lengths", ORACLE_SQL["geo_length"])
+def sql_lengths(spark, d):
+    from walkprox.functions.walk_tables import register_sql
+
+    register_sql(spark)
+    return B.table(spark, d, "orders").select(F.expr(f"walk_length(walk_u01(concat_ws(':', '7', o_orderkey)), {C}D)").alias("len")).groupBy("len").count()
+
+
+@query("scan_quadrants")
+def scan_quadrants(spark, d):
+    from walkprox.sources.generated import register
+
+    register(spark)
+    return spark.read.format("quadrant_edges").options(scale=8, edges=2000).load().groupBy("src", "dst").agg(F.sum("w").alias("w"))
+
+
+@query("stream_rank")
+def stream_rank(spark, d):
+    """Ranking of co-traded nations kept up over a stream of edges."""
+    g, place = nation(spark, d), f"{shared_dir(spark)}/edges-{uuid.uuid4().hex}"
+    g.edges.repartition(2).write.parquet(place)
+    stream = spark.readStream.schema(g.edges.schema).option("maxFilesPerTrigger", 1).parquet(place)
+    return V.RankKeeper(spark, stop=Stop(tol=1e-4)).follow(stream)
+
+
 # -- SQL of queries whose text needs the relations above ------------------------------------------
 
 _SHARES = " SELECT q AS query_id, id, round(count(*) / 400.0, 6) AS r FROM ends GROUP BY q, id"
@@ -365,3 +498,22 @@ ORACLE_SQL |= {
     "rmat": _rmat_sql(6, 600),
     "planted": _planted_sql(256, 2000, 0.2, 32),
 }
+
+_ALL = "SELECT id AS q, id, 1.0::DOUBLE AS r FROM nodes"
+
+
+def _hops(t: int) -> str:
+    """``hop``: node mass after each number of hops from every node."""
+    return O.edge_steps(t - 1, 1.0, _ALL, 0.0) + ", hop AS MATERIALIZED (SELECT 0 AS t, id AS q, id, 1.0::DOUBLE AS r FROM nodes UNION ALL " + " UNION ALL ".join(f"SELECT {k + 1}, q, dst, sum(s) FROM s{k} GROUP BY q, dst" for k in range(t)) + ")"
+
+
+_TOY_REV = f"WITH {O.TOY}, p AS MATERIALIZED (SELECT dst AS src, src AS dst, w / sum(w) OVER (PARTITION BY dst) AS p FROM e), {O.mix(ALPHA)}, "
+_SERIES = " SELECT a.q AS query_id, b.q AS id, round(sum({weight} * a.r * b.r), 6) AS r FROM hop a JOIN hop b ON a.id = b.id AND {meet} GROUP BY ALL"
+_FALL = f"{1 - CS} * pow({CS}, a.t)"
+_STAR = f"{1 - CS} * pow({CS / 2}, a.t + b.t) * factorial((a.t + b.t)::INTEGER) / factorial(a.t::INTEGER) / factorial(b.t::INTEGER)"
+ORACLE_SQL |= {
+    "sr2_from": _REV + O.mix(ALPHA) + ", " + _hops(4) + _SERIES.format(weight=_FALL, meet="a.t = b.t WHERE a.q = 0"),
+    "ss2_from": _REV + O.mix(ALPHA) + ", " + _hops(4) + _SERIES.format(weight=_STAR, meet="a.t + b.t <= 4 WHERE a.q = 0"),
+    # six steps of the edge recursion and the last one to nodes: paths of up to seven hops each way
+    "sr2_toy": _TOY_REV + _hops(7) + _SERIES.format(weight=_FALL, meet="a.t = b.t"),
+}

@@ -87,6 +87,12 @@ def host_links(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph.from_edges(pairs)
 
 
+def host_slug(spark: SparkSession, sf_dir: str) -> Graph:
+    """Hosts and their link targets, both ways."""
+    rows = page_links(spark, sf_dir).select(F.concat(F.lit("h"), "host").alias("src"), F.concat(F.lit("l"), "href").alias("dst"))
+    return Graph.from_edges(rows, directed=False)
+
+
 def role_succession(spark: SparkSession, sf_dir: str) -> Graph:
     c = table(spark, sf_dir, "conversations")
     return succession(c.select(F.col("conv_id").alias("seq_id"), F.col("turn").alias("ord"), F.col("role").alias("node")))
