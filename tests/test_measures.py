@@ -91,6 +91,8 @@ def test_walk_rank_and_rivals(five):
     model = mix_transition(five, 0.2).stored()
     assert np.allclose(row(walk_rank(five, stop=Stop(exact_steps=10)).state), [0.26666667, 0.20606061, 0.21818182, 0.14545455, 0.16363636], atol=5e-3)
     assert np.allclose(row(memory_pagerank(five, model, c=0.45, stop=Stop(exact_steps=8)).state), [0.25756153, 0.18528459, 0.23357718, 0.15760804, 0.16596867], atol=2e-3)
+    few = Stop(exact_steps=2)
+    assert np.allclose(row(multilinear_pagerank(five, model, c=0.45, stop=few).state), row(multilinear_pagerank(five, FactoredMix(five, 0.2), c=0.45, stop=few).state), atol=1e-12)
     assert np.allclose(row(multilinear_pagerank(five, model, c=0.45, stop=Stop(exact_steps=8, cut_every=2)).state), [0.22871915, 0.19318036, 0.20726541, 0.18158979, 0.18924530], atol=2e-3)
 
 

@@ -256,17 +256,16 @@ def memory_pagerank(g: Graph, model, *, c: float = 0.85, stop: Stop = Stop()) ->
 def multilinear_pagerank(g: Graph, model, *, c: float = 0.45, stop: Stop = Stop()) -> Run:
     """Edge mass replaced by the product of its ends' masses; pairs that are no edge with a continuation hop first-order. Rescaled each step."""
     p, base = kept(transition1(g)), kept(uniform(g))
-    rows = kept(model.rows)
-    known = kept(rows.select("i", "j").distinct())
+    known = kept(model.known())
 
     def step(x: DataFrame) -> DataFrame:
         x = x.select("query_id", "id", "r")
-        xi, xj = x.select(F.col("id").alias("i"), F.col("r").alias("ri")), x.select(F.col("id").alias("j"), F.col("r").alias("rj"))
-        on = known.join(xi, "i").join(xj, "j").select("i", "j", (F.col("ri") * F.col("rj")).alias("s"))
-        second = on.join(rows, ["i", "j"]).groupBy(F.col("k").alias("id")).agg(F.sum(F.col("s") * F.col("p")).alias("r"))
-        used = on.groupBy("j").agg(F.sum("s").alias("u"))
+        xi, xj = x.select(F.col("id").alias("src"), F.col("r").alias("ri")), x.select(F.col("id").alias("j"), F.col("r").alias("rj"))
+        on = known.join(xi, "src").join(xj.withColumnRenamed("j", "dst"), "dst").select(F.lit(0).cast("long").alias("query_id"), "src", "dst", (F.col("ri") * F.col("rj")).alias("s"))
+        second = heads(model.step(on))
+        used = on.groupBy(F.col("dst").alias("j")).agg(F.sum("s").alias("u"))
         rest = xj.join(used, "j", "left").select(F.lit(0).cast("long").alias("query_id"), F.col("j").alias("id"), (F.col("rj") - F.coalesce("u", F.lit(0.0))).alias("r"))
-        moved = added([second.select(F.lit(0).cast("long").alias("query_id"), "id", "r"), node_step(p, rest)], NODE, "r")
+        moved = added([second, node_step(p, rest)], NODE, "r")
         new = added([scaled(moved, "r", c), scaled(base, "r", 1 - c)], NODE, "r")
         total = new.groupBy("query_id").agg(F.sum("r").alias("_t"))
         return new.join(total, "query_id").select("query_id", "id", (F.col("r") / F.col("_t")).alias("r"))

@@ -54,6 +54,10 @@ class StoredTransition:
         moved = z.join(self.rows, (F.col("src") == F.col("j")) & (F.col("dst") == F.col("k")))
         return moved.groupBy("query_id", F.col("i").alias("src"), F.col("j").alias("dst")).agg(F.sum(F.col("s") * F.col("p")).alias("s"))
 
+    def known(self) -> DataFrame:
+        """``src, dst``: edges that have a continuation."""
+        return self.rows.select(F.col("i").alias("src"), F.col("j").alias("dst")).distinct()
+
     def stored(self) -> StoredTransition:
         return StoredTransition(kept(self.rows))
 
@@ -132,6 +136,10 @@ class FactoredMix:
             closed = self.triads.groupBy(F.col("i").alias("src"), F.col("j").alias("dst")).agg(F.sum("p").alias("t"))
             self.norm = kept(ok.join(closed, ["src", "dst"], "left").select("src", "dst", (F.lit(1 - alpha) + alpha * F.coalesce("t", F.lit(0.0))).alias("n")))
 
+    def known(self) -> DataFrame:
+        """``src, dst``: edges that have a continuation."""
+        return self.norm.select("src", "dst")
+
     def step(self, state: DataFrame) -> DataFrame:
         scaled = state.join(self.norm, ["src", "dst"]).select("query_id", "src", "dst", (F.col("s") / F.col("n")).alias("s"))
         at = scaled.groupBy("query_id", F.col("dst").alias("j")).agg(F.sum("s").alias("s"))

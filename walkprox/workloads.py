@@ -22,6 +22,7 @@ from walkprox.operators import sampling as S
 from walkprox.operators.graph import Graph
 from walkprox.operators.transition import FactoredMix, StoredTransition, flow_transition, mix_transition, reverse_counts, trigrams
 from walkprox.plans.iterate import Stop, kept
+from walkprox.plans.planner import choose_mix
 from walkprox.sources.tables import succession
 
 
@@ -46,7 +47,7 @@ def ranking_rivals(g: Graph, flow: StoredTransition, gains: DataFrame, *, k: int
         "order 1": M.pagerank(g, c=c, stop=stop).state,
         "order 2": M.pagerank(g, flow, c=c, stop=stop).state,
         "memory": M.memory_pagerank(g, flow, c=c, stop=stop).state,
-        "multilinear": M.multilinear_pagerank(g, mix_transition(g, alpha), c=multilinear_c, stop=stop).state,
+        "multilinear": M.multilinear_pagerank(g, choose_mix(g, alpha), c=multilinear_c, stop=stop).state,
     }
 
     def both(scores: DataFrame) -> DataFrame:
