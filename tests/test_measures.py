@@ -125,6 +125,8 @@ def test_samplers_stay_within_their_bounds(five, seed0):
     d, given = Dense(FIVE, 5, 0.5), {"n_paths": n, "mode": "fast"}
     got = row(restart_walk_sampled(five, seed0, model, c=0.5, max_len=10, **given))
     assert np.abs(sum(0.5 * 0.5**a * d.hops(a)[0] for a in range(11)) - got).max() < eps
+    got = row(restart_walk_sampled(five, seed0, FactoredMix(five, 0.5), c=0.5, max_len=10, **given))
+    assert np.abs(sum(0.5 * 0.5**a * d.hops(a)[0] for a in range(11)) - got).max() < eps
     got = row(meeting_sampled(five, seed0, model, c=0.5, eta=4, direction="given", **given))
     assert np.abs(d.simrank(0, 0.5, 4) - got).max() < eps
     got = row(meeting_sampled(five, seed0, kind="star", c=0.5, eta=4, direction="given", **given))

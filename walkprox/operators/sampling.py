@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from walkprox.functions.rng import draw_length, u01
 from walkprox.operators.graph import Graph, transition1
 from walkprox.operators.measures import node_step, uniform
-from walkprox.operators.transition import StoredTransition, heads, jump_edges
+from walkprox.operators.transition import FactoredMix, StoredTransition, heads, jump_edges
 from walkprox.plans.iterate import kept
 
 
@@ -45,6 +45,32 @@ def pick(walkers: DataFrame, table: DataFrame, on: dict[str, str], u: Column, ou
     return drawn.join(side, cond).select(*keep, F.get("options", at).alias(out))
 
 
+class MixedHops:
+    """Second-order hops of the mixing model without its table of transitions.
+
+    A hop is first-order from the current node with chance (1 - alpha) / n of its edge, n being the edge's
+    normaliser, and else goes to a node that the previous one leads to as well, so only closed triads are stored.
+    Nothing is proposed in vain, so no loop until acceptance is needed.
+    """
+
+    def __init__(self, model: FactoredMix, first: DataFrame):
+        self.alpha, self.norm, self.first = model.alpha, model.norm, first
+        self.shared = None
+        if model.triads is not None:
+            total = model.triads.groupBy("i", "j").agg(F.sum("p").alias("_t"))
+            shares = model.triads.join(total, ["i", "j"]).select("i", "j", "k", (F.col("p") / F.col("_t")).alias("p"))
+            self.shared = kept(pick_table(shares, ["i", "j"], "k"))
+
+    def hop(self, walkers: DataFrame, way: Column, u: Column, out: str) -> DataFrame:
+        if self.shared is None:
+            return pick(walkers, self.first, {"cur": "src"}, u, out)
+        n = self.norm.select(F.col("src").alias("prev"), F.col("dst").alias("cur"), F.col("n").alias("_n"))
+        chosen = walkers.withColumn("_way", way).join(n, ["prev", "cur"]).withColumn("_own", F.col("_way") * F.col("_n") < 1 - self.alpha)
+        own = pick(chosen.where("_own"), self.first, {"cur": "src"}, u, out)
+        shared = pick(chosen.where("NOT _own"), self.shared, {"prev": "i", "cur": "j"}, u, out)
+        return own.unionByName(shared).drop("_way", "_n", "_own")
+
+
 def spawn(seeds: DataFrame, c: float, n_paths: int, seed: int, mode: str) -> DataFrame:
     """``query_id, walk, len, prev, cur``: walkers of all queries with lengths drawn at birth."""
     w = seeds.select(F.col("id").alias("query_id"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_paths - 1).cast("long"))).alias("walk"))
@@ -55,18 +81,24 @@ def _u(seed: int, mode: str, step: int, lane: str) -> Column:
     return u01(seed, F.col("query_id"), F.col("walk"), F.lit(step), F.lit(lane), mode=mode)
 
 
-def restart_walk_sampled(g: Graph, seeds: DataFrame, model: StoredTransition | None = None, *, c: float = 0.85, n_paths: int = 1000, max_len: int = 60, seed: int = 1, mode: str = "portable", cut_every: int = 4, counts: bool = False) -> DataFrame:
+def restart_walk_sampled(g: Graph, seeds: DataFrame, model: StoredTransition | FactoredMix | None = None, *, c: float = 0.85, n_paths: int = 1000, max_len: int = 60, seed: int = 1, mode: str = "portable", cut_every: int = 4, counts: bool = False) -> DataFrame:
     """``query_id, id, r``: share of walks that end at a node. Stuck walks and those longer than ``max_len`` end nowhere and still count in the total.
 
     ``counts`` gives ``hits`` instead of shares.
     """
     first = kept(pick_table(transition1(g), ["src"], "dst"))
-    second = None if model is None else kept(pick_table(model.rows, ["i", "j"], "k"))
+    mixed = MixedHops(model, first) if isinstance(model, FactoredMix) else None
+    second = None if model is None or mixed else kept(pick_table(model.rows, ["i", "j"], "k"))
     walkers = spawn(seeds, c, n_paths, seed, mode).where(F.col("len") <= max_len)
     done = [walkers.where("len = 0").select("query_id", F.col("cur").alias("id"))]
     front = walkers.where("len > 0")
     for t in range(1, max_len + 1):
-        stepped = pick(front, first, {"cur": "src"}, _u(seed, mode, t, "f"), "next") if t == 1 or second is None else pick(front, second, {"prev": "i", "cur": "j"}, _u(seed, mode, t, "f"), "next")
+        if t > 1 and mixed:
+            stepped = mixed.hop(front, _u(seed, mode, t, "m"), _u(seed, mode, t, "f"), "next")
+        elif t > 1 and second is not None:
+            stepped = pick(front, second, {"prev": "i", "cur": "j"}, _u(seed, mode, t, "f"), "next")
+        else:
+            stepped = pick(front, first, {"cur": "src"}, _u(seed, mode, t, "f"), "next")
         front = stepped.select("query_id", "walk", "len", F.col("cur").alias("prev"), F.col("next").alias("cur"))
         if t % cut_every == 0:
             front = kept(front)

@@ -179,6 +179,7 @@ simple("rng_u01", lambda s, d: B.table(s, d, "nation").select(F.col("n_nationkey
 simple("geo_length", lambda s, d: B.table(s, d, "orders").groupBy(draw_length(u01(7, F.col("o_orderkey")), C).alias("len")).count(), f"SELECT floor(ln(1.0 - u) / ln({C}))::BIGINT AS len, count(*) AS count FROM (SELECT {U.format("'7', o_orderkey::VARCHAR")} AS u FROM orders) GROUP BY 1")
 simple("rr1_sampled", lambda s, d: S.restart_walk_sampled(nation(s, d), seeds(s, 0), c=0.6, n_paths=400, max_len=8))
 simple("rr2_sampled", mixed(lambda s, g, m: S.restart_walk_sampled(g, seeds(s, 0), m, c=0.6, n_paths=400, max_len=8)))
+simple("rr2_sampled_factored", lambda s, d: S.restart_walk_sampled(g := nation(s, d), seeds(s, 0), T.FactoredMix(g, ALPHA), c=0.6, n_paths=400, max_len=8))
 simple("pr2_sampled", mixed(lambda s, g, m: S.pagerank_sampled(g, m, c=0.6, paths_per_node=20, max_len=8)))
 simple("prior_x", lambda s, d: S.visit_prior(nation(s, d), 3), f"WITH {O.NATION}, {O.P}, {O.node_steps(3, 1.0, O.UNIFORM, 0.0)} " + " UNION ALL ".join(f"SELECT id, {k}::BIGINT AS t, round(r, 6) AS x FROM r{k}" for k in range(4)))
 simple("prior_y", mixed(lambda s, g, m: S.edge_prior(g, m, 3)), MIXED + f"{O.edge_steps(2, 1.0, O.UNIFORM, 0.0)} " + " UNION ALL ".join(f"SELECT src, dst, {k + 1}::BIGINT AS t, round(s, 6) AS y FROM s{k}" for k in range(3)))

@@ -171,7 +171,9 @@ def walk_cost(graphs: dict[str, Graph], *, queries: int = 4, alpha: float = 0.2,
         factored, took = timed(lambda: M.restart_walk(g, seeds, FactoredMix(g, alpha), c=c, stop=Stop(tol=tol)).state)
         rows.append((name, "iteration, factored", n, m, 0, took, _gap(exact, factored)))
         sampled, took = timed(lambda: S.restart_walk_sampled(g, seeds, model, c=c, n_paths=paths_per_node * n, mode="fast"))
-        rows.append((name, "sampling", n, m, paths_per_node * n, took, _gap(exact, sampled)))
+        rows.append((name, "sampling, stored", n, m, paths_per_node * n, took, _gap(exact, sampled)))
+        sampled, took = timed(lambda: S.restart_walk_sampled(g, seeds, FactoredMix(g, alpha), c=c, n_paths=paths_per_node * n, mode="fast"))
+        rows.append((name, "sampling, factored", n, m, paths_per_node * n, took, _gap(exact, sampled)))
     return _cost_rows(spark, rows)
 
 
