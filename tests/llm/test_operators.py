@@ -300,3 +300,19 @@ def test_near_vectors(spark, block_rows):
     assert all(r.n_links == 0 and r.component_id == r.vec_id and r.kept for r in got if 900 <= r.vec_id <= 904)
     assert {r.component_id for r in got if r.vec_id in (0, 905, 215)} == {0}
     assert near_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+
+
+@pytest.mark.parametrize("block_rows", [4096, 100])
+def test_near_vectors_of_a_dense_third(spark, block_rows):
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((3000, 64)) / 8
+    x[:1000] = np.sqrt(0.92) * np.eye(64)[0] + np.sqrt(0.08) * x[:1000]
+    x[1000:1200] = x[2000:2200] + 0.03 * rng.standard_normal((200, 64))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    near = x @ x.T >= 0.9
+    got = near_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>"), leaf_rows=16, block_rows=block_rows).collect()
+    found = np.zeros(3000, np.int64)
+    found[[r.vec_id for r in got]] = [r.n_links for r in got]
+    assert (found <= near.sum(axis=1) - 1).all()
+    assert found[:1000].sum() >= 0.99 * (near[:1000].sum() - 1000)
+    assert found[1000:].sum() >= 0.98 * (near[1000:].sum() - 2000)
