@@ -16,6 +16,7 @@ from walkprox.llm.html_text import extract_pages, main_text, outer_subtrees
 from walkprox.llm.mixing import MixTarget, mix_sources, repeat_rows
 from walkprox.llm.ngram_join import drop_near_copies, ngram_join
 from walkprox.llm.quality import quality_rules
+from walkprox.llm.queries import op3_quality_rules
 from walkprox.llm.secrets import find_secrets, redact_secrets, scan_secrets
 from walkprox.llm.substring_dedup import remove_repeats
 from walkprox.llm.token_store import PerfectHash, TokenStore, token_file
@@ -92,6 +93,21 @@ def test_quality_rules(spark, docs, none):
     assert quality_rules(docs, labels.limit(0)).count() == len(ROWS)
 
 
+def test_quality_keeps_clean_texts_of_a_rare_language_and_source(spark, tmp_path):
+    rng, rows = np.random.default_rng(8), []
+    for i in range(420):
+        lang, source = ("de", "s1") if i < 60 else ("en", "s2") if i < 100 else ("en", "s0")
+        kind = "junk" if i >= 400 else source if source == "s2" else lang
+        rows.append((i, " ".join(f"{kind}{int(x)}" for x in rng.integers(0, 300, 90)), lang, source, 0, "", ""))
+    spark.createDataFrame(rows, SCHEMA).write.parquet(f"{tmp_path}/documents.parquet")
+    trusted = [*range(6), *range(60, 64), *range(100, 280)]
+    spark.createDataFrame([(i, 1) for i in trusted] + [(i, 0) for i in range(400, 405)], "doc_id long, quality int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = {r.doc_id for r in op3_quality_rules(spark, str(tmp_path)).where("kept").collect()}
+    for some in (range(60), range(60, 100), range(100, 400)):
+        assert len(kept & set(some)) >= 0.9 * len(some)
+    assert len(kept & set(range(400, 420))) <= 2
+
+
 # -- n-gram join ----------------------------------------------------------------------
 
 

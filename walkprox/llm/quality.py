@@ -5,6 +5,10 @@ multinomials over the buckets are counted, one over trusted documents and one ov
 the whole corpus; a document's score is the mean log ratio of its n-grams. The
 ratios are rounded to integers, so that sums and verdicts do not depend on the
 order of addition, and travel as one array of fixed length.
+
+Balanced, a document is scored by ratios counted over the half of the corpus that it
+is not in, and raw text is weighted to the trusted text's shares of given columns
+(language, source): neither a label nor a rare topic moves the score by itself.
 """
 
 from __future__ import annotations
@@ -12,12 +16,16 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from walkprox.llm.common import words
+from walkprox.llm.common import stored, words
 
 #: Log ratios are held as integers of this unit.
 UNIT = 1 << 20
 SYMBOLS = r"[#*$%&|<>]"
 HAS_WORD = r"[^\x20\x09-\x0D]"
+#: Balanced weights of raw text are integers of one part in this number, between an eighth and eight.
+WEIGHT_UNIT, MOST_WEIGHT = 1024, 8
+#: Tables of groups of at most so many rows are broadcast.
+MOST_BROADCAST_GROUPS = 50_000
 
 
 def ngram_buckets(hashes: Column, buckets: int) -> Column:
@@ -50,13 +58,49 @@ def bucket_weights(docs: DataFrame, trusted: DataFrame, *, id_col: str, text_col
     return row.select(F.transform("b", lambda x: F.round(ratio(x) * UNIT).cast("long")).alias("weights"))
 
 
+def half_of(text_col: str) -> Column:
+    """Which half of the corpus a text is in; equal texts are in the same one."""
+    return F.pmod(F.xxhash64(F.coalesce(F.col(text_col), F.lit("")), F.lit("half")), F.lit(2)).cast("int")
+
+
+def balanced_weights(docs: DataFrame, trusted: DataFrame, balance: tuple[str, ...], *, id_col: str, text_col: str, buckets: int, smoothing: float) -> DataFrame:
+    """One row with ``weights``: for each half, the integer log ratios that score its documents, counted over the other half.
+
+    Raw text is weighted, column by column, to the shares that the trusted text has, and scaled to its total.
+    """
+    groups = [F.coalesce(F.col(c).cast("string"), F.lit("")).alias(f"g{k}") for k, c in enumerate(balance)]
+    slim = docs.select(F.col(id_col).alias("trusted_id"), half_of(text_col).alias("half"), word_hashes(F.col(text_col)).alias("h"), F.size(words(F.col(text_col))).cast("long").alias("n"), *groups)
+    slim = slim.select(*[c for c in slim.columns if c != "h"], ngram_buckets(F.col("h"), buckets).alias("grams"))
+    marked = slim.join(F.broadcast(trusted.withColumn("t", F.lit(1))), "trusted_id", "left").withColumn("t", F.coalesce("t", F.lit(0)))
+    names = [f"g{k}" for k in range(len(balance))]
+    sums = stored(marked.groupBy("half", *names).agg(F.sum("n").alias("raw"), F.sum(F.col("n") * F.col("t")).alias("good")), "quality-groups")
+    whole = F.broadcast(sums.groupBy("half").agg(F.sum("raw").alias("raws"), F.sum("good").alias("goods")))
+    weight = F.lit(1.0)
+    for g in names:
+        own = sums.groupBy("half", g).agg(F.sum("raw").alias("raw"), F.sum("good").alias("good")).join(whole, "half")
+        share = F.coalesce(F.col("good") * F.col("raws") / F.nullif(F.col("raw") * F.col("goods").cast("double"), F.lit(0.0)), F.lit(1.0))
+        own = stored(own.select("half", g, F.least(F.lit(float(MOST_WEIGHT)), F.greatest(F.lit(1 / MOST_WEIGHT), share)).alias(f"w{g}")), "quality-shares")
+        marked = marked.join(F.broadcast(own) if own.count() <= MOST_BROADCAST_GROUPS else own, ["half", g])
+        weight = weight * F.col(f"w{g}")
+    grams = marked.select("half", "t", F.round(weight * WEIGHT_UNIT).cast("long").alias("w"), F.explode("grams").alias("bucket"))
+    counts = grams.groupBy("half", "bucket").agg(F.sum("w").alias("raw"), F.sum("t").alias("good"))
+    none = F.lit(0).cast("long")
+    every = counts.sparkSession.range(2 * buckets).select(F.floor(F.col("id") / buckets).cast("int").alias("half"), F.pmod("id", F.lit(buckets)).cast("int").alias("bucket"), none.alias("raw"), none.alias("good"))
+    full = counts.unionByName(every).groupBy("half", "bucket").agg(F.sum("raw").alias("raw"), F.sum("good").alias("good"))
+    row = full.groupBy("half").agg(F.sort_array(F.collect_list(F.struct("bucket", "good", "raw"))).alias("b"), F.sum("good").alias("goods"), F.sum("raw").alias("raws"))
+    add, scale = F.lit(float(smoothing)), F.col("goods") / F.greatest(F.col("raws"), F.lit(1))
+    ratio = lambda x: F.log(x["good"] + add) - F.log(x["raw"] * scale + add)
+    halves = row.select((1 - F.col("half")).alias("half"), F.transform("b", lambda x: F.round(ratio(x) * UNIT).cast("long")).alias("weights"))
+    return halves.agg(F.sort_array(F.collect_list(F.struct("half", "weights"))).alias("h")).select(F.transform("h", lambda x: x["weights"]).alias("weights"))
+
+
 def window_hashes(hashes: Column) -> Column:
     """Hashes of all three-word windows."""
     n = F.size(hashes)
     return F.when(n >= 3, F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.xxhash64(F.get(hashes, i), F.get(hashes, i + 1), F.get(hashes, i + 2)))).otherwise(F.array().cast("array<bigint>"))
 
 
-def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", buckets: int = 1 << 14, smoothing: float = 5.0, threshold: float = -0.05, most_trusted: int = 50_000, carry: tuple[str, ...] = ()) -> DataFrame:
+def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", buckets: int = 1 << 14, smoothing: float = 5.0, threshold: float = -0.05, most_trusted: int = 50_000, balance: tuple[str, ...] | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
     """One row per document: counts of the base rules, ``base_failed``, ``score`` and ``kept``.
 
     ``kept`` is false for a document that fails the base rules, else whether its mean
@@ -64,8 +108,10 @@ def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id",
     or empty text has no word and fails; without labelled rows all ratios measure the
     corpus against an even spread and only the base rules should be read. Repeated rows and null keys
     keep a row each; an empty table gives none; ``carry`` names columns to hand on.
+    ``balance`` names the columns whose shares must not move the score (see ``balanced_weights``); without trusted text in the other half such a score is 0.
     """
-    weights = bucket_weights(docs, trusted_ids(labels, id_col=id_col, most=most_trusted), id_col=id_col, text_col=text_col, buckets=buckets, smoothing=smoothing)
+    trusted, how = trusted_ids(labels, id_col=id_col, most=most_trusted), dict(id_col=id_col, text_col=text_col, buckets=buckets, smoothing=smoothing)
+    weights = (bucket_weights(docs, trusted, **how) if balance is None else balanced_weights(docs, trusted, balance, **how)).scalar()
     text = F.coalesce(F.col(text_col), F.lit(""))
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(HAS_WORD))
     first = docs.select(
@@ -73,6 +119,7 @@ def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id",
         words(F.col(text_col)).alias("_words"),
         lines.alias("_lines"),
         (F.size(F.split(text, SYMBOLS)) - 1).cast("long").alias("n_symbols"),
+        half_of(text_col).alias("_half"),
     )
     second = first.select(
         *dict.fromkeys([id_col, *carry]),
@@ -81,10 +128,11 @@ def quality_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id",
         "n_symbols",
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
         F.transform("_words", lambda w: F.xxhash64(w)).alias("_h"),
+        "_half",
     )
-    third = second.select("*", window_hashes(F.col("_h")).alias("_tri"), ngram_buckets(F.col("_h"), buckets).alias("_grams"), weights.scalar().alias("_weights"))
+    third = second.select("*", window_hashes(F.col("_h")).alias("_tri"), ngram_buckets(F.col("_h"), buckets).alias("_grams"), (weights if balance is None else F.get(weights, F.col("_half"))).alias("_weights"))
     fourth = third.select(
-        *[c for c in third.columns if c not in ("_h", "_tri", "_grams", "_weights")],
+        *[c for c in third.columns if c not in ("_h", "_tri", "_grams", "_weights", "_half")],
         F.when(F.size(F.array_distinct("_tri")) < F.size("_tri"), F.sort_array(F.transform("_tri", lambda x, i: F.struct(x.alias("h"), i.alias("i"))))).otherwise(F.array().cast("array<struct<h:bigint,i:int>>")).alias("_sorted"),
         F.size("_grams").alias("_n"),
         F.aggregate("_grams", F.lit(0).cast("long"), lambda a, g: a + F.get(F.col("_weights"), g)).alias("_sum"),

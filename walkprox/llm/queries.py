@@ -25,7 +25,7 @@ def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from walkprox.llm.quality import quality_rules
 
-    return quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).drop("score")
+    return quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), balance=("lang", "source")).drop("score")
 
 
 def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
