@@ -266,6 +266,14 @@ def test_extract_pages(spark):
     assert extract_pages(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_article_text_under_ordinary_names_stays():
+    kept = ['<h2 id="related-work">a</h2>', '<section id="search">a</section>', '<section id="social-impact">a</section>', '<p id="notice-period">a</p>', '<h3 class="menu-of-the-day">a</h3>', '<p title="the hidden cost">a</p>', '<div data-hidden="false">a</div>', '<div data-class="ad">a</div>']
+    gone = ['<div class="x comments">a</div>', "<p hidden>a</p>", '<div aria-hidden="true">a</div>', '<ul class=share><li>a</ul>', '<div role="search">a</div>', "<div data-x='hidden' hidden=''>a</div>"]
+    for html, text in [(k, "a") for k in kept] + [(k, "") for k in gone]:
+        assert main_text(f"<article>{html}</article>") == text
+    assert main_text('<h2 id="related-work">a</h2><p id="notice-period">b</p><div class="site-footer">c</div>') == "a\n\nb"
+
+
 # -- mixing ---------------------------------------------------------------------------------
 
 

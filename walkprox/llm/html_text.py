@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from walkprox.llm.pretokens import text_slices
 
 TAG = re.compile(r"""<(?:!--.*?(?:-->|\Z)|!\[CDATA\[.*?(?:\]\]>|\Z)|[!?][^>]*(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:"[^"]*"|'[^']*'|[^'">]+)*+)(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)([^>]*)(?:>|\Z))""", re.DOTALL)
-ATTRIBUTE = re.compile(r"""(class|id|role|hidden|aria-hidden)(?=[\s=/]|$)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.IGNORECASE)
+ATTRIBUTE = re.compile(r"""([^\s"'<>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 #: Fixed values of the HTML standard: elements without content, with raw text, and those that end an open paragraph.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript template xmp iframe noembed noframes".split())
@@ -41,33 +41,40 @@ CLOSES = {"li": ({"li"}, {"ul", "ol", "menu"}), "dt": ({"dt", "dd"}, {"dl"}), "d
 PARAGRAPH_LIMITS = frozenset("article aside blockquote body button details dialog div fieldset figcaption figure footer form header li main nav section table td th ul ol".split())
 
 
+#: Elements that group others; inside an article only these are boilerplate by their class.
+GROUPS = frozenset("address article aside center details div dl figure footer form header nav ol section table ul".split())
+#: Elements whose ids are names of headings and passages.
+NAMED = frozenset("h1 h2 h3 h4 h5 h6 p section article main li dt dd blockquote".split())
+
+
 class Node:
     __slots__ = ("tag", "attributes", "children", "hash", "main")
 
     def __init__(self, tag: str, attributes: str, main: bool):
         self.tag, self.attributes, self.children, self.hash, self.main = tag, attributes, [], 0, main
 
-    def marks(self) -> tuple[set[str], bool]:
-        """Words of class and id, and whether role or a hidden attribute rules the element out."""
-        words, out = set(), False
-        if self.attributes:
-            for m in ATTRIBUTE.finditer(self.attributes):
-                name, value = m[1].lower(), (m[2] or m[3] or m[4] or "").lower()
-                if name in ("class", "id"):
-                    words.update(re.split(r"[^a-z0-9]+", value))
-                elif name == "role":
-                    out |= value in ROLES
-                else:
-                    out |= name == "hidden" or value == "true"
-        return words, out
+    def marks(self) -> tuple[set[str], set[str], bool]:
+        """Whole classes and id, the words in them, and whether role or a hidden attribute rules the element out. Ids of headings and passages are names, not marks."""
+        whole, out = set(), False
+        for m in ATTRIBUTE.finditer(self.attributes):
+            name, value = m[1].lower(), (m[2] or m[3] or m[4] or "").lower()
+            if name == "class" or (name == "id" and self.tag not in NAMED):
+                whole.update(value.split())
+            elif name == "role":
+                out |= value in ROLES
+            elif name == "hidden" or name == "aria-hidden":
+                out |= name == "hidden" or value == "true"
+        return whole, {w for k in whole for w in re.split(r"[^a-z0-9]+", k)}, out
 
     def boilerplate(self) -> bool:
         if self.tag in NOT_TEXT or (self.tag == "header" and not self.main):
             return True
         if not self.attributes or self.tag in ("html", "body"):
             return False
-        words, out = self.marks()
-        return out or bool(words & MARKS) or (not self.main and self.tag not in ("article", "main") and bool(words & OUTER_MARKS))
+        whole, words, out = self.marks()
+        if self.main:
+            return out or (self.tag in GROUPS and bool(whole & MARKS))
+        return out or bool((whole if self.tag in NAMED else words) & MARKS) or bool(words & OUTER_MARKS)
 
 
 def parse(html: str) -> Node:
