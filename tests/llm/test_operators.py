@@ -266,6 +266,17 @@ def test_extract_pages(spark):
     assert extract_pages(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_template_inside_articles(spark):
+    box = "<div class='author-box'><p>Written by the desk</p></div><p>Please support our independent newsroom with a small gift today</p>"
+    pages = [(i, f"http://h.example/{i}", f"<article><p>Read on.</p><div><p>own text of page {i} {lorem(i, 30)}</p></div>{box}</article>") for i in range(9)]
+    pages += [(100 + i, f"http://h.example/x{i}", f"<article><p>{lorem(1000 + i, 5)}</p></article>") for i in range(400)]
+    pages += [(600 + i, "http://copy.example/", f"<article><div><p>{lorem(77, 60)}</p></div></article>") for i in range(9)]
+    got = {r.page_id: r.text for r in extract_pages(spark.createDataFrame(pages, "page_id long, url string, html string")).collect()}
+    assert all(got[i] == f"Read on.\n\nown text of page {i} {lorem(i, 30)}" for i in range(9))
+    assert all(got[100 + i] == lorem(1000 + i, 5) for i in range(400))
+    assert all(got[600 + i] == lorem(77, 60) for i in range(9))
+
+
 def test_article_text_under_ordinary_names_stays():
     kept = ['<h2 id="related-work">a</h2>', '<section id="search">a</section>', '<section id="social-impact">a</section>', '<p id="notice-period">a</p>', '<h3 class="menu-of-the-day">a</h3>', '<p title="the hidden cost">a</p>', '<div data-hidden="false">a</div>', '<div data-class="ad">a</div>']
     gone = ['<div class="x comments">a</div>', "<p hidden>a</p>", '<div aria-hidden="true">a</div>', '<ul class=share><li>a</ul>', '<div role="search">a</div>', "<div data-x='hidden' hidden=''>a</div>"]

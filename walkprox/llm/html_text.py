@@ -1,7 +1,7 @@
 """Main text of web pages, with removal of a site's recurring subtrees.
 
-A page becomes a light tree. Subtrees of elements outside the declared main part are
-hashed by tag, text and children; Spark counts on how many pages of a host each hash
+A page becomes a light tree. Subtrees of elements, outside the declared main part and
+inside it, are hashed by tag, text and children; Spark counts on how many pages of a host each hash
 occurs, and those on many are the host's template, deleted before extraction. What
 markup itself declares to be no article (menus, forms, adverts and so on) goes too.
 """
@@ -41,10 +41,12 @@ CLOSES = {"li": ({"li"}, {"ul", "ol", "menu"}), "dt": ({"dt", "dd"}, {"dl"}), "d
 PARAGRAPH_LIMITS = frozenset("article aside blockquote body button details dialog div fieldset figcaption figure footer form header li main nav section table td th ul ol".split())
 
 
-#: Elements that group others; inside an article only these are boilerplate by their class.
+#: Elements that group others; inside an article only these are boilerplate by their class, and template whatever their length.
 GROUPS = frozenset("address article aside center details div dl figure footer form header nav ol section table ul".split())
 #: Elements whose ids are names of headings and passages.
 NAMED = frozenset("h1 h2 h3 h4 h5 h6 p section article main li dt dd blockquote".split())
+#: Other blocks inside an article are template only from so many words on.
+SENTENCES, LEAST_WORDS = frozenset("p li dd dt blockquote pre".split()), 8
 
 
 class Node:
@@ -76,6 +78,23 @@ class Node:
             return out or (self.tag in GROUPS and bool(whole & MARKS))
         return out or bool((whole if self.tag in NAMED else words) & MARKS) or bool(words & OUTER_MARKS)
 
+    def may_be_template(self) -> bool:
+        """Whether the element is deleted where its host repeats it."""
+        if not self.main:
+            return True
+        if self.tag in ("article", "main"):
+            return False
+        return self.tag in GROUPS or (self.tag in SENTENCES and len(" ".join(self.texts()).split()) >= LEAST_WORDS)
+
+    def texts(self) -> Iterator[str]:
+        stack: list = [self]
+        while stack:
+            item = stack.pop()
+            if isinstance(item, str):
+                yield item
+            elif item.tag not in NOT_TEXT:
+                stack.extend(reversed(item.children))
+
 
 def parse(html: str) -> Node:
     """The page's tree. Unclosed and stray tags are mended; a tag cut off by the end of the page is dropped."""
@@ -148,8 +167,8 @@ def _walk(root: Node) -> Iterator[Node]:
 
 
 def outer_subtrees(html: str) -> set[int]:
-    """Hashes of the page's element subtrees outside its article, those that may be template."""
-    return {node.hash for node in _walk(parse(html)) if not node.main and node.tag not in ("#root", "html", "body", "head", "meta", "link", "br", "script", "style", "title") and any(not isinstance(c, Node) or c.children for c in node.children)}
+    """Hashes of the page's element subtrees that may be template: all outside its article, groups and longer passages inside."""
+    return {node.hash for node in _walk(parse(html)) if node.may_be_template() and node.tag not in ("#root", "html", "body", "head", "meta", "link", "br", "script", "style", "title") and any(not isinstance(c, Node) or c.children for c in node.children)}
 
 
 def main_text(html: str, template: set[int] | frozenset[int] = frozenset()) -> str:
@@ -166,6 +185,20 @@ def main_text(html: str, template: set[int] | frozenset[int] = frozenset()) -> s
                 stack.extend(c for c in reversed(node.children) if isinstance(c, Node))
         return found
 
+    def repeated(top: Node) -> set[int]:
+        """The article's subtrees that are the host's template; none if they are over half of its text, since then the article itself recurs."""
+        found, size, stack = set(), 0, list(top.children) if template and top.main else []
+        while stack:
+            node = stack.pop()
+            if isinstance(node, str) or node.boilerplate():
+                continue
+            if node.hash in template and node.may_be_template():
+                found.add(id(node))
+                size += sum(len("".join(t.split())) for t in node.texts())
+            else:
+                stack.extend(node.children)
+        return found if found and 2 * size <= sum(len("".join(t.split())) for t in top.texts()) else set()
+
     blocks, buffer = [], []
 
     def flush() -> None:
@@ -175,6 +208,7 @@ def main_text(html: str, template: set[int] | frozenset[int] = frozenset()) -> s
 
     for top in roots("article") or roots("main") or [root]:
         stack: list = [top]
+        gone = repeated(top)
         flush()
         while stack:
             item = stack.pop()
@@ -183,7 +217,7 @@ def main_text(html: str, template: set[int] | frozenset[int] = frozenset()) -> s
             elif isinstance(item, str):
                 buffer.append(item)
             else:
-                if item is not top and (item.boilerplate() or (not item.main and item.hash in template)):
+                if item is not top and (item.boilerplate() or (not item.main and item.hash in template) or id(item) in gone):
                     if item.tag in BLOCK:
                         flush()
                     continue
@@ -205,8 +239,8 @@ def host_of(url: str) -> Column:
 MOST_BROADCAST_HASHES = 1_000_000
 
 
-def site_templates(pages: DataFrame, *, url_col: str = "url", html_col: str = "html", least_pages: int = 8, least_share: float = 0.05) -> DataFrame:
-    """``host, hashes``: subtrees on at least ``least_pages`` pages and this share of a host's pages."""
+def site_templates(pages: DataFrame, *, url_col: str = "url", html_col: str = "html", least_pages: int = 8) -> DataFrame:
+    """``host, hashes``: subtrees on at least ``least_pages`` of a host's pages, however many it has."""
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -216,14 +250,12 @@ def site_templates(pages: DataFrame, *, url_col: str = "url", html_col: str = "h
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(stops), pa.array(flat.view(np.int64)))], names=["host", "hashes"])
 
     seen = pages.select(host_of(url_col).alias("host"), F.col(html_col).alias("html")).mapInArrow(hashes, "host string, hashes array<long>")
-    # a row of hash 0 stands for the page itself, so one pass counts pages and subtrees
-    counts = seen.select("host", F.explode(F.concat(F.array(F.lit(0).cast("long")), "hashes")).alias("hash")).groupBy("host", "hash").agg(F.count("*").alias("pages"))
-    whole = counts.where("hash = 0").select("host", F.col("pages").alias("all_pages"))
-    often = counts.where((F.col("hash") != 0) & (F.col("pages") >= least_pages)).join(whole, "host").where(F.col("pages") >= least_share * F.col("all_pages"))
+    counts = seen.select("host", F.explode("hashes").alias("hash")).groupBy("host", "hash").agg(F.count("*").alias("pages"))
+    often = counts.where(F.col("pages") >= least_pages)
     return often.groupBy("host").agg(F.collect_list("hash").alias("hashes"))
 
 
-def extract_pages(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_pages: int = 8, least_share: float = 0.05) -> DataFrame:
+def extract_pages(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_pages: int = 8) -> DataFrame:
     """One row per page: key, url, ``text`` and ``n_chars`` (its code points).
 
     A null or empty html has the empty text; a null url belongs to the nameless host;
@@ -232,7 +264,7 @@ def extract_pages(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "
     """
     from walkprox.llm.common import stored
 
-    templates = stored(site_templates(pages, url_col=url_col, html_col=html_col, least_pages=least_pages, least_share=least_share), "html-templates")
+    templates = stored(site_templates(pages, url_col=url_col, html_col=html_col, least_pages=least_pages), "html-templates")
     size = templates.agg(F.sum(F.size("hashes"))).first()[0] or 0
     slim = pages.select(F.col(id_col).alias("key"), F.col(url_col).alias("url"), F.col(html_col).alias("html"), host_of(url_col).alias("host"))
     kind = slim.schema["key"].dataType.simpleString()
