@@ -1,8 +1,9 @@
 """Secret scans: fixed patterns, and random strings found by token efficiency.
 
 Ordinary words and identifiers are cheap under a trained vocabulary; random strings
-are not. A run of key-like characters whose characters per token fall below a limit
-is reported, once known digests and identifiers are set aside.
+are not. A run of key-like characters, or a part of it between joints, whose
+characters per token fall below a limit is reported, once known digests, numbers and
+UUIDs are set aside.
 """
 
 from __future__ import annotations
@@ -32,8 +33,10 @@ DIGEST = re.compile(r"[0-9a-fA-F]+")
 #: Hex lengths of common digests (32: MD5 … 128: SHA-512).
 DIGEST_LENGTHS = frozenset((32, 40, 56, 64, 96, 128))
 JOINT = re.compile(r"[+/_=-]+")
-PLAIN = re.compile(r"[A-Za-z]+|[A-Z]?[0-9]+")
-NEAR_DIGITS = re.compile(r"[0-9]")
+NUMBER = re.compile(r"[A-Za-z]?[0-9]+")
+LEAST_CHARS = 16
+#: Letters of one case are random below this part of the limit only: words of rare languages come close to it.
+ONE_CASE = 0.865
 
 
 @lru_cache(maxsize=2)
@@ -47,13 +50,55 @@ def _vocabulary(path: str):
 
 
 def known_form(run: str) -> bool:
-    """Whether a run is a digest, a UUID, a plain number, or an identifier of words and numbers."""
-    if not NEAR_DIGITS.search(run) or run.isdigit() or UUID.fullmatch(run):
-        return True
-    if len(run) in DIGEST_LENGTHS and DIGEST.fullmatch(run):
-        return True
-    parts = [p for p in JOINT.split(run) if p]
-    return all(PLAIN.fullmatch(p) for p in parts)
+    """Whether a run is a digest, a UUID or a plain number."""
+    return bool(NUMBER.fullmatch(run) or UUID.fullmatch(run) or (len(run) in DIGEST_LENGTHS and DIGEST.fullmatch(run)))
+
+
+def random_spans(run: str, vocabulary: str, most: float) -> list[tuple[int, int]]:
+    """The parts of a run that are random: parts between joints, alone and together.
+
+    Words, numbers and known forms between joints are set aside at both ends; what they leave is judged as a
+    whole if it is no chain of words and numbers, and each of its parts is judged by itself.
+    """
+    encode = _vocabulary(vocabulary).encode_ordinary
+
+    def dense(part: str) -> bool:
+        limit = most * ONE_CASE if part.isalpha() and (part.isupper() or part[1:].islower()) else most
+        return len(part) <= limit * len(encode(part))
+
+    def aside(a: int, b: int) -> bool:
+        part = run[a:b]
+        return known_form(part) or (part.isalpha() and not (b - a >= LEAST_CHARS and dense(part)))
+
+    parts, out, at = [], [], 0
+    for m in UUID.finditer(run):
+        parts += [*_parts(run, at, m.start()), None]
+        at = m.end()
+    parts += _parts(run, at, len(run))
+    for k in range(len(parts) + 1):
+        if k == len(parts) or parts[k] is None:
+            chain, parts[:k] = [p for p in parts[:k] if p], [None] * k
+            whole = (chain[0][0], chain[-1][1]) if chain else (0, 0)
+            while chain and aside(*chain[0]):
+                chain.pop(0)
+            while chain and aside(*chain[-1]):
+                chain.pop()
+            if not chain:
+                continue
+            for a, b in dict.fromkeys((whole, (chain[0][0], chain[-1][1]))):
+                if b - a >= LEAST_CHARS and dense(run[a:b]):
+                    out.append((a, b))
+                    break
+            else:
+                out += [(a, b) for a, b in chain if b - a >= LEAST_CHARS and not aside(a, b) and dense(run[a:b])]
+    return out
+
+
+def _parts(run: str, start: int, end: int) -> list[tuple[int, int]]:
+    """Ends of the parts between joints; joints at the very ends belong to the first and last part."""
+    stops = [m.span() for m in JOINT.finditer(run, start, end)]
+    edges = [start, *(x for a, b in stops if a > start and b < end for x in (a, b)), end]
+    return [(a, b) for a, b in zip(edges[::2], edges[1::2], strict=True) if b > a]
 
 
 def find_secrets(text: str, vocabulary: str, most_chars_per_token: float = 2.2) -> list[tuple[str, int, int]]:
@@ -70,11 +115,12 @@ def find_secrets(text: str, vocabulary: str, most_chars_per_token: float = 2.2)
             found += [("hex", m.start(), m.end()) for m in HEX.finditer(text, a, b) if m.end() - m.start() >= 24]
     taken = [(a, b) for _, a, b in found]
     for a, b in runs:
-        run = text[a:b]
-        if known_form(run) or any(a < y and x < b for x, y in taken):
-            continue
-        if b - a <= most_chars_per_token * len(_vocabulary(vocabulary).encode_ordinary(run)):
-            found.append(("random", a, b))
+        # what base spans leave of a run is judged like a run
+        at = a
+        for x, y in [*sorted((x, y) for x, y in taken if x < b and y > a), (b, b)]:
+            if x - at >= LEAST_CHARS:
+                found += [("random", at + i, at + j) for i, j in random_spans(text[at:x], vocabulary, most_chars_per_token)]
+            at = max(at, y)
     return sorted(found, key=lambda s: (s[1], KINDS.index(s[0])))
 
 
