@@ -82,8 +82,9 @@ def balanced_weights(docs: DataFrame, trusted: DataFrame, balance: tuple[str, ..
         own = stored(own.select("half", g, F.least(F.lit(float(MOST_WEIGHT)), F.greatest(F.lit(1 / MOST_WEIGHT), share)).alias(f"w{g}")), "quality-shares")
         marked = marked.join(F.broadcast(own) if own.count() <= MOST_BROADCAST_GROUPS else own, ["half", g])
         weight = weight * F.col(f"w{g}")
-    grams = marked.select("half", "t", F.round(weight * WEIGHT_UNIT).cast("long").alias("w"), F.explode("grams").alias("bucket"))
-    counts = grams.groupBy("half", "bucket").agg(F.sum("w").alias("raw"), F.sum("t").alias("good"))
+    # an inner explode would bring a filter on the arrays below the joins, which computes them again
+    grams = marked.select("half", "t", F.round(weight * WEIGHT_UNIT).cast("long").alias("w"), F.explode_outer("grams").alias("bucket"))
+    counts = grams.where(F.col("bucket").isNotNull()).groupBy("half", "bucket").agg(F.sum("w").alias("raw"), F.sum("t").alias("good"))
     none = F.lit(0).cast("long")
     every = counts.sparkSession.range(2 * buckets).select(F.floor(F.col("id") / buckets).cast("int").alias("half"), F.pmod("id", F.lit(buckets)).cast("int").alias("bucket"), none.alias("raw"), none.alias("good"))
     full = counts.unionByName(every).groupBy("half", "bucket").agg(F.sum("raw").alias("raw"), F.sum("good").alias("good"))
