@@ -157,11 +157,27 @@ def test_ngram_join(spark, block_rows):
     assert all(r.kept == (r.doc_id == r.component_id) for r in got)
 
 
-def test_drop_near_copies(docs, none):
+def test_drop_near_copies(spark, docs, none):
     left = drop_near_copies(docs)
     assert left.columns == docs.columns
-    assert sorted(r.doc_id for r in left.collect() if r.doc_id is not None) == [0, 4, 5, 6, 7, 8, 10, 12, 13, 14, 15]
+    assert sorted((r.doc_id is None, r.doc_id) for r in left.collect()) == [(False, i) for i in [0, 4, 5, 6, 7, 8, 10, 12, 13, 14, 15]]
     assert drop_near_copies(none).count() == 0 and ngram_join(none).count() == 0
+    # rows, not keys: of (1, A), (2, A), (2, B) the text B stays; of rows without a key one of each group does
+    a, b = lorem(20, 60), lorem(21, 60)
+    rows = [(1, a), (2, a), (2, b), (None, lorem(22, 60)), (None, lorem(22, 60)), (3, lorem(23, 60)), (3, lorem(23, 60))]
+    left = drop_near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert Counter(map(tuple, left)) == Counter([rows[0], rows[2], rows[3], rows[5]])
+
+
+def thue_morse(n: int, a: str, b: str) -> str:
+    return "".join(b if i.bit_count() % 2 else a for i in range(n))
+
+
+def test_words_that_polynomial_hashes_confuse(spark):
+    for n in (64, 1024, 2048, 4096):
+        one, two = thue_morse(n, "a", "b"), thue_morse(n, "b", "a")
+        got = ngram_join(spark.createDataFrame([(1, one), (2, two), (3, one)], "doc_id long, text string")).collect()
+        assert sorted((r.doc_id, r.n_links, r.component_id) for r in got) == [(1, 1, 1), (2, 0, 2), (3, 1, 1)]
 
 
 # -- secrets ----------------------------------------------------------------------------
@@ -248,15 +264,40 @@ def brute_repeats(rows, w):
     return Counter(out.values())
 
 
-@pytest.mark.parametrize("most,room", [(50_000, 48 << 20), (1, 48 << 20), (50_000, 0)])
-def test_remove_repeats(spark, none, monkeypatch, most, room):
+@pytest.mark.parametrize("most,room,piece", [(5_000, 48 << 20, 1 << 18), (1, 48 << 20, 700), (7, 0, 20_000)])
+def test_remove_repeats(spark, none, monkeypatch, most, room, piece):
     monkeypatch.setattr(substring_dedup, "MOST_BROADCAST_BYTES", room)
+    monkeypatch.setattr(substring_dedup, "PIECE", piece)
     rows = ROWS + near_copies()[:20] + [(300, "a" * 900, "", "", 0, "", ""), (301, "ab" * 300 + "a" * 250, "", "", 0, "", "")]
     got = remove_repeats(spark.createDataFrame(rows, SCHEMA), most_in_group=most).collect()
     assert Counter(map(tuple, got)) == brute_repeats(rows, 100)
     assert remove_repeats(none).count() == 0
 
 
+@pytest.mark.parametrize("most", [1, 3, 50])
+def test_marker_against_whole_groups(most):
+    import pyarrow as pa
+
+    rng = np.random.default_rng(6)
+    rows = sorted({(int(g), int(b), int(k), 0, int(lo)) for g, b, k, lo in zip(rng.integers(0, 60, 400) // rng.integers(1, 9, 400), rng.integers(0, 3, 400), rng.integers(0, 50, 400), rng.integers(0, 9, 400))})
+    columns = [np.array(x) for x in zip(*[(k, o, lo, lo, g, b) for g, b, k, o, lo in rows])]
+    whole = pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["k", "o", "lo", "hi", "gram", "block"])
+    for step in (1, 7, 1000):
+        got = [r for b in substring_dedup.Marker(most).read(whole.slice(a, step) for a in range(0, len(rows), step)) for r in b.to_pylist()]
+        firsts, blocks, late = {}, defaultdict(set), set()
+        for g, b, k, _, lo in rows:
+            blocks[g].add(b)
+            if firsts.setdefault((g, b), (k, lo)) != (k, lo):
+                late.add((g, k, lo, b))
+        assert Counter((r["gram"], r["k"], r["lo"]) for r in got if r["late"]) == Counter(x[:3] for x in late)
+        # all first blocks of a gram in several blocks are there, with one verdict on how to settle them
+        for g, bs in blocks.items():
+            own = [r for r in got if r["gram"] == g and not r["late"]]
+            assert len(own) >= len(bs) if len(bs) > 1 else True
+            if any(r["many"] for r in own):
+                assert len(own) == len(bs)
+
+
 # -- pages ----------------------------------------------------------------------------------
 
 

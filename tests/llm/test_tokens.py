@@ -10,8 +10,8 @@ from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 from walkprox.llm.packing import VectorPacker, binary_parts, pack_documents
-from walkprox.llm.pretokens import PretokenEncoder, vocabulary_path
-from walkprox.llm.token_counts import count_tokens
+from walkprox.llm.pretokens import PretokenEncoder, WordTable, vocabulary_path
+from walkprox.llm.token_counts import count_tokens, lookup
 
 PATH = vocabulary_path("byte_bpe_50k.json")
 TOKENIZER = Tokenizer.from_file(PATH)
@@ -38,6 +38,31 @@ def test_encoding_of_any_text(texts):
     assert [x.tolist() for x in ENCODER.encode(texts)] == [TOKENIZER.encode(t, add_special_tokens=False).ids for t in texts]
 
 
+def thue_morse(n, a, b):
+    return "".join(b if i.bit_count() % 2 else a for i in range(n))
+
+
+def test_pretokens_that_polynomial_hashes_confuse():
+    texts = [thue_morse(n, a, b) for n in (16, 40, 48, 49, 64, 1024, 2048, 4096) for a, b in ("ab", "ba")]
+    for encoder in (ENCODER, TIGHT, ENCODER):
+        assert [x.tolist() for x in encoder.encode(texts)] == [TOKENIZER.encode(t, add_special_tokens=False).ids for t in texts]
+        assert encoder.counts(texts).tolist() == [len(TOKENIZER.encode(t, add_special_tokens=False).ids) for t in texts]
+
+
+def test_a_pretoken_never_stands_in_for_one_of_equal_hash():
+    encoder = PretokenEncoder(PATH)
+    tokens, _ = encoder.split(["one two three"])
+    for held in (["one"], [" two", "one"]):
+        other, _ = encoder.split(held)
+        table = WordTable(4)
+        # the table is told that its texts have the hashes of the first pre-tokens
+        table.add(tokens.hashes[: len(held)], *other.words(np.arange(len(held))), (other.last - other.first)[: len(held)])
+        found = table.find(tokens)
+        assert found[0] == (0 if held[0] == "one" else -2) and found[2] == -1
+    known = lookup(["one", " two"], np.array([7, 9], np.int32))
+    assert encoder.counts(["one two three"], known).tolist() == [17]
+
+
 @pytest.mark.parametrize("two_tier", [True, False])
 def test_counts(spark, two_tier):
     got = sorted(count_tokens(spark.createDataFrame(ROWS, SCHEMA), limit=4, two_tier=two_tier).collect(), key=str)

@@ -7,7 +7,7 @@ that fit all of its remaining limits, the one whose demand has the largest dot
 product with what remains; items of equal demand share a queue, so a step costs
 the number of different demands, not of items. When nothing fits whole, an item is
 cut to fill the sequence. Packing needs no shuffle: each task packs what it reads
-and holds a bounded number of open items.
+and holds a bounded number of open items, each without more ids than a sequence has.
 """
 
 from __future__ import annotations
@@ -102,7 +102,8 @@ def pack_documents(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id
     A document's ids are those of its text and ``end_id``. ``loss_col`` names a boolean
     column: false where a row's tokens bear no loss (a prompt); without it all do. A
     null text is empty and yields the end id alone; repeated rows are packed each;
-    an empty table gives no row. ``carry`` names columns to repeat on each piece.
+    an empty table gives no row. ``carry`` names columns to repeat on each piece. A worker
+    holds the ids of one long document at a time, four bytes each, beside a bounded number of tails.
     ``sequence_id`` holds the number of the task's partition in its upper half, so a
     task that is run again gives the same numbers.
     """
@@ -122,8 +123,8 @@ def pack_documents(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id
         def put(sequence: list[tuple]) -> None:
             nonlocal made
             at = 0
-            for (keys, ids), start, length, loss in sequence:
-                rows.append((*keys, start, length, zlib.crc32(ids[start : start + length].tobytes()), len(ids), base + made, at, loss))
+            for (keys, ids, cut, whole), start, length, loss in sequence:
+                rows.append((*keys, start, length, zlib.crc32(ids[start - cut : start - cut + length].tobytes()), whole, base + made, at, loss))
                 at += length
             made += 1
 
@@ -141,9 +142,10 @@ def pack_documents(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id
                     block = min(capacity, max_loss) if bears[i] else capacity
                     whole = len(ids) // block * block
                     for start in range(0, whole, block):
-                        put([((keys[i], ids), start, block, block * bears[i])])
+                        put([((keys[i], ids, 0, len(ids)), start, block, block * bears[i])])
                     if whole < len(ids):
-                        packer.add((keys[i], ids), whole, len(ids) - whole, (len(ids) - whole) * bears[i])
+                        # what waits holds the ids behind the last whole block only
+                        packer.add((keys[i], ids[whole:].copy(), whole, len(ids)), whole, len(ids) - whole, (len(ids) - whole) * bears[i])
                 if packer.waiting > 2 * open_items:
                     for sequence in packer.pack(keep=open_items):
                         put(sequence)

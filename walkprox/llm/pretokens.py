@@ -2,7 +2,9 @@
 
 The pre-tokens of many texts are found with numpy over code points instead of a
 regular-expression engine; each distinct pre-token is encoded once per worker by
-the tokenizers library and looked up by a 64-bit hash afterwards. Character
+the tokenizers library and looked up afterwards: by a hash first, then its code
+points are compared with those stored, three to a number, so that no other
+pre-token can stand in for it. Long ones go to the library each time. Character
 classes come from the library itself, asked once for each code point met, so the
 split agrees with the library's Unicode tables. Texts with a special string, and
 tokenizers of another kind, go to the library whole.
@@ -12,14 +14,17 @@ from __future__ import annotations
 
 import json
 import re
+from itertools import chain
 
 import numpy as np
 
+from walkprox.llm.shingles import mix
+
 _LETTER, _NUMBER, _OTHER, _SPACE, _BREAK, _UNKNOWN = 0, 1, 2, 3, 4, 255
 _BREAK_CP = 0x110000
-_BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
-_BASE_INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
-_MIX = np.uint64(0xFF51AFD7ED558CCD)
+#: Longer pre-tokens are not held in tables.
+MOST_CHARS = 48
+_MASKS = np.array([0, (1 << 21) - 1, (1 << 42) - 1, (1 << 63) - 1], np.uint64)
 #: What may follow an apostrophe to make a pre-token of its own.
 _CONTRACTIONS = ("s", "t", "re", "ve", "m", "ll", "d")
 
@@ -72,10 +77,90 @@ class HashTable:
             slot[pending[moved]] = (slot[pending[moved]] + 1) & mask
 
 
+class Pretokens:
+    """The pre-tokens of one chunk: where they start, how long they are, and their code points by threes, round by round."""
+
+    def __init__(self, joined: str, points: np.ndarray, first: np.ndarray, last: np.ndarray):
+        self.joined, self.first, self.last = joined, first, last
+        n = last - first
+        packed = points.astype(np.uint64)
+        packed[:-1] |= points[1:].astype(np.uint64) << np.uint64(21)
+        packed[: max(0, len(points) - 2)] |= points[2:].astype(np.uint64) << np.uint64(42)
+        self.short = n <= MOST_CHARS
+        self.rounds = []
+        self.hashes = n.astype(np.uint64)
+        own = np.flatnonzero(self.short)
+        k = 0
+        while own.size:
+            word = packed[first[own] + k] & _MASKS[np.minimum(n[own] - k, 3)]
+            self.rounds.append((own, word))
+            self.hashes[own] = mix(self.hashes[own] ^ word)
+            k += 3
+            own = own[n[own] > k]
+        self.hashes |= np.uint64(1)
+
+    def text(self, at: np.ndarray) -> list[str]:
+        return [self.joined[a:b] for a, b in zip(self.first[at].tolist(), self.last[at].tolist(), strict=True)]
+
+    def words(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The packed code points of some short pre-tokens, one after another, and where each begins."""
+        size = -(-(self.last[at] - self.first[at]) // 3)
+        begins = np.cumsum(size) - size
+        flat, place = np.zeros(int(size.sum()), np.uint64), np.full(len(self.first), -1, np.int64)
+        place[at] = begins
+        for k, (own, word) in enumerate(self.rounds):
+            to = place[own]
+            flat[to[to >= 0] + k] = word[to >= 0]
+        return flat, begins
+
+
+class WordTable:
+    """Numbers of pre-tokens, found by hash and confirmed by text."""
+
+    def __init__(self, bits: int = 16):
+        self.table = HashTable(bits)
+        self.flat, self.begins = np.zeros(1 << 12, np.uint64), np.zeros(1 << 10, np.int32)
+        self.sizes = np.zeros(1 << 10, np.uint8)
+        self.n = self.n_flat = 0
+
+    def add(self, hashes: np.ndarray, flat: np.ndarray, begins: np.ndarray, chars: np.ndarray) -> None:
+        """New pre-tokens of different hashes; they get the next numbers."""
+        # a shorter text's numbers may be read past its end, never past the table's
+        self.flat = _grown(self.flat, self.n_flat + len(flat) + MOST_CHARS)
+        self.begins, self.sizes = (_grown(x, self.n + len(hashes)) for x in (self.begins, self.sizes))
+        self.flat[self.n_flat : self.n_flat + len(flat)] = flat
+        self.begins[self.n : self.n + len(hashes)] = self.n_flat + begins
+        self.sizes[self.n : self.n + len(hashes)] = chars
+        self.table.add(hashes, np.arange(self.n, self.n + len(hashes), dtype=np.int32))
+        self.n, self.n_flat = self.n + len(hashes), self.n_flat + len(flat)
+
+    def find(self, tokens: Pretokens) -> np.ndarray:
+        """Number of each pre-token; -1 for one not held, -2 for one whose hash another text has taken, or that is too long."""
+        out = self.table.find(tokens.hashes)
+        out[~tokens.short] = -2
+        return self.confirm(tokens, out)
+
+    def confirm(self, tokens: Pretokens, found: np.ndarray) -> np.ndarray:
+        """The numbers found, with -2 in place of those of another text."""
+        other = (found >= 0) & (self.sizes[found] != tokens.last - tokens.first)
+        for k, (own, word) in enumerate(tokens.rounds):
+            number = found[own]
+            if k or (number < 0).any():
+                held = number >= 0
+                own, word, number = own[held], word[held], number[held]
+            other[own[self.flat[self.begins[number] + k] != word]] = True
+        found[other] = -2
+        return found
+
+
+def _grown(x: np.ndarray, n: int) -> np.ndarray:
+    return x if n <= len(x) else np.concatenate([x, np.zeros(max(n, 2 * len(x)) - len(x), x.dtype)])
+
+
 class PretokenEncoder:
     """Encodes texts to ids; ``most_words`` bounds the worker's cache (it starts anew beyond it)."""
 
-    def __init__(self, path: str, most_words: int = 1_000_000, chunk_chars: int = 1 << 19):
+    def __init__(self, path: str, most_words: int = 1_000_000, chunk_chars: int = 1 << 17):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -91,15 +176,14 @@ class PretokenEncoder:
         self.most_words, self.chunk_chars = most_words, chunk_chars
         self.classes = np.full(_BREAK_CP + 1, _UNKNOWN, np.uint8)
         self.classes[_BREAK_CP] = _BREAK
-        self.powers = self.inverses = np.ones(1, np.uint64)
         self._forget()
 
     def _forget(self) -> None:
-        self.table = HashTable()
+        self.table = WordTable()
         self.flat = np.zeros(1 << 16, np.uint32)
-        self.offsets = np.zeros(1 << 12, np.int64)
-        self.lengths = np.zeros(1 << 12, np.int64)
-        self.n_words = self.n_flat = 0
+        self.offsets = np.zeros(1 << 12, np.int32)
+        self.lengths = np.zeros(1 << 12, np.int32)
+        self.n_flat = 0
 
     # -- splitting -------------------------------------------------------------
 
@@ -109,15 +193,8 @@ class PretokenEncoder:
             c = chr(p)
             self.classes[p] = next((k for k, lead in ((_LETTER, "a"), (_NUMBER, "1"), (_OTHER, "!")) if len(split(lead + c)) == 1), _SPACE)
 
-    def _grow_powers(self, n: int) -> None:
-        if len(self.powers) < n + 1:
-            n = max(n + 1, self.chunk_chars + 4096)
-            with np.errstate(over="ignore"):
-                self.powers = np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(n, _BASE, np.uint64))])
-                self.inverses = np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(n, _BASE_INVERSE, np.uint64))])
-
-    def split(self, texts: list[str]) -> tuple[str, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """All pre-tokens of the texts: joined text, start, end, hash, and number of pre-tokens of each text."""
+    def split(self, texts: list[str]) -> tuple[Pretokens, np.ndarray]:
+        """All pre-tokens of the texts, and the number of pre-tokens of each text."""
         joined = "\n".join(texts) + "\n"
         cp = np.frombuffer(joined.encode("utf-32-le"), np.uint32)
         ends = np.cumsum([len(t) + 1 for t in texts]) - 1
@@ -150,48 +227,46 @@ class PretokenEncoder:
         real = cls[at] != _BREAK
         first = at[real]
         last = np.append(at[1:], n)[real]
-        self._grow_powers(n)
-        with np.errstate(over="ignore"):
-            mixed = (cp.astype(np.uint64) + np.uint64(1)) * _MIX
-            mixed ^= mixed >> np.uint64(31)
-            sums = np.zeros(n + 1, np.uint64)
-            np.cumsum(mixed * self.powers[:n], out=sums[1:])
-            h = (sums[last] - sums[first]) * self.inverses[first]
-            h ^= h >> np.uint64(32)
-            h = h * _MIX + (last - first).astype(np.uint64)
-            h ^= h >> np.uint64(29)
-            h = (h * _BASE) | np.uint64(1)
         counts = np.diff(np.searchsorted(first, np.concatenate([[0], ends + 1])))
-        return joined, first, last, h, counts
+        return Pretokens(joined, cp, first, last), counts
 
     # -- encoding --------------------------------------------------------------
 
-    def _learn(self, joined: str, first: np.ndarray, last: np.ndarray, hashes: np.ndarray) -> None:
-        pieces = [joined[a:b] for a, b in zip(first.tolist(), last.tolist(), strict=True)]
-        ids = [e.ids for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
+    def _store(self, texts: list[str]) -> None:
+        """Ids of some pre-tokens, behind those already held."""
+        ids = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
         lengths = np.fromiter(map(len, ids), np.int64, len(ids))
-        total, k = int(lengths.sum()), len(ids)
-        while self.n_flat + total > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        while self.n_words + k > len(self.offsets):
-            self.offsets = np.concatenate([self.offsets, np.zeros_like(self.offsets)])
-            self.lengths = np.concatenate([self.lengths, np.zeros_like(self.lengths)])
-        self.flat[self.n_flat : self.n_flat + total] = np.fromiter((i for x in ids for i in x), np.uint32, total)
-        self.offsets[self.n_words : self.n_words + k] = self.n_flat + np.cumsum(lengths) - lengths
-        self.lengths[self.n_words : self.n_words + k] = lengths
-        self.table.add(hashes, np.arange(self.n_words, self.n_words + k, dtype=np.int32))
-        self.n_words, self.n_flat = self.n_words + k, self.n_flat + total
-
-    def _words(self, joined: str, first: np.ndarray, last: np.ndarray, hashes: np.ndarray) -> np.ndarray:
-        found = self.table.find(hashes)
-        if (missed := np.flatnonzero(found < 0)).size:
-            fresh, where = np.unique(hashes[missed], return_index=True)
-            if self.n_words + len(fresh) > self.most_words and self.n_words:
+        total, held, k = int(lengths.sum()), self.held, len(ids)
+        self.flat = _grown(self.flat, self.n_flat + total)
+        self.offsets, self.lengths = _grown(self.offsets, held + k), _grown(self.lengths, held + k)
+        self.flat[self.n_flat : self.n_flat + total] = np.fromiter(chain.from_iterable(ids), np.uint32, total)
+        self.offsets[held : held + k] = self.n_flat + np.cumsum(lengths) - lengths
+        self.lengths[held : held + k] = lengths
+        self.held, self.n_flat = held + k, self.n_flat + total
+
+    def _words(self, tokens: Pretokens, wanted: np.ndarray | None = None) -> np.ndarray:
+        """Place of each pre-token's ids in ``offsets`` and ``lengths``, good until the next call; ``wanted`` marks those asked for."""
+        # places beyond the table's belong to single pre-tokens of the last call
+        self.held = self.table.n
+        self.n_flat = int(self.offsets[self.held - 1] + self.lengths[self.held - 1]) if self.held else 0
+        found = self.table.find(tokens)
+        if wanted is not None:
+            found[~wanted] = 0
+        if (missed := np.flatnonzero(found == -1)).size:
+            fresh, where, same = np.unique(tokens.hashes[missed], return_index=True, return_inverse=True)
+            if self.table.n + len(fresh) > self.most_words and self.table.n:
                 self._forget()
-                fresh, where = np.unique(hashes, return_index=True)
-                missed = np.arange(len(hashes))
-            self._learn(joined, first[missed[where]], last[missed[where]], fresh)
-            found[missed] = self.table.find(hashes[missed])
+                return self._words(tokens, wanted)
+            at = missed[where]
+            flat, begins = tokens.words(at)
+            self.table.add(fresh, flat, begins, (tokens.last - tokens.first)[at])
+            self._store(tokens.text(at))
+            again = np.full(len(found), -1, np.int32)
+            again[missed] = self.table.n - len(fresh) + same
+            found[missed] = self.table.confirm(tokens, again)[missed]
+        if (single := np.flatnonzero(found == -2)).size:
+            found[single] = self.held + np.arange(len(single))
+            self._store(tokens.text(single))
         return found
 
     def _pieces(self, texts: list[str]):
@@ -218,18 +293,21 @@ class PretokenEncoder:
         if parts:
             yield at, parts
 
-    def counts(self, texts: list[str], known: HashTable | None = None) -> np.ndarray:
-        """Number of ids of each text. ``known`` maps hashes of frequent pre-tokens to their numbers of ids."""
+    def counts(self, texts: list[str], known: tuple[WordTable, np.ndarray] | None = None) -> np.ndarray:
+        """Number of ids of each text. ``known``: frequent pre-tokens and their numbers of ids."""
         out = np.zeros(len(texts), np.int64)
         for at, parts in self._pieces(texts):
             if parts is None:
                 out[at[0]] = len(self.tokenizer.encode(texts[at[0]], add_special_tokens=False).ids)
                 continue
-            joined, first, last, hashes, per_text = self.split(parts)
-            size = known.find(hashes).astype(np.int64) if known is not None else np.full(len(hashes), -1, np.int64)
-            if (missed := np.flatnonzero(size < 0)).size:
-                word = self._words(joined, first[missed], last[missed], hashes[missed])
-                size[missed] = self.lengths[word]
+            tokens, per_text = self.split(parts)
+            size, missed = np.zeros(len(tokens.first), np.int64), np.ones(len(tokens.first), bool)
+            if known is not None:
+                frequent = known[0].find(tokens)
+                missed = frequent < 0
+                size[~missed] = known[1][frequent[~missed]]
+            if missed.any():
+                size[missed] = self.lengths[self._words(tokens, missed)[missed]]
             sums = np.concatenate([[0], np.cumsum(size)])
             to = np.cumsum(per_text)
             np.add.at(out, at, sums[to] - sums[to - per_text])
@@ -242,9 +320,9 @@ class PretokenEncoder:
             if parts is None:
                 got[at[0]].append(np.array(self.tokenizer.encode(texts[at[0]], add_special_tokens=False).ids, np.uint32))
                 continue
-            joined, first, last, hashes, per_text = self.split(parts)
-            word = self._words(joined, first, last, hashes)
-            size = self.lengths[word]
+            tokens, per_text = self.split(parts)
+            word = self._words(tokens)
+            size = self.lengths[word].astype(np.int64)
             ends = np.cumsum(size)
             total = int(ends[-1]) if len(ends) else 0
             ids = self.flat[np.repeat(self.offsets[word] - (ends - size), size) + np.arange(total)]

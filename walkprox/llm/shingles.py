@@ -5,13 +5,16 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import xxhash
 
-_BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
-_INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 _STEP = np.uint64(0xD6E8FEB86659FD93)
+_OTHER = np.uint64(0x9E3779B97F4A7C15)
 _IS_SPACE = np.zeros(256, bool)
 _IS_SPACE[[32, 9, 10, 11, 12, 13]] = True
-_powers = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+#: First so many bytes of an eight-byte number, lowest first.
+_HEAD = np.array([(1 << (8 * k)) - 1 for k in range(8)] + [(1 << 64) - 1], np.uint64)
+#: Longer words are hashed one by one.
+MOST_BYTES = 256
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -21,27 +24,25 @@ def mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
-def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_powers[0]) < n + 1:
-        with np.errstate(over="ignore"):
-            for i, b in enumerate((_BASE, _INVERSE)):
-                _powers[i] = np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(n + (1 << 16), b, np.uint64))])
-    return _powers[0], _powers[1]
-
-
 def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hash of every word (a run of anything but ASCII white space), and the number of words of each text."""
+    """64-bit hash of every word (a run of anything but ASCII white space), and the number of words of each text.
+
+    Words are read eight bytes at a time, each number mixed into the hash of those before it.
+    """
     raw = [t.encode() for t in texts]
-    data = np.frombuffer(b" ".join(raw) + b" ", np.uint8)
+    data = np.frombuffer(b" ".join(raw) + b" " * 9, np.uint8)
     ends = np.cumsum(np.fromiter((len(b) + 1 for b in raw), np.int64, len(raw)))
-    space = _IS_SPACE[data]
-    edge = np.flatnonzero(np.diff(space, prepend=True))
-    first, last = edge[::2], edge[1::2]
-    powers, inverses = _power_tables(len(data))
-    with np.errstate(over="ignore"):
-        sums = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum(mix(data.astype(np.uint64) + np.uint64(77)) * powers[: len(data)], out=sums[1:])
-        h = mix((sums[last] - sums[first]) * inverses[first] + (last - first).astype(np.uint64))
+    edge = np.flatnonzero(np.diff(_IS_SPACE[data], prepend=True))
+    first, size = edge[::2], edge[1::2] - edge[::2]
+    eights = np.ndarray(len(data) - 7, "<u8", data, strides=(1,))
+    h = size.astype(np.uint64)
+    own, k = np.flatnonzero(size <= MOST_BYTES), 0
+    while own.size:
+        h[own] = mix(h[own] ^ (eights[first[own] + k] & _HEAD[np.minimum(size[own] - k, 8)]))
+        k += 8
+        own = own[size[own] > k]
+    for i in np.flatnonzero(size > MOST_BYTES).tolist():
+        h[i] = xxhash.xxh3_64_intdigest(data[first[i] : first[i] + size[i]].tobytes())
     return h, np.diff(np.searchsorted(first, ends), prepend=0)
 
 
@@ -103,4 +104,4 @@ def set_keys(sets: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarra
     """Two 64-bit sums that name a set of shingles; texts must have a shingle each."""
     starts = np.cumsum(sizes) - sizes
     with np.errstate(over="ignore"):
-        return np.add.reduceat(mix(sets ^ _STEP), starts), np.add.reduceat(mix(sets + _BASE), starts)
+        return np.add.reduceat(mix(sets ^ _STEP), starts), np.add.reduceat(mix(sets + _OTHER), starts)

@@ -1,14 +1,18 @@
-"""Exact removal of repeated byte strings by prefix doubling over sampled positions.
-
-Every string of ``length`` bytes holds a position chosen by its own content (the
-smallest hash of a gram in it), so only chosen positions take part: about one byte in
-thirty-five. Spark sorts them by rank pairs at growing lengths. First round: the rank
-of the gram paired with the rank of the whole block of strings that chose the same
-position; a gram that is unique leaves, and of equal blocks only the first stays.
-Second round, where one gram stands in different blocks: their strings, each
-named by the ranks of its two halves, sorted inside the gram. Strings that are not the first of their name
-cover bytes that are removed. A rank is a 64-bit hash of content, which is a name all
-tasks agree on, so no rank has to be looked up.
+"""Exact removal of repeated byte strings by prefix doubling over chosen positions.
+
+Names double: those of 8 bytes are the bytes, and a name of twice the length is made
+from the pair of names at a position and at the offset behind it (a 64-bit hash of the
+pair, so that all tasks agree on it without a look-up). All positions at 8 bytes each
+would pass any bearable disk, so only positions chosen by content take part: every
+string of ``length`` bytes holds one, that of the smallest name of 32 bytes in it, which
+leaves about one byte in thirty-five.
+
+First round: Spark sorts the chosen positions by the pair of the name of 32 bytes and
+the name of the whole block, that is of all strings that chose this position. A name
+that is alone leaves; of equal blocks all but the first are repeats. Second round, where
+one name of 32 stands in different blocks: their strings, doubled to the full length,
+sorted inside the name. A name with very many blocks, or one that the sort has cut between
+tasks, is settled by string instead, each dealt by its own name.
 """
 
 from __future__ import annotations
@@ -22,47 +26,54 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from walkprox.llm.common import stored
-from walkprox.llm.shingles import _power_tables, mix
+from walkprox.llm.shingles import mix
 
 GRAM = 32
-#: A per-document table of fewer bytes than this is broadcast to the documents; a larger one is joined by shuffle.
-MOST_BROADCAST_BYTES = 48 << 20
+#: A table of spans is broadcast to the documents below this size; a larger one is joined by shuffle.
+MOST_BROADCAST_BYTES = 4 << 20
+#: Bytes that a span takes in a row, with room to spare.
+SPAN_BYTES = 64
+#: Texts are read in pieces of about so many bytes.
+PIECE = 1 << 18
+_SALT = np.uint64(0xA0761D6478BD642F)
 
-with np.errstate(over="ignore"):
-    _BYTES = mix(np.arange(256, dtype=np.uint64) + np.uint64(0xA5A5))
-    _BYTES_2 = mix(np.arange(256, dtype=np.uint64) + np.uint64(0xC3C3_0000))
 
+def pair_names(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Names of pairs of names."""
+    return mix(a ^ mix(b ^ _SALT))
 
-class Fingerprints:
-    """Hashes of any substrings of one buffer, from prefix sums."""
 
-    def __init__(self, data: np.ndarray, table: np.ndarray | None = None):
-        self.powers, self.inverses = _power_tables(len(data))
-        self.sums = np.zeros(len(data) + 1, np.uint64)
-        with np.errstate(over="ignore"):
-            np.cumsum((_BYTES if table is None else table)[data] * self.powers[: len(data)], out=self.sums[1:])
+def gram_names(data: np.ndarray) -> np.ndarray:
+    """Name of the 32 bytes from each position on."""
+    if len(data) < GRAM:
+        return np.zeros(0, np.uint64)
+    name, size = np.ndarray(len(data) - 7, "<u8", data, strides=(1,)), 8
+    while size < GRAM:
+        name, size = pair_names(name[:-size], name[size:]), 2 * size
+    return name
 
-    def of(self, first: np.ndarray, last: np.ndarray) -> np.ndarray:
-        with np.errstate(over="ignore"):
-            return mix((self.sums[last] - self.sums[first]) * self.inverses[first] + (last - first).astype(np.uint64))
 
+def string_names(grams: np.ndarray, at: np.ndarray, length: int) -> np.ndarray:
+    """Names of the ``length`` bytes at some positions, doubled from those of 32; two halves overlap where they must."""
+    if length == GRAM:
+        return grams[at]
+    half = GRAM
+    while 2 * half < length:
+        half *= 2
+    return pair_names(string_names(grams, at, half), string_names(grams, at + length - half, half))
 
-def second_fingerprints(data: np.ndarray) -> Fingerprints:
-    return Fingerprints(data, _BYTES_2)
 
-
-def chosen_positions(data: np.ndarray, valid: np.ndarray, length: int, prints: Fingerprints) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def chosen_positions(grams: np.ndarray, valid: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Chosen position of each run of strings, and the run's first and last start; ``valid`` marks starts inside one document."""
-    n = len(data) - length + 1
+    n = len(valid) - length + 1
     width = length - GRAM + 1
-    at = np.arange(len(data) - GRAM + 1)
-    keyed = (prints.of(at, at + GRAM) & np.uint64(0xFFFFFFFF00000000)) | at.astype(np.uint64)
+    keyed = (grams & np.uint64(0xFFFFFFFF00000000)) | np.arange(len(grams), dtype=np.uint64)
     span = 1
     while span * 2 <= width:
         keyed = np.minimum(keyed[:-span], keyed[span:])
         span *= 2
     if span < width:
-        keyed = np.minimum(keyed[: n], keyed[width - span : width - span + n])
+        keyed = np.minimum(keyed[:n], keyed[width - span : width - span + n])
     chosen = (keyed[:n] & np.uint64(0xFFFFFFFF)).astype(np.int64)
     chosen[~valid[:n]] = -1
     edge = np.flatnonzero(np.diff(chosen, prepend=-2))
@@ -71,42 +82,117 @@ def chosen_positions(data: np.ndarray, valid: np.ndarray, length: int, prints: F
     return chosen[edge][real], edge[real], last[real]
 
 
-def _joined(texts: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Buffer of all texts, start of each text, and which positions start a string inside their text."""
-    data = np.frombuffer(b"".join(texts), np.uint8)
-    sizes = np.fromiter(map(len, texts), np.int64, len(texts))
-    starts = np.cumsum(sizes) - sizes
-    valid = np.zeros(len(data) + 1, np.int8)
-    long = sizes >= length
-    np.add.at(valid, starts[long], 1)
-    np.add.at(valid, (starts + sizes - length + 1)[long], -1)
-    return data, starts, np.cumsum(valid[:-1]) > 0
+def pieces(texts: Iterator[bytes], length: int, most: int) -> Iterator[tuple[np.ndarray, np.ndarray, list[bytes]]]:
+    """Texts by lots of about ``most`` bytes: row and place of each. A longer text comes in pieces, each with the strings that start in its own part."""
+    rows, places, held, size = [], [], [], 0
+    for row, text in enumerate(texts):
+        for at in range(0, max(1, len(text) - length + 1), most):
+            part = text[at : at + most + length - 1] if len(text) > most else text
+            rows.append(row)
+            places.append(at)
+            held.append(part)
+            size += len(part)
+            if size >= most:
+                yield np.array(rows), np.array(places), held
+                rows, places, held, size = [], [], [], 0
+    if held:
+        yield np.array(rows), np.array(places), held
 
 
 def _blocks(docs: DataFrame, length: int) -> DataFrame:
-    """``k, o, lo, hi, gram, block`` for every chosen position of every document."""
+    """``k, o, lo, hi, gram, block`` for every chosen position of every document. A run that two pieces of a text share is two blocks."""
+    most = PIECE
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             k, o = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            for first, texts in slices(t.as_py() or b"" for t in batch.column(2).cast(pa.binary())):
-                data, starts, valid = _joined(texts, length)
-                if not valid.any():
+            for rows, places, texts in pieces((t.as_py() or b"" for t in batch.column(2).cast(pa.binary())), length, most):
+                data = np.frombuffer(b"".join(texts), np.uint8)
+                sizes = np.fromiter(map(len, texts), np.int64, len(texts))
+                starts = np.cumsum(sizes) - sizes
+                marks, long = np.zeros(len(data) + 1, np.int8), sizes >= length
+                if not long.any():
                     continue
-                prints = Fingerprints(data)
-                at, lo, hi = chosen_positions(data, valid, length, prints)
-                doc = np.searchsorted(starts, lo, side="right") - 1
-                gram, block = prints.of(at, at + GRAM), prints.of(lo, hi + length)
-                base, row = starts[doc], first + doc
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k[row], o[row], (lo - base).astype(np.int32), (hi - base).astype(np.int32), gram.view(np.int64), block.view(np.int64))], names=["k", "o", "lo", "hi", "gram", "block"])
+                np.add.at(marks, starts[long], 1)
+                np.add.at(marks, (starts + sizes - length + 1)[long], -1)
+                grams = gram_names(data)
+                at, lo, hi = chosen_positions(grams, np.cumsum(marks[:-1]) > 0, length)
+                own = np.searchsorted(starts, lo, side="right") - 1
+                block = pair_names(string_names(grams, lo, length), string_names(grams, hi, length) + (hi - lo).astype(np.uint64))
+                base, row = starts[own] - places[own], rows[own]
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k[row], o[row], (lo - base).astype(np.int32), (hi - base).astype(np.int32), grams[at].view(np.int64), block.view(np.int64))], names=["k", "o", "lo", "hi", "gram", "block"])
 
     return docs.mapInArrow(find, "k long, o long, lo int, hi int, gram long, block long")
 
 
-def _with_lists(docs: DataFrame, spans: DataFrame, how: str, bytes_each: int) -> DataFrame:
+class Marker:
+    """Reads one task's rows in order of gram, block and place, and gives those that repeat or must be looked into."""
+
+    def __init__(self, most_in_group: int):
+        self.most = most_in_group
+        self.held: list[np.ndarray] | None = None
+        self.border, self.wide = True, False
+
+    def _out(self, rows: list[np.ndarray], closed: bool, border: bool) -> pa.RecordBatch:
+        """Rows of whole grams; ``held`` keeps the last one's block, for the rows of a gram that goes on."""
+        k, o, lo, hi, gram, block = rows
+        n = len(gram)
+        new = np.ones(n, bool)
+        new[1:] = gram[1:] != gram[:-1]
+        late = np.zeros(n, bool)
+        late[1:] = ~new[1:] & (block[1:] == block[:-1])
+        if self.wide:
+            late[0] = block[0] == self.last
+        group = np.cumsum(new) - 1
+        first = np.flatnonzero(new)
+        size = np.diff(np.append(first, n))
+        mixed = np.zeros(len(first), bool)
+        mixed[group[np.flatnonzero(~new & ~late)]] = True
+        many = size > self.most
+        # a gram that may go on in another task, or in another lot of rows, is settled by string
+        many[0] |= self.wide or border
+        many[-1] |= not closed
+        mixed |= many
+        kept = late | mixed[group]
+        self.last = block[-1]
+        return pa.RecordBatch.from_arrays([pa.array(x[kept]) for x in (k, o, lo, hi, gram, late, many[group])], names=["k", "o", "lo", "hi", "gram", "late", "many"])
+
+    def read(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            rows = [batch.column(i).to_numpy() for i in range(6)]
+            if self.held is not None:
+                rows = [np.concatenate(x) for x in zip(self.held, rows, strict=True)]
+            gram = rows[4]
+            cut = int(np.searchsorted(gram, gram[-1]))
+            if self.wide and gram[0] != self.gram:
+                self.wide = False
+            if cut:
+                yield self._out([x[:cut] for x in rows], True, self.border)
+                self.border = self.wide = False
+            self.held = [x[cut:] for x in rows]
+            if len(gram) - cut > self.most:
+                yield self._out(self.held, False, self.border)
+                self.wide, self.gram, self.held = True, gram[-1], None
+        if self.held is not None:
+            if self.wide and self.held[4][0] != self.gram:
+                self.wide = False
+            yield self._out(self.held, False, self.border)
+
+
+def _ranked(docs: DataFrame, length: int, most_in_group: int) -> DataFrame:
+    """``k, o, lo, hi, gram, late, many``: blocks that an earlier equal one precedes, and those of grams that stand in several blocks."""
+    order = ["gram", "block", "k", "o", "lo"]
+    # a range sort deals even one gram's rows to many tasks
+    dealt = _blocks(docs, length).repartitionByRange(*order).sortWithinPartitions(*order)
+    return dealt.select("k", "o", "lo", "hi", "gram", "block").mapInArrow(lambda batches: Marker(most_in_group).read(batches), "k long, o long, lo int, hi int, gram long, late boolean, many boolean")
+
+
+def _with_lists(docs: DataFrame, spans: DataFrame, how: str) -> DataFrame:
     """Documents (as compressed bytes, with their size) and the span list of each; the lists are broadcast when they are proven small."""
     size = spans.agg(F.sum(F.size("spans")).alias("n"), F.count("*").alias("m")).first()
-    if bytes_each * (size["n"] or 0) + 40 * size["m"] <= MOST_BROADCAST_BYTES:
+    if SPAN_BYTES * ((size["n"] or 0) + size["m"]) <= MOST_BROADCAST_BYTES:
         return docs.join(F.broadcast(spans), ["k", "o"], how).select("k", "o", F.col("text").cast("binary").alias("data"), F.lit(-1).cast("long").alias("size"), "spans")
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -124,48 +210,38 @@ def plain_bytes(batch: pa.RecordBatch) -> Iterator[bytes]:
         yield data.as_py() if size < 0 else codec.decompress(data.as_py(), size, asbytes=True) if size else b""
 
 
-def slices(texts: Iterator[bytes], most: int = 1 << 20):
-    """(first row, texts) for slices of about ``most`` bytes."""
-    held, size, first = [], 0, 0
-    for i, text in enumerate(texts):
-        held.append(text)
-        size += len(text)
-        if size >= most:
-            yield first, held
-            held, size, first = [], 0, i + 1
-    if held:
-        yield first, held
-
-
 def _contexts(docs: DataFrame, lists: DataFrame, length: int) -> DataFrame:
-    """``gram, k, o, lo, bytes``: the listed blocks with all bytes of their strings."""
+    """``gram, many, k, o, lo, bytes``: the listed blocks with all bytes of their strings."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             k, o, rows = batch.column(0).to_pylist(), batch.column(1).to_pylist(), []
             for i, (data, spans) in enumerate(zip(plain_bytes(batch), batch.column(4), strict=True)):
                 held = spans.values
-                rows += [(g, k[i], o[i], lo, data[lo : hi + length]) for lo, hi, g in zip(*(held.field(f).to_pylist() for f in range(3)), strict=True)]
-            columns = list(zip(*rows, strict=True)) if rows else [[]] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()), strict=True)], names=["gram", "k", "o", "lo", "bytes"])
+                rows += [(g, m, k[i], o[i], lo, data[lo : hi + length]) for lo, hi, g, m in zip(*(held.field(f).to_pylist() for f in range(4)), strict=True)]
+            columns = list(zip(*rows, strict=True)) if rows else [[]] * 6
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.binary()), strict=True)], names=["gram", "many", "k", "o", "lo", "bytes"])
 
-    return _with_lists(docs, lists, "inner", 16).mapInArrow(cut, "gram long, k long, o long, lo int, bytes binary")
+    return _with_lists(docs, lists, "inner").mapInArrow(cut, "gram long, many boolean, k long, o long, lo int, bytes binary")
 
 
-def later_strings(gram: np.ndarray, bytes_: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of blocks in order of gram and place: rows and offsets (first, last) of runs of strings that an earlier row of the gram has too."""
-    data = np.frombuffer(b"".join(bytes_), np.uint8)
-    sizes = np.fromiter(map(len, bytes_), np.int64, len(bytes_))
-    starts = np.cumsum(sizes) - sizes
+def block_strings(blocks: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row, offset and name of every string of some blocks."""
+    data = np.frombuffer(b"".join(blocks), np.uint8)
+    sizes = np.fromiter(map(len, blocks), np.int64, len(blocks))
     n = sizes - length + 1
     row = np.repeat(np.arange(len(sizes)), n)
     offset = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-    p, half = starts[row] + offset, length // 2
-    first, second = Fingerprints(data).of(p, p + half), second_fingerprints(data).of(p + half, p + length)
-    order = np.lexsort((second, first, gram[row]))
+    return row, offset, string_names(gram_names(data), (np.cumsum(sizes) - sizes)[row] + offset, length)
+
+
+def later_strings(gram: np.ndarray, blocks: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of blocks in order of gram and place: rows and offsets (first, last) of runs of strings that an earlier row of the gram has too."""
+    row, offset, name = block_strings(blocks, length)
+    order = np.lexsort((name, gram[row]))
     same = np.zeros(len(order), bool)
     x, y = order[1:], order[:-1]
-    same[1:] = (first[x] == first[y]) & (second[x] == second[y]) & (gram[row[x]] == gram[row[y]])
+    same[1:] = (name[x] == name[y]) & (gram[row[x]] == gram[row[y]])
     late = np.sort(order[same])
     if not len(late):
         return late, late, late
@@ -175,7 +251,7 @@ def later_strings(gram: np.ndarray, bytes_: list[bytes], length: int) -> tuple[n
     return row[late[new]], offset[late[new]], offset[late[ends]]
 
 
-def _late_runs(contexts: DataFrame, length: int) -> DataFrame:
+def _late_runs(contexts: DataFrame, length: int, at_once: int = 2_000) -> DataFrame:
     """``k, o, lo, hi``: runs of strings that are not the first of their name, judged gram by gram."""
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -186,44 +262,37 @@ def _late_runs(contexts: DataFrame, length: int) -> DataFrame:
             row, first, last = later_strings(gram, table.column(4).to_pylist(), length)
             return pa.RecordBatch.from_arrays([pa.array(x) for x in (k[row], o[row], (lo[row] + first).astype(np.int32), (lo[row] + last).astype(np.int32))], names=["k", "o", "lo", "hi"])
 
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            held.append(batch)
-            if sum(b.num_rows for b in held) >= 20_000:
-                whole = pa.Table.from_batches(held)
-                gram = whole.column(0).to_numpy()
-                end = int(np.flatnonzero(gram == gram[-1])[0])
-                if end:
-                    yield done(whole.slice(0, end))
-                held = whole.slice(end).to_batches()
+        for whole in batches:
+            for at in range(0, whole.num_rows, at_once):
+                held.append(whole.slice(at, at_once))
+                if sum(b.num_rows for b in held) >= at_once:
+                    table = pa.Table.from_batches(held)
+                    gram = table.column(0).to_numpy()
+                    end = int(np.flatnonzero(gram == gram[-1])[0])
+                    if end:
+                        yield done(table.slice(0, end))
+                    held = table.slice(end).to_batches()
         if held:
             yield done(pa.Table.from_batches(held))
 
-    return contexts.repartition("gram").sortWithinPartitions("gram", "k", "o", "lo").mapInArrow(judge, "k long, o long, lo int, hi int")
+    return contexts.repartition("gram").sortWithinPartitions("gram", "k", "o", "lo").select("gram", "k", "o", "lo", "bytes").mapInArrow(judge, "k long, o long, lo int, hi int")
 
 
-def _windows(docs: DataFrame, lists: DataFrame, length: int) -> DataFrame:
-    """``k, o, p, first, second``: each string that starts in a listed range, named by the ranks of its halves."""
-    half = length // 2
+def _late_strings(contexts: DataFrame, length: int, at_once: int = 2_000) -> DataFrame:
+    """``k, o, lo, hi``: single strings that are not the first of their name, each dealt by its name; the first is found by a partial aggregate."""
 
     def name(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            k, o, spans = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(4)
-            for first, texts in slices(plain_bytes(batch)):
-                data = np.frombuffer(b"".join(texts), np.uint8)
-                starts = np.cumsum([0, *map(len, texts)])[:-1]
-                listed = spans.slice(first, len(texts))
-                own = np.repeat(np.arange(len(texts)), listed.value_lengths().to_numpy())
-                flat = listed.flatten()
-                lo, hi = flat.field(0).to_numpy() + starts[own], flat.field(1).to_numpy() + starts[own]
-                n = hi - lo + 1
-                p = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-                doc = np.repeat(own, n)
-                one, two = Fingerprints(data), second_fingerprints(data)
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k[first + doc], o[first + doc], (p - starts[doc]).astype(np.int32), one.of(p, p + half).view(np.int64), two.of(p + half, p + length).view(np.int64))], names=["k", "o", "p", "first", "second"])
+        for whole in batches:
+            for at in range(0, whole.num_rows, at_once):
+                batch = whole.slice(at, at_once)
+                gram, k, o, lo = (batch.column(i).to_numpy() for i in range(4))
+                row, offset, names = block_strings(batch.column(4).to_pylist(), length)
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (gram[row], names.view(np.int64), k[row], o[row], (lo[row] + offset).astype(np.int32))], names=["gram", "name", "k", "o", "p"])
 
-    return _with_lists(docs, lists, "inner", 16).mapInArrow(name, "k long, o long, p int, first long, second long")
+    strings = contexts.select("gram", "k", "o", "lo", "bytes").mapInArrow(name, "gram long, name long, k long, o long, p int")
+    place = F.struct("k", "o", "p")
+    first = strings.groupBy("gram", "name").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
+    return strings.join(first, ["gram", "name"]).where(place != F.col("first")).select("k", "o", F.col("p").alias("lo"), F.col("p").alias("hi"))
 
 
 def _cut(docs: DataFrame, lists: DataFrame, length: int, with_kept: bool) -> DataFrame:
@@ -245,10 +314,10 @@ def _cut(docs: DataFrame, lists: DataFrame, length: int, with_kept: bool) -> Dat
             columns = list(zip(*out, strict=True)) if out else [[]] * 4
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, pa.int64()) for c in columns[:3]), pa.array([hashlib.sha256(x).hexdigest() for x in columns[3]], pa.string()), pa.array(columns[3] if with_kept else [None] * len(out), pa.binary())], names=["k", "o", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
-    return _with_lists(docs, lists, "left", 8).mapInArrow(cut, "k long, o long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    return _with_lists(docs, lists, "left").mapInArrow(cut, "k long, o long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
 
 
-def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, with_kept: bool = False, most_in_group: int = 50_000) -> DataFrame:
+def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, with_kept: bool = False, most_in_group: int = 5_000) -> DataFrame:
     """One row per document: key, ``n_bytes``, ``n_removed``, ``n_spans``, ``kept_sha256`` (and the ``kept`` bytes).
 
     Removed is each byte covered by a string of ``length`` bytes (at least twice 32) that also starts
@@ -264,19 +333,10 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     if slim.groupBy("k").count().where("count > 1").limit(1).count():
         order = Window.partitionBy("k").orderBy(F.xxhash64("text"), "text")
         slim = stored(slim.withColumn("o", F.row_number().over(order).cast("long")), "repeats-rows")
-    by_block = Window.partitionBy("gram", "block").orderBy("k", "o", "lo")
-    by_gram = Window.partitionBy("gram")
-    ranked = _blocks(slim, length).withColumn("nth", F.row_number().over(by_block)).withColumn("mixed", F.min("block").over(by_gram) != F.max("block").over(by_gram))
-    ranked = ranked.withColumn("many", F.count("*").over(by_gram) > most_in_group)
-    ranked = stored(ranked.where("nth > 1 or mixed").select("k", "o", "lo", "hi", "nth", "gram", "many"), "repeats-blocks")
-    edges = ranked.where("nth = 1").groupBy("k", "o", "many").agg(F.collect_list(F.struct("lo", "hi", "gram")).alias("spans"))
-    edges = stored(edges, "repeats-edges")
-    late = _late_runs(_contexts(slim, edges.where("not many").drop("many"), length), length)
-    # a gram in very many blocks is judged string by string, each dealt by its own name
-    strings = _windows(slim, edges.where("many").drop("many"), length)
-    nth = F.row_number().over(Window.partitionBy("first", "second").orderBy("k", "o", "p"))
-    single = strings.withColumn("nth", nth).where("nth > 1").select("k", "o", F.col("p").alias("lo"), F.col("p").alias("hi"))
-    every = ranked.where("nth > 1").select("k", "o", "lo", "hi").union(late).union(single)
+    ranked = stored(_ranked(slim, length, most_in_group), "repeats-blocks")
+    edges = stored(ranked.where("not late").groupBy("k", "o").agg(F.collect_list(F.struct("lo", "hi", "gram", "many")).alias("spans")), "repeats-edges")
+    contexts = stored(_contexts(slim, edges, length), "repeats-contexts")
+    every = ranked.where("late").select("k", "o", "lo", "hi").union(_late_runs(contexts.where("not many"), length)).union(_late_strings(contexts.where("many"), length))
     # spans of removed bytes that touch become one
     gap = F.col("lo") - F.max("hi").over(Window.partitionBy("k", "o").orderBy("lo", "hi").rowsBetween(Window.unboundedPreceding, -1))
     merged = every.withColumn("gap", gap).withColumn("island", F.sum(F.when(F.col("gap") <= length, 0).otherwise(1)).over(Window.partitionBy("k", "o").orderBy("lo", "hi")))

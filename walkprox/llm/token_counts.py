@@ -1,6 +1,6 @@
 """Token counts by a map-side two-tier lookup.
 
-Tier one is a compact table from the hashes of frequent pre-tokens to their
+Tier one is a compact table of frequent pre-tokens and their
 numbers of ids, broadcast to all executors; tier two is the cache of each Python
 worker, which encodes a missed pre-token once with the tokenizers library. No
 pre-token is ever shuffled: the one pass over the documents is a narrow map.
@@ -16,11 +16,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walkprox.llm.pretokens import HashTable, encoder, text_slices, vocabulary_path
+from walkprox.llm.pretokens import Pretokens, WordTable, encoder, text_slices, vocabulary_path
 
 
-def frequent_pretokens(docs: DataFrame, vocabulary: str, *, text_col: str = "text", id_col: str = "doc_id", sample_rows: int = 2_000, entries: int = 50_000) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes and numbers of ids of frequent pre-tokens, at most ``entries`` of them.
+def frequent_pretokens(docs: DataFrame, vocabulary: str, *, text_col: str = "text", id_col: str = "doc_id", sample_rows: int = 2_000, entries: int = 50_000) -> tuple[list[str], np.ndarray]:
+    """Frequent pre-tokens and their numbers of ids, at most ``entries`` of them.
 
     It is only an accelerator: counts are exact whatever it holds. So it is fitted
     on a bounded sample (about ``sample_rows`` documents drawn by a hash of the key),
@@ -34,19 +34,31 @@ def frequent_pretokens(docs: DataFrame, vocabulary: str, *, text_col: str = "tex
         enc, seen, size = encoder(path), Counter(), {}
         for batch in batches:
             for _, texts in text_slices(batch.column(0)):
-                for at, parts in enc._pieces(texts):
+                for _, parts in enc._pieces(texts):
                     if parts is None:
                         continue
-                    joined, first, last, hashes, _ = enc.split(parts)
-                    lengths = enc.lengths[words] if (words := enc._words(joined, first, last, hashes)).size else np.zeros(0, np.int64)
-                    for h, n, k in zip(*np.unique(hashes, return_counts=True), lengths[np.unique(hashes, return_index=True)[1]], strict=True):
-                        seen[int(h)] += int(n)
-                        size[int(h)] = int(k)
+                    tokens, _ = enc.split(parts)
+                    short = np.flatnonzero(tokens.short)
+                    place, first, often = np.unique(enc._words(tokens)[short], return_index=True, return_counts=True)
+                    for text, k, n in zip(tokens.text(short[first]), enc.lengths[place].tolist(), often.tolist(), strict=True):
+                        seen[text] += n
+                        size[text] = k
         best = seen.most_common(entries)
-        yield pa.RecordBatch.from_arrays([pa.array(np.array([h for h, _ in best], np.uint64).view(np.int64)), pa.array([n for _, n in best], pa.int64()), pa.array([size[h] for h, _ in best], pa.int64())], names=["h", "n", "k"])
+        yield pa.RecordBatch.from_arrays([pa.array([t for t, _ in best], pa.string()), pa.array([n for _, n in best], pa.int64()), pa.array([size[t] for t, _ in best], pa.int64())], names=["t", "n", "k"])
 
-    best = drawn.select(text_col).mapInArrow(top, "h long, n long, k long").groupBy("h").agg(F.sum("n").alias("n"), F.first("k").alias("k")).orderBy(F.desc("n"), "h").limit(entries).toArrow()
-    return best["h"].to_numpy().view(np.uint64).copy(), best["k"].to_numpy().astype(np.int32)
+    best = drawn.select(text_col).mapInArrow(top, "t string, n long, k long").groupBy("t").agg(F.sum("n").alias("n"), F.first("k").alias("k")).orderBy(F.desc("n"), "t").limit(entries).toArrow()
+    return best["t"].to_pylist(), best["k"].to_numpy().astype(np.int32)
+
+
+def lookup(texts: list[str], sizes: np.ndarray) -> tuple[WordTable, np.ndarray]:
+    """A table of the texts and the size of each; of two texts with one hash the first is held."""
+    joined = "".join(texts)
+    ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)))
+    tokens = Pretokens(joined, np.frombuffer(joined.encode("utf-32-le"), np.uint32), np.concatenate([[0], ends[:-1]]).astype(np.int64), ends)
+    at = np.sort(np.unique(tokens.hashes, return_index=True)[1])
+    table = WordTable(10)
+    table.add(tokens.hashes[at], *tokens.words(at), np.diff(ends, prepend=0)[at])
+    return table, sizes[at]
 
 
 def count_tokens(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id_col: str = "doc_id", text_col: str = "text", limit: int = 512, two_tier: bool = True) -> DataFrame:
@@ -59,13 +71,11 @@ def count_tokens(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id_c
     path = vocabulary_path(vocabulary)
     spark = docs.sparkSession
     tier = spark.sparkContext.broadcast(frequent_pretokens(docs, vocabulary, text_col=text_col, id_col=id_col)) if two_tier else None
-    held: dict[str, HashTable] = {}
+    held: dict[str, tuple[WordTable, np.ndarray]] = {}
 
-    def known() -> HashTable | None:
-        if tier is not None and "t" not in held:
-            hashes, sizes = tier.value
-            held["t"] = HashTable(10)
-            held["t"].add(hashes, sizes)
+    def known() -> tuple[WordTable, np.ndarray] | None:
+        if tier is not None and tier.value[0] and "t" not in held:
+            held["t"] = lookup(*tier.value)
         return held.get("t")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
