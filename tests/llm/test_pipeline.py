@@ -24,18 +24,38 @@ def grams(text, buckets):
     return [number(x) % buckets for x in h] + [pair(a, b) % buckets for a, b in zip(h, h[1:])]
 
 
+def half(text):
+    number = xxhash.xxh64_intdigest("half", seed=xxhash.xxh64_intdigest(text or "", seed=42))
+    return number % 2
+
+
 def brute_quality(rows, trusted, buckets=1 << 14):
-    raw, good, of = Counter(), Counter(), {}
-    for r in rows:
-        of[r.doc_id] = grams(r.text, buckets)
-        raw.update(of[r.doc_id])
-        if r.doc_id in trusted:
-            good.update(of[r.doc_id])
-    weight = [math.log((good[k] + 5) / (good.total() + 5 * buckets)) - math.log((raw[k] + 5) / (raw.total() + 5 * buckets)) for k in range(buckets)]
+    """Each half is scored by ratios of the other one, whose raw text is weighted to the trusted shares of language and source."""
+    of = {r.doc_id: grams(r.text, buckets) for r in rows}
+    size = {r.doc_id: base_rules(r.text)[0] for r in rows}
+    weight = {}
+    for h in (0, 1):
+        own = [r for r in rows if half(r.text) == h]
+        words, trusted_words = sum(size[r.doc_id] for r in own), sum(size[r.doc_id] for r in own if r.doc_id in trusted)
+        share = {}
+        for column in ("lang", "source"):
+            for value in {r[column] or "" for r in own}:
+                some = [r for r in own if (r[column] or "") == value]
+                raw, good = sum(size[r.doc_id] for r in some), sum(size[r.doc_id] for r in some if r.doc_id in trusted)
+                share[column, value] = min(8.0, max(1 / 8, good * words / (raw * trusted_words))) if raw and trusted_words else 1.0
+        raw, good = Counter(), Counter()
+        for r in own:
+            w = math.floor(share["lang", r.lang or ""] * share["source", r.source or ""] * 1024 + 0.5)
+            for k in of[r.doc_id]:
+                raw[k] += w
+            if r.doc_id in trusted:
+                good.update(of[r.doc_id])
+        scale = good.total() / max(1, raw.total())
+        weight[1 - h] = [math.log(good[k] + 5) - math.log(raw[k] * scale + 5) for k in range(buckets)]
     kept = []
     for r in rows:
         b, g = base_rules(r.text), of[r.doc_id]
-        if b[0] >= 50 and 100 * b[4] <= 50 * b[0] and sum(weight[k] for k in g) >= -0.05 * len(g):
+        if b[0] >= 50 and 100 * b[4] <= 50 * b[0] and sum(weight[half(r.text)][k] for k in g) >= -0.05 * len(g):
             kept.append(r.doc_id)
     return kept
 
@@ -100,6 +120,31 @@ def test_stages(spark):
         elif name == "mixing":
             assert Counter(r.doc_id for r in rows) == brute_mix(before, 2.0)
         else:
-            assert check_packing(rows, {r.doc_id: r.text for r in before}, 1024) == 0 if len({r.doc_id for r in before}) == len(before) else True
-            assert sum(r.length for r in rows) == sum(r.doc_tokens for r in rows if r.start == 0)
+            # no padding, gapless sequences, right ids, and all of a document's ids as often as it was emitted
+            assert check_packing(rows, {r.doc_id: r.text for r in before}, 1024) == 0
+            held = Counter()
+            for r in rows:
+                held[r.doc_id] += r.length
+            copies, size = Counter(r.doc_id for r in before), {r.doc_id: r.doc_tokens for r in rows}
+            assert held == Counter({i: copies[i] * size[i] for i in copies})
         before = rows
+
+
+def test_stages_on_odd_tables(spark, tmp_path):
+    """Empty tables, null keys and texts, repeated rows, and extra columns whose names clash with the operators' own."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long, kept string, n_words int, key string, cls int, spans string"
+    text = " ".join(f"w{i * i % 211}" for i in range(120))
+    rows = [(1, text, "en", "a", 5, "x", 1, "k", 2, "s"), (1, text, "en", "a", 5, "x", 1, "k", 2, "s"), (None, text + " more", None, None, None, None, None, None, None, None), (2, None, "en", "a", 0, "", 0, "", 0, ""), (3, "", "en", "b", 0, "", 0, "", 0, "")]
+    spark.createDataFrame([(1, 1)], "doc_id long, quality int").write.parquet(f"{tmp_path}/labels.parquet")
+    for table in (rows, []):
+        docs = spark.createDataFrame(table, schema)
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            out = stored(stage(spark, docs, str(tmp_path)), "odd")
+            assert out.schema.names == docs.schema.names and [f.dataType for f in out.schema] == [f.dataType for f in docs.schema]
+            if not table:
+                assert out.count() == 0
+            elif name == "ngram_join":
+                assert sorted((r.doc_id or -1, r.text or "") for r in out.collect()) == [(1, text), (2, ""), (3, "")]
+            elif name in ("secret_scan", "mixing"):
+                assert {(r.doc_id, r.text, r.key) for r in out.collect()} == {(r[0], r[1], r[7]) for r in table}
+        assert corpus_pipeline.STAGES[-1][1](spark, docs, str(tmp_path)).count() == (5 if table else 0)

@@ -106,13 +106,14 @@ def sample_links(sample: np.ndarray, threshold: float, rng: np.random.Generator,
     return np.concatenate(out, axis=1)
 
 
-def normalised(vectors: list, dim: int) -> tuple[np.ndarray, np.ndarray]:
-    """Unit vectors in double precision, and which rows are whole: of the right length, finite and not zero."""
-    out, good = np.zeros((len(vectors), dim)), np.zeros(len(vectors), bool)
+def normalised(vectors: list) -> tuple[np.ndarray, np.ndarray]:
+    """Unit vectors of one length in double precision, and which are finite and not zero."""
+    out, good = np.zeros((len(vectors), len(vectors[0]))), np.ones(len(vectors), bool)
     for i, v in enumerate(vectors):
-        if v is not None and len(v) == dim and None not in v:
+        if None in v:
+            good[i] = False
+        else:
             out[i] = v
-            good[i] = True
     with np.errstate(all="ignore"):
         good &= np.isfinite(out).all(axis=1)
         out[~good] = 0
@@ -123,6 +124,25 @@ def normalised(vectors: list, dim: int) -> tuple[np.ndarray, np.ndarray]:
     return out, good
 
 
+def unit_bytes(vectors: list) -> list[bytes | None]:
+    """Each vector's unit vector as bytes; None for a null, empty or zero one and one that holds null or is not finite."""
+    out: list[bytes | None] = [None] * len(vectors)
+    by_length: dict[int, list[int]] = {}
+    for i, v in enumerate(vectors):
+        if v is not None and len(v):
+            by_length.setdefault(len(v), []).append(i)
+    for rows in by_length.values():
+        x, good = normalised([vectors[i] for i in rows])
+        for i, u, g in zip(rows, x, good, strict=True):
+            if g:
+                out[i] = u.tobytes()
+    return out
+
+
+#: So many lengths of vectors, the most common ones, have a forest; vectors of another length are compared block against block.
+MOST_FORESTS = 8
+
+
 def _unseen(left: np.ndarray, right: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Rows against rows, in rectangles, without those of which all pairs share an earlier leaf; left, right: rows by earlier leaves."""
     todo = [(np.arange(len(left)), np.arange(len(right)))]
@@ -185,42 +205,53 @@ def near_vectors(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str
     Vectors link when their cosine, in double precision, is at least ``threshold``; found
     are those that share a leaf in one of the trees. The trees' thresholds are fitted on
     a hash sample of about ``sample_rows`` vectors; every vector is indexed, with all
-    the leaves that it reaches. A vector that is null, zero, of another length than most, or
+    the leaves that it reaches. Vectors of different lengths never link; each of the most common lengths
+    has trees of its own, and vectors of any other length meet all those of their length. A vector that is null, empty, zero or
     holds null or non-finite components links with nothing. Repeated rows and equal
     vectors link with each other; a null key gets a row, counts as a link of others, and never names a
     component that has another key. An empty table gives none.
     """
     spark = vectors.sparkSession
     raw = vectors.select(F.col(id_col).cast("long").alias("key"), F.col(vector_col).alias("v"))
-    common = raw.where(F.col("v").isNotNull()).groupBy(F.size("v").alias("dim")).count().orderBy(F.desc("count"), "dim").first()
-    dim = max(1, common["dim"]) if common else 1
 
     def unit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x, good = normalised(batch.column(1).to_pylist(), dim)
-            blobs = pa.array([r.tobytes() if g else None for r, g in zip(x, good, strict=True)], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(0), blobs], names=["key", "x"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(unit_bytes(batch.column(1).to_pylist()), pa.binary())], names=["key", "x"])
 
     units = raw.mapInArrow(unit, "key long, x binary").withColumn("cls", F.when(F.col("x").isNotNull(), F.xxhash64("x")))
     units = stored(units, "forest-units")
     classes = stored(units.where(F.col("x").isNotNull()).groupBy("cls").agg(F.min("key").alias("rep"), F.count("*").alias("copies"), F.first("x").alias("x")), "forest-classes")
-    rows = classes.count()
-    drawn = F.pmod(F.xxhash64("cls", F.lit(seed)), F.lit(1 << 20)) < F.lit(max(1, int((1 << 20) * min(1.0, sample_rows / max(1, rows)))))
-    sample = [np.frombuffer(b, "<f8") for b in classes.where(drawn).orderBy("cls").select("x").toArrow()["x"].to_pylist()]
-    forest = Forest(np.stack(sample) if sample else np.zeros((0, dim)), rows, trees=trees, leaf_rows=leaf_rows, spill=spill, seed=seed, threshold=threshold)
-    held = spark.sparkContext.broadcast(forest)
+    lengths = classes.groupBy((F.octet_length("x") / 8).cast("int").alias("dim")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "dim").limit(MOST_FORESTS).collect()
+    forests, leaves = {}, 0
+    for dim, rows in lengths:
+        drawn = F.pmod(F.xxhash64("cls", F.lit(seed)), F.lit(1 << 20)) < F.lit(max(1, int((1 << 20) * min(1.0, sample_rows / rows))))
+        own = classes.where(drawn & (F.octet_length("x") == 8 * dim)).orderBy("cls").select("x").toArrow()["x"].to_pylist()
+        sample = np.stack([np.frombuffer(b, "<f8") for b in own]) if own else np.zeros((0, dim))
+        forest = Forest(sample, rows, trees=trees, leaf_rows=leaf_rows, spill=spill, seed=seed, threshold=threshold)
+        forests[dim] = (forest, leaves)
+        leaves += int(forest.leaf.max(initial=0)) + 1
+    held = spark.sparkContext.broadcast(forests)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        f = held.value
         for batch in batches:
-            n = batch.num_rows
-            x = np.frombuffer(b"".join(batch.column(2).to_pylist()), "<f8").reshape(n, dim) if n else np.zeros((0, dim))
-            found = [f.leaves(x, t) for t in range(f.trees)]
-            row, leaf = (np.concatenate(k) for k in zip(*found, strict=True))
-            order = np.lexsort((leaf, row))
-            leaf, stops = np.ascontiguousarray(leaf[order], np.int32), np.searchsorted(row[order], np.arange(n + 1))
-            blobs = [leaf[a:b].tobytes() for a, b in zip(stops, stops[1:], strict=False)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(blobs, pa.binary()), pa.ListArray.from_arrays(pa.array(stops.astype(np.int32)), pa.array(leaf))], names=["cls", "copies", "x", "lists", "leaves"])
+            vectors = batch.column(2).to_pylist()
+            size = np.array([len(v) // 8 for v in vectors], np.int64)
+            for dim in np.unique(size).tolist():
+                at = np.flatnonzero(size == dim)
+                if dim in held.value:
+                    f, base = held.value[dim]
+                    x = np.frombuffer(b"".join([vectors[i] for i in at]), "<f8").reshape(len(at), dim)
+                    found = [f.leaves(x, t) for t in range(f.trees)]
+                    row, leaf = (np.concatenate(k) for k in zip(*found, strict=True))
+                    leaf = leaf + base
+                else:
+                    # one leaf a length, below all others
+                    row, leaf = np.arange(len(at)), np.full(len(at), -dim)
+                order = np.lexsort((leaf, row))
+                leaf, stops = np.ascontiguousarray(leaf[order], np.int32), np.searchsorted(row[order], np.arange(len(at) + 1))
+                blobs = [leaf[a:b].tobytes() for a, b in zip(stops, stops[1:], strict=False)]
+                own = batch.take(pa.array(at))
+                yield pa.RecordBatch.from_arrays([own.column(0), own.column(1), own.column(2), pa.array(blobs, pa.binary()), pa.ListArray.from_arrays(pa.array(stops.astype(np.int32)), pa.array(leaf))], names=["cls", "copies", "x", "lists", "leaves"])
 
     placed = stored(classes.select("cls", "copies", "x").mapInArrow(place, "cls long, copies long, x binary, lists binary, leaves array<int>"), "forest-places")
     slots = placed.select("cls", "copies", "x", "lists", F.explode("leaves").alias("leaf"))
@@ -232,7 +263,7 @@ def near_vectors(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str
     def compare(pdf: pd.DataFrame) -> pd.DataFrame:
         leaf, first, second = int(pdf["leaf"].iat[0]), int(pdf["i"].iat[0]), int(pdf["j"].iat[0])
         pdf = pdf.sort_values("cls", ignore_index=True)
-        x = np.frombuffer(b"".join(pdf["x"]), "<f8").reshape(len(pdf), dim)
+        x = np.frombuffer(b"".join(pdf["x"]), "<f8").reshape(len(pdf), -1)
         seen = _membership(pdf["lists"].tolist(), leaf)
         copies, block = pdf["copies"].to_numpy(), pdf["block"].to_numpy()
         left, right = np.flatnonzero(block == first), np.flatnonzero(block == second)

@@ -77,12 +77,12 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f fo
 ORACLE_SQL: dict[str, str] = {
     "op10_mixing": r"""
 WITH d AS (SELECT doc_id, coalesce(source, '') AS source, len(regexp_extract_all(coalesce(text, ''), '[^ \t-\r]+'))::BIGINT AS n_tokens FROM documents),
-tot AS (SELECT source, sum(n_tokens)::BIGINT AS tokens FROM d GROUP BY 1 HAVING sum(n_tokens) > 0),
-a AS (SELECT max(tokens) AS most, CASE WHEN max(tokens) = min(tokens) THEN 1.0 ELSE greatest(0, ceil((1 - ln(2.0) / ln(max(tokens) / min(tokens))) * 1048576)) / 1048576.0 END AS a FROM tot),
-b AS (SELECT source, tokens, pow(tokens, a) / sum(pow(tokens, a)) OVER () AS weight, greatest(tokens, floor(pow(tokens / most, a - 1.0) * tokens + 1e-6)::BIGINT) AS budget FROM tot, a),
+tot AS (SELECT source, sum(n_tokens)::BIGINT AS tokens FROM d GROUP BY 1),
+a AS (SELECT max(tokens) AS most, CASE WHEN max(tokens) = min(tokens) THEN 1.0 ELSE greatest(0, ceil((1 - ln(2.0) / ln(max(tokens) / min(tokens))) * 1048576)) / 1048576.0 END AS a FROM tot WHERE tokens > 0),
+b AS (SELECT source, tokens, pow(tokens, a) / sum(pow(tokens, a)) OVER () AS weight, greatest(tokens, floor(pow(tokens / most, a - 1.0) * tokens + 1e-6)::BIGINT) AS budget FROM tot, a WHERE tokens > 0 UNION ALL SELECT source, tokens, 0.0, 0 FROM tot WHERE tokens = 0),
 n AS (SELECT greatest(1, ceil(sum(budget) / 262144)::BIGINT) AS blocks FROM b),
-e AS (SELECT doc_id, d.source, n_tokens, tokens, budget, weight, unnest(range(0, (budget - 1) // tokens + 1)) AS epoch FROM d JOIN b ON d.source = b.source),
+e AS (SELECT doc_id, d.source, n_tokens, tokens, budget, weight, unnest(range(0, CASE WHEN tokens = 0 THEN 1 ELSE (budget - 1) // tokens + 1 END)) AS epoch FROM d JOIN b ON d.source = b.source),
 u AS (SELECT *, ('0x' || substr(md5('7:' || epoch || ':' || coalesce(doc_id::VARCHAR, 'null')), 1, 15))::BIGINT AS order_key FROM e),
 s AS (SELECT *, epoch * tokens + coalesce(sum(n_tokens) OVER (PARTITION BY source, epoch ORDER BY order_key RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM u)
-SELECT doc_id, source, n_tokens, epoch::BIGINT AS epoch, least(blocks - 1, floor(start::DOUBLE / budget * blocks)::BIGINT) AS block, order_key, round(weight, 9) AS weight FROM s, n WHERE start < budget OR epoch = 0"""
+SELECT doc_id, source, n_tokens, epoch::BIGINT AS epoch, least(blocks - 1, floor((CASE WHEN budget > 0 THEN start::DOUBLE / budget ELSE order_key / 1152921504606846976.0 END) * blocks)::BIGINT) AS block, order_key, round(weight, 9) AS weight FROM s, n WHERE start < budget OR epoch = 0"""
 }

@@ -70,27 +70,25 @@ def random_spans(run: str, vocabulary: str, most: float) -> list[tuple[int, int]
         part = run[a:b]
         return known_form(part) or (part.isalpha() and not (b - a >= LEAST_CHARS and dense(part)))
 
-    parts, out, at = [], [], 0
+    chains, out, at = [], [], 0
     for m in UUID.finditer(run):
-        parts += [*_parts(run, at, m.start()), None]
+        chains.append(_parts(run, at, m.start()))
         at = m.end()
-    parts += _parts(run, at, len(run))
-    for k in range(len(parts) + 1):
-        if k == len(parts) or parts[k] is None:
-            chain, parts[:k] = [p for p in parts[:k] if p], [None] * k
-            whole = (chain[0][0], chain[-1][1]) if chain else (0, 0)
-            while chain and aside(*chain[0]):
-                chain.pop(0)
-            while chain and aside(*chain[-1]):
-                chain.pop()
-            if not chain:
-                continue
-            for a, b in dict.fromkeys((whole, (chain[0][0], chain[-1][1]))):
-                if b - a >= LEAST_CHARS and dense(run[a:b]):
-                    out.append((a, b))
-                    break
-            else:
-                out += [(a, b) for a, b in chain if b - a >= LEAST_CHARS and not aside(a, b) and dense(run[a:b])]
+    chains.append(_parts(run, at, len(run)))
+    for chain in filter(None, chains):
+        first, last = 0, len(chain)
+        while first < last and aside(*chain[first]):
+            first += 1
+        while first < last and aside(*chain[last - 1]):
+            last -= 1
+        if first == last:
+            continue
+        for a, b in dict.fromkeys(((chain[0][0], chain[-1][1]), (chain[first][0], chain[last - 1][1]))):
+            if b - a >= LEAST_CHARS and dense(run[a:b]):
+                out.append((a, b))
+                break
+        else:
+            out += [(a, b) for a, b in chain[first:last] if b - a >= LEAST_CHARS and not aside(a, b) and dense(run[a:b])]
     return out
 
 
@@ -113,14 +111,20 @@ def find_secrets(text: str, vocabulary: str, most_chars_per_token: float = 2.2)
     for a, b in runs:
         if b - a >= 24:
             found += [("hex", m.start(), m.end()) for m in HEX.finditer(text, a, b) if m.end() - m.start() >= 24]
-    taken = [(a, b) for _, a, b in found]
+    # what base spans leave of a run is judged like a run; runs and spans are passed once, in order
+    taken, next_ = sorted((a, b) for _, a, b in found), 0
+    reach = 0
     for a, b in runs:
-        # what base spans leave of a run is judged like a run
-        at = a
-        for x, y in [*sorted((x, y) for x, y in taken if x < b and y > a), (b, b)]:
+        at = max(a, min(reach, b))
+        while next_ < len(taken) and taken[next_][0] < b:
+            x, y = taken[next_]
+            next_ += 1
             if x - at >= LEAST_CHARS:
                 found += [("random", at + i, at + j) for i, j in random_spans(text[at:x], vocabulary, most_chars_per_token)]
-            at = max(at, y)
+            reach = max(reach, y)
+            at = max(at, min(y, b))
+        if b - at >= LEAST_CHARS:
+            found += [("random", at + i, at + j) for i, j in random_spans(text[at:b], vocabulary, most_chars_per_token)]
     return sorted(found, key=lambda s: (s[1], KINDS.index(s[0])))
 
 
@@ -146,7 +150,8 @@ def _joined(spans: list[tuple[str, int, int]]) -> str:
 def scan_secrets(docs: DataFrame, vocabulary: str = "byte_bpe_50k.tiktoken", *, id_col: str = "doc_id", text_col: str = "text", most_chars_per_token: float = 2.2) -> DataFrame:
     """One row per document: key, ``n_assign``, ``n_access``, ``n_hex``, ``n_random``, ``base_sha256``, ``spans``.
 
-    Whole texts are scanned whatever their length. A null text is empty and has no
+    Whole texts are scanned whatever their length, in time about in proportion to it; a worker holds one slice of
+    texts (4 MB, or one longer text) and its spans. A null text is empty and has no
     secret; repeated rows and null keys keep a row each; an empty table gives none; other columns are ignored.
     """
     path = vocabulary_path(vocabulary)

@@ -1,10 +1,11 @@
 """Token ids as binary shards with a minimal perfect hash index from document keys to their places.
 
-Documents are range-partitioned by key; each task writes its ids to one shard file,
+Documents are range-partitioned by key into shards of about equal bytes; each task writes its ids to one shard file,
 in ascending order of key. Index files, one per hash partition of the keys, hold a
 minimal perfect hash (bucket pilots and a remap of overflowing slots), a stored
 fingerprint per slot, and shard, offset and length, so that a key is looked up in
-constant time and a foreign key is recognised. Files are written through
+constant time and a foreign key is recognised. Ids are read by their places, never a
+whole shard: keys asked for together are dealt by stretches of a shard. Files are written through
 pyarrow's file systems, so the shared folder may be local or an object store.
 """
 
@@ -50,15 +51,32 @@ def _read(uri: str) -> bytes:
         return f.read()
 
 
+def read_ids(uri: str, at: np.ndarray, n: np.ndarray, most: int = 1 << 20) -> Iterator[np.ndarray]:
+    """The ids at some places of a shard, in ascending order of place; neighbours are read together, about ``most`` ids at a time."""
+    system, path = _fs(uri)
+    with system.open_input_file(path) as f:
+        kind = shard_kind(f.read_at(HEADER.size, 0))
+        first = 0
+        while first < len(at):
+            last = first + 1
+            while last < len(at) and at[last] + n[last] - at[first] <= most and at[last] - at[last - 1] - n[last - 1] <= most // 16:
+                last += 1
+            size = int(at[last - 1] + n[last - 1] - at[first])
+            ids = np.frombuffer(f.read_at(size * kind.itemsize, HEADER.size + int(at[first]) * kind.itemsize), kind)
+            for a, m in zip((at[first:last] - at[first]).tolist(), n[first:last].tolist(), strict=True):
+                yield ids[a : a + m]
+            first = last
+
+
 def shard_header(width: int) -> bytes:
     return HEADER.pack(MAGIC, width)
 
 
-def shard_ids(data: bytes) -> np.ndarray:
-    magic, width = HEADER.unpack_from(data)
+def shard_kind(header: bytes) -> np.dtype:
+    magic, width = HEADER.unpack(header)
     if magic != MAGIC:
         raise ValueError("not a shard of ids")
-    return np.frombuffer(data, f"<u{width}", offset=HEADER.size)
+    return np.dtype(f"<u{width}")
 
 
 # -- minimal perfect hash ------------------------------------------------------------
@@ -167,6 +185,8 @@ class Index:
 
 # -- the store ------------------------------------------------------------------------
 
+#: Text that a shard holds at most on average, and ids of a shard that one task reads.
+SHARD_BYTES, STRETCH = 256 << 20, 16 << 20
 #: A null key is stored under this number with an ordinal of its own.
 NULL_KEY = -(1 << 63)
 
@@ -184,7 +204,10 @@ class TokenStore:
         place = shared_path(spark, "token-store")
         slim = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_KEY)).alias("key"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
         tie = F.xxhash64("text")
-        ordered = slim.repartitionByRange(shards or shuffle_partitions(spark), "key", tie).sortWithinPartitions("key", tie)
+        if shards is None:
+            size = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
+            shards = max(shuffle_partitions(spark), -(-size // SHARD_BYTES))
+        ordered = slim.repartitionByRange(int(shards), "key", tie).sortWithinPartitions("key", tie)
 
         def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             enc = encoder(path)
@@ -241,13 +264,19 @@ class TokenStore:
         """``key, ord, start, n_tokens, ids_crc32`` (and the ids) of the wanted rows, read from the shard files."""
 
         def fetch(pdf: pd.DataFrame) -> pd.DataFrame:
-            ids = shard_ids(_read(pdf["file"].iat[0]))
-            own = [ids[a : a + n] for a, n in zip(pdf["at"].tolist(), pdf["n"].tolist(), strict=True)]
-            out = pd.DataFrame({"key": pdf["key"], "ord": pdf["ord"], "start": pdf["base"] + pdf["at"], "n_tokens": [len(x) for x in own], "ids_crc32": [zlib.crc32(x.astype("<u4").tobytes()) for x in own]})
-            return out.assign(ids=[x.astype(np.int64) for x in own]) if with_ids else out
+            pdf = pdf.sort_values("at", ignore_index=True)
+            out = {"n_tokens": [], "ids_crc32": [], "ids": []}
+            for x in read_ids(pdf["file"].iat[0], pdf["at"].to_numpy(), pdf["n"].to_numpy()):
+                out["n_tokens"].append(len(x))
+                out["ids_crc32"].append(zlib.crc32(x.astype("<u4").tobytes()))
+                if with_ids:
+                    out["ids"].append(x.astype(np.int64))
+            found = pd.DataFrame({"key": pdf["key"], "ord": pdf["ord"], "start": pdf["base"] + pdf["at"], "n_tokens": out["n_tokens"], "ids_crc32": out["ids_crc32"]})
+            return found.assign(ids=out["ids"]) if with_ids else found
 
         schema = "key long, ord long, start long, n_tokens long, ids_crc32 long" + (", ids array<long>" if with_ids else "")
-        return self.locate(keys).join(self.shards, "shard").groupBy("shard").applyInPandas(fetch, schema)
+        placed = self.locate(keys).join(self.shards, "shard").withColumn("stretch", F.floor(F.col("at") / STRETCH))
+        return placed.groupBy("shard", "stretch").applyInPandas(fetch, schema)
 
 
 def token_file(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id_col: str = "doc_id", **how) -> DataFrame:
