@@ -19,9 +19,10 @@ from walkprox.llm.secrets import redact_secrets
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass the base rules and the log-likelihood ratio; the others go."""
+    """Documents that pass the base rules and the log-likelihood ratio, balanced by language and source; the others go."""
     names = {f"_in_{i}": c for i, c in enumerate(docs.columns)}
-    judged = quality_rules(docs.select("doc_id", "text", *[F.col(c).alias(k) for k, c in names.items()]), table(spark, sf_dir, "labels"), carry=tuple(names))
+    own = docs.select("doc_id", "text", "lang", "source", *[F.col(c).alias(k) for k, c in names.items()])
+    judged = quality_rules(own, table(spark, sf_dir, "labels"), balance=("lang", "source"), carry=tuple(names))
     return judged.where("kept").select(*[F.col(k).alias(c) for k, c in names.items()])
 
 
