@@ -14,6 +14,7 @@ from walkprox.operators.applications import community_sweep
 from walkprox.operators.graph import Graph
 from walkprox.operators.sampling import merge_samples
 from walkprox.plans.planner import Budget, check_all_pairs, choose_mix, eta_for
+from walkprox.registry import nation
 from walkprox.sources.edge_list import read_edges, write_edges
 
 SF = "/root/testdata/sf0.001"
@@ -31,7 +32,7 @@ def same(a, b):
     return len(a) == len(b) and all(x == y or (isinstance(x, float) and abs(x - y) < 2e-6) for r, s in zip(a, b) for x, y in zip(r, s))
 
 
-@pytest.mark.parametrize("name", ["g_nation_trade", "g_host_links", "graph_stats", "flow_m", "mix_factored_step", "pr2_flow", "rr2_multi", "sr1", "topk_query", "auc", "stream_trigrams", "multilinear_pr", "rr2_sampled", "knn_graph", "sr2_toy", "session_counts", "asof_visit", "walk_paths"])
+@pytest.mark.parametrize("name", ["g_nation_trade", "g_host_links", "graph_stats", "flow_m", "mix_factored_step", "pr2_flow", "rr2_multi", "sr1", "topk_query", "auc", "stream_trigrams", "multilinear_pr", "rr2_sampled", "knn_graph", "sr2_toy", "session_counts", "asof_visit", "walk_paths", "sr1_sampled", "ss2_sampled", "sr_two_sided", "rr2_sampled_factored", "link_auc_2", "community_qb_2", "k_core", "ss2_toy", "w2_topk_quality", "mass_sets", "meeting_paths", "closed_triads", "path_recursive"])
 def test_query_equals_its_sql(spark, duck, name):
     df, sql = Q.QUERIES[name](spark, SF), duck.sql(Q.ORACLE_SQL[name])
     columns = sorted(df.columns)
@@ -99,7 +100,7 @@ def test_a_step_has_no_python_and_no_cartesian_product(spark):
     from walkprox.operators.transition import jump_edges, mix_transition
     from walkprox.operators.graph import transition1
 
-    g = Q.nation(spark, SF)
+    g = nation(spark, SF)
     model = mix_transition(g, 0.2).stored()
     plan = model.step(jump_edges(transition1(g), uniform(g)))._jdf.queryExecution().executedPlan().toString()
     assert "Cartesian" not in plan and "NestedLoop" not in plan and "Python" not in plan

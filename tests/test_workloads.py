@@ -94,11 +94,6 @@ def test_readers(spark, tmp_path):
     rows = read(3)
     assert rows.count() == 5000 and rows.agg(F.min("src"), F.max("src")).first() == (0, 63)
     assert sorted(map(tuple, rows.collect())) == sorted(map(tuple, read(3).collect()))
-    text = "# head\n" + "".join(f"{a} {a + 1}{' 2.5' if a % 2 else ''}\n" for a in range(500))
-    (tmp_path / "e.txt").write_text(text)
-    for piece in (7, 64, 100000):
-        got = spark.read.format("edge_lines").option("piece", piece).load(str(tmp_path / "e.txt"))
-        assert sorted(map(tuple, got.collect())) == [(a, a + 1, 2.5 if a % 2 else 1.0) for a in range(500)]
 
 
 def test_windows_on_a_stream_equal_a_batch(spark, tmp_path):

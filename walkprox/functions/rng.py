@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
 
 from pyspark.sql import Column
@@ -22,3 +23,8 @@ def u01(seed: int, *keys: Column, mode: str = "portable") -> Column:
 def draw_length(u: Column, c: float) -> Column:
     """Geometric length with P(a) = (1 - c) c^a, from a uniform number in [0, 1)."""
     return F.floor(F.log(F.lit(1.0) - u) / F.lit(math.log(c))).cast("long")
+
+
+def digest(seed: int, *keys) -> float:
+    """The portable number of ``u01``, in plain Python."""
+    return int(hashlib.md5(":".join(map(str, (seed, *keys))).encode()).hexdigest()[:8], 16) / 4294967296.0

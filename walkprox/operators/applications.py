@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+import math
 
 import numpy as np
 import pandas as pd
@@ -38,44 +39,74 @@ def predict_links(g: Graph, scores: DataFrame, k: int = 10) -> DataFrame:
     return top_k(non_neighbours(g, scores), k)
 
 
+def sample_queries(g: Graph, most: int, seed: int = 1) -> DataFrame:
+    """Up to ``most`` nodes drawn by a hash: the stated queries of an experiment."""
+    return g.nodes.orderBy(u01(seed, F.col("id")), "id").limit(most)
+
+
 def time_split(rows: DataFrame, ts: str, cut: str) -> tuple[DataFrame, DataFrame]:
     at = F.lit(cut).cast("timestamp")
     return rows.where(F.col(ts) < at), rows.where(F.col(ts) >= at)
 
 
 def _prefix_edges(g: Graph, order: DataFrame) -> DataFrame:
-    """Weight that enters each query's prefix at each rank: an edge enters with the later of its ends."""
-    both = g.edges.where("src < dst").select("src", "dst", "w")
+    """Weight that enters each query's prefix at each rank: an edge enters with the later of its ends. Only edges between nodes of a prefix move."""
+    some = order.select("id").distinct()
+    both = g.edges.where("src < dst").select("src", "dst", "w").join(some.withColumnRenamed("id", "src"), "src", "left_semi").join(some.withColumnRenamed("id", "dst"), "dst", "left_semi")
     a = order.select("query_id", F.col("id").alias("src"), F.col("rank").alias("ra"))
     b = order.select("query_id", F.col("id").alias("dst"), F.col("rank").alias("rb"))
     return both.join(a, "src").join(b, ["query_id", "dst"]).groupBy("query_id", F.greatest("ra", "rb").alias("rank")).agg(F.sum("w").alias("enter"))
 
 
+def _reached(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Of one query's set, given by edges inside, the nodes joined to the query."""
+    query, near = pdf["query_id"].iloc[0], {}
+    for a, b in zip(pdf["src"], pdf["dst"]):
+        near.setdefault(a, []).append(b)
+        near.setdefault(b, []).append(a)
+    seen, front = {query}, [query]
+    while front:
+        front = [v for u in front for v in near.get(u, ()) if not (v in seen or seen.add(v))]
+    return pd.DataFrame({"query_id": [query] * len(seen), "id": list(seen)})
+
+
+def joined_to_query(g: Graph, found: DataFrame) -> DataFrame:
+    """The found sets without nodes that no path inside the set joins to their query. Sets are of bounded size; the query is always in."""
+    own = found.select("query_id", "id")
+    inner = g.edges.select("src", "dst").join(own.withColumnRenamed("id", "src"), "src").join(own.withColumnRenamed("id", "dst"), ["query_id", "dst"]).select("query_id", "src", "dst")
+    queries = own.select("query_id").distinct()
+    kind = g.nodes.schema["id"].dataType.simpleString()
+    every = inner.unionByName(queries.select("query_id", F.col("query_id").alias("src"), F.col("query_id").alias("dst")))
+    return found.join(every.groupBy("query_id").applyInPandas(_reached, f"query_id {kind}, id {kind}"), ["query_id", "id"], "left_semi")
+
+
 def community_sweep(g: Graph, scores: DataFrame, max_size: int | None = None) -> DataFrame:
     """``query_id, id, rank, conductance``: per query, the prefix of nodes by mass over degree with the least cut. The graph is undirected."""
     deg = degrees(g).select("id", F.col("w_out").alias("d"))
     total = float(deg.agg(F.coalesce(F.sum("d"), F.lit(0.0))).first()[0])
     order = ranked(scores.where("r > 0").join(deg.where("d > 0"), "id").withColumn("r", F.col("r") / F.col("d")))
+    order = order.where(F.col("rank") <= max_size) if max_size else order
     w = Window.partitionBy("query_id").orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
     run = order.join(_prefix_edges(g, order), ["query_id", "rank"], "left").withColumn("vol", F.sum("d").over(w)).withColumn("inside", F.sum(F.coalesce("enter", F.lit(0.0))).over(w))
     room = F.least(F.col("vol"), F.lit(total) - F.col("vol"))
     run = run.withColumn("conductance", F.when(room > 0, (F.col("vol") - 2 * F.col("inside")) / room))
-    if max_size:
-        run = run.where(F.col("rank") <= max_size)
     best = run.where(F.col("conductance").isNotNull()).groupBy("query_id").agg(F.min(F.struct(F.round("conductance", 9).alias("c"), F.col("rank").alias("k"))).alias("b"))
     return order.join(best, "query_id").where(F.col("rank") <= F.col("b")["k"]).select("query_id", "id", "rank", F.col("b")["c"].alias("conductance"))
 
 
-def community_query_biased(g: Graph, scores: DataFrame, floor: float = 1e-6, max_size: int | None = None) -> DataFrame:
-    """``query_id, id, rank, density``: the prefix of nodes by mass with the most edge weight per cost, a node costing the inverse of its mass."""
+def community_query_biased(g: Graph, scores: DataFrame, floor: float = 1e-6, max_size: int | None = None, connected: bool = True) -> DataFrame:
+    """``query_id, id, rank, density``: the prefix of nodes by mass with the most edge weight per cost, a node costing the inverse of its mass.
+
+    ``connected`` leaves what the prefix's own edges join to the query.
+    """
     order = ranked(scores)
+    order = order.where(F.col("rank") <= max_size) if max_size else order
     w = Window.partitionBy("query_id").orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
     run = order.join(_prefix_edges(g, order), ["query_id", "rank"], "left")
     run = run.withColumn("density", F.sum(F.coalesce("enter", F.lit(0.0))).over(w) / F.sum(1 / F.greatest(F.col("r"), F.lit(floor))).over(w))
-    if max_size:
-        run = run.where(F.col("rank") <= max_size)
     best = run.groupBy("query_id").agg(F.min(F.struct((-F.round("density", 9)).alias("d"), F.col("rank").alias("k"))).alias("b"))
-    return order.join(best, "query_id").where(F.col("rank") <= F.col("b")["k"]).select("query_id", "id", "rank", (-F.col("b")["d"]).alias("density"))
+    found = order.join(best, "query_id").where(F.col("rank") <= F.col("b")["k"]).select("query_id", "id", "rank", (-F.col("b")["d"]).alias("density"))
+    return joined_to_query(g, kept(found)) if connected else found
 
 
 def _peel(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -106,12 +137,22 @@ def _peel(pdf: pd.DataFrame) -> pd.DataFrame:
         density = round(weight / total, 9) if total else 0.0
         if density >= round(best, 9):
             best, cut = density, len(gone)
-    left = [v for v in cost if v not in set(gone[:cut])]
+    out = set(gone[:cut])
+    links: dict = {}
+    for a, b in zip(pdf["src"], pdf["dst"]):
+        if a not in out and b not in out:
+            links.setdefault(a, []).append(b)
+            links.setdefault(b, []).append(a)
+    # what no edge inside joins to the query goes
+    left, front = {query: None}, [query]
+    while front:
+        front = [v for u in front for v in links.get(u, ()) if not (v in left or left.setdefault(v))]
+    left = list(left)
     return pd.DataFrame({"query_id": [query] * len(left), "id": left, "rank": [ranks[v] for v in left], "density": [float(best)] * len(left)})
 
 
 def community_peel(g: Graph, scores: DataFrame, floor: float = 1e-6, max_size: int = 500) -> DataFrame:
-    """``query_id, id, rank, density``: the worst node is taken away again and again from a query's ``max_size`` nearest; the densest set on the way stands.
+    """``query_id, id, rank, density``: the worst node is taken away again and again from a query's ``max_size`` nearest; the densest set on the way stands, as far as its edges join it to the query.
 
     A node's worth is its edge weight inside over its cost, the inverse of its mass. A task holds one query's
     candidates, at most ``max_size`` squared edges. A query whose candidates share no edge is its own community.
@@ -140,6 +181,27 @@ def nearest_label(scores: DataFrame, labelled: DataFrame) -> DataFrame:
     return best.select("id", F.col("b")["y"].alias("y"))
 
 
+def nearest_of_block(pdf: pd.DataFrame, k: int) -> pd.DataFrame:
+    """The k nearest of the rows that do not ask for each that does; of equal distances the smaller keys."""
+    x, y = pdf[pdf["asks"]], pdf[~pdf["asks"]].sort_values("id")
+    out = {"src": [], "dst": [], "d2": []}
+    if len(x) and len(y):
+        p, q, names = np.stack(x["v"]), np.stack(y["v"]), y["id"].to_numpy()
+        d2 = np.round(np.maximum((p * p).sum(1)[:, None] + (q * q).sum(1)[None, :] - 2 * p @ q.T, 0), 9)
+        keys = x["id"].to_numpy()
+        d2[keys[:, None] == names[None, :]] = np.inf
+        most = min(k, len(names))
+        # all that are as near as the k-th; of equal distances the smaller key is taken below
+        edge = np.partition(d2, most - 1, axis=1)[:, most - 1]
+        row, at = np.nonzero((d2 <= edge[:, None]) & np.isfinite(d2))
+        order = np.lexsort((names[at], d2[row, at], row))
+        row, at = row[order], at[order]
+        nth = np.arange(len(row)) - np.searchsorted(row, row)
+        row, at = row[nth < k], at[nth < k]
+        out = {"src": keys[row], "dst": names[at], "d2": d2[row, at]}
+    return pd.DataFrame(out).astype({"src": "int64", "dst": "int64", "d2": "float64"})
+
+
 def knn_pairs(vectors: DataFrame, k: int, *, id_col: str, vector_col: str, block_rows: int = 2048) -> DataFrame:
     """``src, dst, d2``: exact k nearest neighbours by squared distance, ties by key.
 
@@ -153,21 +215,7 @@ def knn_pairs(vectors: DataFrame, k: int, *, id_col: str, vector_col: str, block
     left = v.select(F.lit(True).alias("asks"), "id", "v", own.alias("a"), every.alias("b"))
     right = v.select(F.lit(False).alias("asks"), "id", "v", every.alias("a"), own.alias("b"))
 
-    def nearest(pdf: pd.DataFrame) -> pd.DataFrame:
-        x, y = pdf[pdf["asks"]], pdf[~pdf["asks"]].sort_values("id")
-        out = {"src": [], "dst": [], "d2": []}
-        if len(x) and len(y):
-            p, q, names = np.stack(x["v"]), np.stack(y["v"]), y["id"].to_numpy()
-            d2 = np.round(np.maximum((p * p).sum(1)[:, None] + (q * q).sum(1)[None, :] - 2 * p @ q.T, 0), 9)
-            for key, row in zip(x["id"].to_numpy(), d2, strict=True):
-                best = np.argsort(row, kind="stable")[: k + 1]
-                best = best[names[best] != key][:k]
-                out["src"] += [key] * len(best)
-                out["dst"] += names[best].tolist()
-                out["d2"] += row[best].tolist()
-        return pd.DataFrame(out).astype({"src": "int64", "dst": "int64", "d2": "float64"})
-
-    pairs = left.unionByName(right).groupBy("a", "b").applyInPandas(nearest, "src long, dst long, d2 double")
+    pairs = left.unionByName(right).groupBy("a", "b").applyInPandas(lambda pdf: nearest_of_block(pdf, k), "src long, dst long, d2 double")
     return pairs.withColumn("n", F.row_number().over(Window.partitionBy("src").orderBy("d2", "dst"))).where(F.col("n") <= k).select("src", "dst", "d2")
 
 
@@ -177,3 +225,38 @@ def knn_graph(vectors: DataFrame, k: int = 20, *, id_col: str = "vec_id", vector
     h2 = F.lit(bandwidth**2) if bandwidth else near.agg(F.percentile(F.sqrt("d2"), 0.5).alias("h")).select(F.col("h") * F.col("h")).scalar()
     either = near.unionByName(near.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "d2")).distinct()
     return Graph.from_edges(either.withColumn("h2", h2).select("src", "dst", F.exp(-F.col("d2") / (2 * F.col("h2"))).alias("w")), w="w", parallel_edges="max")
+
+
+def near_by_hash(vectors: DataFrame, k: int, *, id_col: str = "vec_id", vector_col: str = "embedding", tables: int = 8, bits: int | None = None, rows_per_bucket: int = 64, seed: int = 5, block_rows: int = 2048) -> DataFrame:
+    """``src, dst, d2``: k nearest neighbours among those that share a sign pattern of random directions in one of the tables.
+
+    Where exact neighbours cost all pairs, this costs buckets: directions per table grow with the logarithm of the rows, and a
+    bucket larger than a block is compared block against block. Neighbours that share no bucket are missed.
+    """
+    v = vectors.where(F.col(vector_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.transform(vector_col, lambda x: x.cast("double")).alias("v"))
+    v = kept(v)
+    rows = max(1, v.count())
+    bits = max(1, math.ceil(math.log2(max(2, rows / rows_per_bucket)))) if bits is None else bits
+    dim = v.select(F.max(F.size("v"))).first()[0] or 1
+    directions = np.random.default_rng(seed).standard_normal((tables, bits, dim))
+
+    def place(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            x = [np.array(r) for r in batch.column(1).to_pylist()]
+            whole = np.array([len(r) == dim and np.isfinite(r.astype(float)).all() for r in x], bool)
+            if whole.any():
+                x = np.stack([r for r, w in zip(x, whole) if w])
+                code = ((np.einsum("tbd,nd->ntb", directions, x) > 0) @ (1 << np.arange(bits))).astype(np.int64) * tables + np.arange(tables)
+                yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(whole)), pa.array(list(code)), pa.array(list(x))], names=["id", "codes", "v"])
+
+    slots = v.mapInArrow(place, "id long, codes array<long>, v array<double>").select("id", "v", F.explode("codes").alias("code"))
+    slots = kept(slots)
+    sizes = slots.groupBy("code").agg(F.ceil(F.count("*") / block_rows).alias("blocks"))
+    dealt = slots.join(sizes, "code").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
+    left = dealt.select(F.lit(True).alias("asks"), "code", "id", "v", F.col("own").alias("a"), every.alias("b"))
+    right = dealt.select(F.lit(False).alias("asks"), "code", "id", "v", every.alias("a"), F.col("own").alias("b"))
+    pairs = left.unionByName(right).groupBy("code", "a", "b").applyInPandas(lambda pdf: nearest_of_block(pdf, k), "src long, dst long, d2 double").distinct()
+    return pairs.withColumn("n", F.row_number().over(Window.partitionBy("src").orderBy("d2", "dst"))).where(F.col("n") <= k).select("src", "dst", "d2")

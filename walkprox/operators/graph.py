@@ -68,14 +68,27 @@ def graph_stats(g: Graph) -> DataFrame:
     )
 
 
+def numbered(rows: DataFrame, order: list, out: str) -> DataFrame:
+    """The rows with a number from 1 in an order, counted in two levels so that no task sorts all of them."""
+    spread = kept(rows.repartitionByRange(*order).withColumn("_part", F.spark_partition_id()))
+    local = spread.withColumn("_r", F.row_number().over(Window.partitionBy("_part").orderBy(*order)))
+    sizes = spread.groupBy("_part").count()
+    before = sizes.select("_part", F.coalesce(F.sum("count").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_base"))
+    return local.join(F.broadcast(before), "_part").select(*rows.columns, (F.col("_base") + F.col("_r")).cast("long").alias(out))
+
+
 def edge_ids(g: Graph) -> DataFrame:
-    """Edges with a number ``eid`` from 1, in order of ends; counted in two levels so that no task sorts all edges."""
-    spread = g.edges.repartitionByRange("src", "dst").withColumn("part", F.spark_partition_id())
-    spread = kept(spread)
-    local = spread.withColumn("r", F.row_number().over(Window.partitionBy("part").orderBy("src", "dst")))
-    sizes = spread.groupBy("part").count()
-    before = sizes.select("part", F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))
-    return local.join(F.broadcast(before), "part").select("src", "dst", "w", (F.col("base") + F.col("r")).cast("long").alias("eid"))
+    """Edges with a number ``eid`` from 1, in order of ends."""
+    return numbered(g.edges.select("src", "dst", "w"), ["src", "dst"], "eid")
+
+
+def parts_of_rank(rank: Column, n: int, parts: int) -> Column:
+    """Which of ``parts`` even parts a rank from 1 to n falls into, larger parts first."""
+    size, more = n // parts, n % parts
+    if not size:
+        return rank.cast("long")
+    wide = more * (size + 1)
+    return F.when(rank <= wide, F.floor((rank - 1) / (size + 1)) + 1).otherwise(more + F.floor((rank - 1 - wide) / size) + 1).cast("long")
 
 
 def incidence_out(g: Graph) -> DataFrame:
@@ -113,26 +126,60 @@ def line_graph(g: Graph) -> DataFrame:
 
 
 def closed_triads(g: Graph) -> DataFrame:
-    """``i, j, k, p``: i to j, j to k and i to k all edges, p the probability of i to k. Wedges are never stored: the middle join is followed by a semi-join's filter on (i, k)."""
-    p = transition1(g)
-    return line_graph(g).join(p.select(F.col("src").alias("i"), F.col("dst").alias("k"), "p"), ["i", "k"]).select("i", "j", "k", "p")
+    """``i, j, k, p``: i to j, j to k and i to k all edges, p the probability of i to k.
+
+    Triangles are found from their end of fewest neighbours, so that a node of very many neighbours starts no pairs:
+    at most about the edges to the power 1.5, however skewed the degrees, in place of all pairs of edges that follow each other.
+    """
+    p = transition1(g).select("src", "dst", "p")
+    loops = p.where("src = dst").select(F.col("src").alias("id"), F.col("p").alias("loop"))
+    there = F.col("src") < F.col("dst")
+    both = p.where("src != dst").groupBy(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).agg(F.max(F.when(there, F.col("p"))).alias("ab"), F.max(F.when(~there, F.col("p"))).alias("ba"))
+    both = kept(both)
+    deg = both.select(F.explode(F.array("a", "b")).alias("id")).groupBy("id").agg(F.count("*").alias("d"))
+    full = both.join(deg.select(F.col("id").alias("a"), F.col("d").alias("da")), "a").join(deg.select(F.col("id").alias("b"), F.col("d").alias("db")), "b")
+    first = F.struct("da", "a") < F.struct("db", "b")
+    low = kept(full.select(
+        F.when(first, F.col("a")).otherwise(F.col("b")).alias("u"), F.when(first, F.col("b")).otherwise(F.col("a")).alias("v"), F.when(first, F.col("db")).otherwise(F.col("da")).alias("dv"),
+        F.when(first, F.col("ab")).otherwise(F.col("ba")).alias("uv"), F.when(first, F.col("ba")).otherwise(F.col("ab")).alias("vu"),
+    ))
+    other = low.select("u", F.col("v").alias("w"), F.col("dv").alias("dw"), F.col("uv").alias("uw"), F.col("vu").alias("wu"))
+    third = low.select(F.col("u").alias("v"), F.col("v").alias("w"), F.col("uv").alias("vw"), F.col("vu").alias("wv"))
+    triangles = low.join(other, "u").where(F.struct("dv", "v") < F.struct("dw", "w")).join(third, ["v", "w"])
+    turns = [(i, j, k) for i in "uvw" for j in "uvw" for k in "uvw" if len({i, j, k}) == 3]
+    ways = F.array(*[F.when(F.col(i + j).isNotNull() & F.col(j + k).isNotNull() & F.col(i + k).isNotNull(), F.struct(F.col(i).alias("i"), F.col(j).alias("j"), F.col(k).alias("k"), F.col(i + k).alias("p"))) for i, j, k in turns])
+    open_ = triangles.select(F.explode(F.filter(ways, lambda t: t.isNotNull())).alias("t")).select("t.i", "t.j", "t.k", "t.p")
+    # a loop closes an edge with itself, and an edge with the one back
+    at_src = p.where("src != dst").join(loops.withColumnRenamed("id", "src"), "src").select(F.col("src").alias("i"), F.col("src").alias("j"), F.col("dst").alias("k"), "p")
+    at_dst = p.where("src != dst").join(loops.withColumnRenamed("id", "dst"), "dst").select(F.col("src").alias("i"), F.col("dst").alias("j"), F.col("dst").alias("k"), "p")
+    there_and_back = both.where("ab IS NOT NULL AND ba IS NOT NULL").select(F.explode(F.array(F.struct(F.col("a").alias("i"), F.col("b").alias("j")), F.struct(F.col("b").alias("i"), F.col("a").alias("j")))).alias("t")).select("t.i", "t.j")
+    back = there_and_back.join(loops.withColumnRenamed("id", "i"), "i").select("i", "j", F.col("i").alias("k"), F.col("loop").alias("p"))
+    alone = loops.select(F.col("id").alias("i"), F.col("id").alias("j"), F.col("id").alias("k"), F.col("loop").alias("p"))
+    return open_.unionByName(at_src).unionByName(at_dst).unionByName(back).unionByName(alone)
 
 
 def components(g: Graph, most_rounds: int = 100) -> DataFrame:
-    """``id, component`` by spreading the smallest id along edges in both directions, with pointer jumping."""
-    both = kept(g.edges.select("src", "dst").union(g.edges.select("dst", "src")).where("src != dst").distinct())
-    now = g.nodes.select("id", F.col("id").alias("component"))
+    """``id, component`` (its smallest id), by hanging the larger and then the smaller neighbours of each node on the smallest node seen.
+
+    The number of rounds grows with the logarithm of a component's size. A node of very many neighbours is one side's key of a
+    join only, which Spark may split; minima are aggregated before they move.
+    """
+    now = kept(g.edges.where("src != dst").select(F.greatest("src", "dst").alias("u"), F.least("src", "dst").alias("v")).distinct())
     seen = None
     for _ in range(most_rounds):
-        near = both.join(now.withColumnRenamed("id", "dst"), "dst").groupBy(F.col("src").alias("id")).agg(F.min("component").alias("m"))
-        after = now.join(near, "id", "left").select("id", F.least("component", F.coalesce("m", "component")).alias("component"))
-        jump = after.select(F.col("id").alias("component"), F.col("component").alias("further"))
-        now = kept(after.join(jump, "component").select("id", F.least("component", "further").alias("component")))
-        mark = now.agg(F.sum(F.xxhash64("id", "component").cast("decimal(38,0)"))).first()[0]
+        mark = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if mark == seen:
-            return now
+            break
         seen = mark
-    raise RuntimeError("components did not settle")
+        both = now.union(now.select("v", "u")).toDF("u", "v")
+        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        small = large.join(least, "u").select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v")
+        now = kept(small.where("u != v").distinct())
+    else:
+        raise RuntimeError("components did not settle")
+    return g.nodes.join(now.select(F.col("u").alias("id"), F.col("v").alias("component")), "id", "left").select("id", F.coalesce("component", "id").alias("component"))
 
 
 def giant_component(g: Graph) -> Graph:

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,6 +17,7 @@ from pyspark.sql import functions as F
 from walkprox.operators.graph import Graph, transition1
 from walkprox.operators.transition import gather_tails, heads, jump_edges, spread_to_edges
 from walkprox.plans.iterate import Run, Stop, fixed_point, kept
+from walkprox.plans.planner import check_all_pairs
 
 NODE, EDGE = ["query_id", "id"], ["query_id", "src", "dst"]
 
@@ -123,9 +125,18 @@ def path_series(g: Graph, start: DataFrame, weight: Callable[[int, int], float],
             masses.append(heads(state))
     deepest = length if depth is None else depth
 
+    # all forward masses as one table, read once for each number of hops back
+    whole = kept(reduce(DataFrame.unionByName, [m.select(*NODE, "r", F.lit(a).alias("a")) for a, m in enumerate(masses)]))
+
     def h(b: int) -> DataFrame | None:
-        parts = [scaled(masses[a], "r", weight(a, b)) for a in range(length + 1) if weight(a, b)]
-        return added(parts, NODE, "r") if parts else None
+        own = {a: weight(a, b) for a in range(length + 1) if weight(a, b)}
+        if not own:
+            return None
+        if len(own) == 1:
+            (a, w), = own.items()
+            return scaled(whole.where(F.col("a") == a).drop("a"), "r", w)
+        by = F.element_at(F.create_map(*[F.lit(x) for item in own.items() for x in item]), F.col("a"))
+        return whole.where(F.col("a").isin(list(own))).groupBy(*NODE).agg(F.sum(F.col("r") * by).alias("r"))
 
     back = None
     for b in range(deepest, 0, -1):
@@ -201,6 +212,7 @@ def simrank(g: Graph, model=None, *, c: float = 0.6, form: str = "series", weigh
     p = kept(transition1(own))
     half = lambda r: _turned(node_pull(p, r))
     if model is not None:
+        check_all_pairs(own)
         base = kept(_same_head(own, 1 - c))
         run = fixed_point(base, lambda s: added([scaled(_turned_edges(model.pull(_turned_edges(model.pull(s)))), "s", c), base], EDGE, "s"), EDGE, "s", stop, "max")
         run.edges = run.state
@@ -225,6 +237,7 @@ def simrank_star(g: Graph, model=None, *, c: float = 0.6, stop: Stop = Stop(), d
             return added([one, _turned(one), _identity(own, 1 - c)], NODE, "r")
 
         return fixed_point(_identity(own, 1 - c), step, NODE, "r", stop, "max")
+    check_all_pairs(own)
     base = kept(_same_head(own, 1 - c))
 
     def edges(s: DataFrame) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -102,3 +104,15 @@ def kendall_tau(a: DataFrame, b: DataFrame) -> DataFrame:
     s = r.select("query_id", F.col("x").alias("x2"), F.col("y").alias("y2"))
     pairs = r.join(s, "query_id").where("x < x2")
     return pairs.groupBy("query_id").agg(F.avg(F.signum((F.col("x") - F.col("x2")) * (F.col("y") - F.col("y2")).cast("double"))).alias("tau"))
+
+
+def auc_of_list():
+    """A pandas aggregate: area of one list of scores and marks that a task can hold; ``auc`` needs no such limit."""
+
+    @F.pandas_udf("double")
+    def area(r: pd.Series, positive: pd.Series) -> float:
+        rank, hit = r.rank(method="average").to_numpy(), positive.to_numpy(dtype=bool)
+        n, p = len(r), int(hit.sum())
+        return float((rank[hit].sum() - p * (p + 1) / 2) / (p * (n - p))) if 0 < p < n else float(np.nan)
+
+    return area

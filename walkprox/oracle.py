@@ -111,3 +111,134 @@ def walks(starts: str, c: float, n_paths: int, max_len: int, second: bool) -> st
         out.append(f"w{t} AS MATERIALIZED (SELECT q, walk, len, cur AS prev, option AS cur FROM (SELECT *, {u} AS u FROM w{t - 1} WHERE len >= {t}) JOIN {join} AND u >= lo AND u < hi)")
     out.append("ends AS (" + " UNION ALL ".join(f"SELECT q, cur AS id FROM w{t} WHERE len = {t}" for t in range(max_len + 1)) + ")")
     return ", ".join(out)
+
+
+def _u(*keys: str) -> str:
+    return drawn("'1'", *[k if k.startswith("'") else f"{k}::VARCHAR" for k in keys])
+
+
+def _stepped(name: str, t: int, where: str, columns: str, join: str, lanes: dict[str, str], keys: str = "q, walk") -> str:
+    """Walkers of step t - 1 that satisfy ``where``, moved on; ``lanes`` names the draws."""
+    us = ", ".join(f"{_u(*keys.split(', '), chr(39) + str(t) + chr(39), chr(39) + lane + chr(39))} AS {u}" for u, lane in lanes.items())
+    return f"{name}{t} AS MATERIALIZED (SELECT {columns} FROM (SELECT *, {us} FROM {name}{t - 1} WHERE {where}) z JOIN {join})"
+
+
+def factored_walks(starts: str, c: float, n_paths: int, max_len: int, alpha: float) -> str:
+    """``ends`` of restart walks whose second-order hops are drawn from the current node's list or from closed triads."""
+    length = f"floor(ln(1.0 - {_u('q', 'walk', chr(39) + 'len' + chr(39))}) / ln({c}))::BIGINT"
+    out = [
+        options("first", "p", "src", "dst"),
+        f"nrm AS MATERIALIZED (SELECT a.src, a.dst, {1 - alpha} + {alpha} * sum(coalesce(x.p, 0)) AS n FROM p a JOIN p b ON b.src = a.dst LEFT JOIN p x ON x.src = a.src AND x.dst = b.dst GROUP BY 1, 2)",
+        "tri0 AS (SELECT a.src AS i, a.dst AS j, b.dst AS k, x.p FROM p a JOIN p b ON b.src = a.dst JOIN p x ON x.src = a.src AND x.dst = b.dst), tri AS MATERIALIZED (SELECT i, j, k, p / sum(p) OVER (PARTITION BY i, j) AS p FROM tri0)",
+        options("shared", "tri", "i, j", "k"),
+        f"w0 AS MATERIALIZED (SELECT * FROM (SELECT q, walk, {length} AS len, q AS prev, q AS cur FROM ({starts}), range(0, {n_paths}) t(walk)) WHERE len <= {max_len})",
+        _stepped("w", 1, "len >= 1", "q, walk, len, cur AS prev, option AS cur", "first ON cur = src AND u >= lo AND u < hi", {"u": "f"}),
+    ]
+    for t in range(2, max_len + 1):
+        us = f"{_u('q', 'walk', chr(39) + str(t) + chr(39), chr(39) + 'm' + chr(39))} AS way, {_u('q', 'walk', chr(39) + str(t) + chr(39), chr(39) + 'f' + chr(39))} AS u"
+        out.append(f"z{t} AS MATERIALIZED (SELECT w.*, n.n FROM (SELECT *, {us} FROM w{t - 1} WHERE len >= {t}) w JOIN nrm n ON n.src = prev AND n.dst = cur)")
+        own = f"SELECT q, walk, len, cur AS prev, option AS cur FROM z{t} JOIN first ON cur = src AND u >= lo AND u < hi WHERE way * n < {1 - alpha}"
+        far = f"SELECT q, walk, len, cur AS prev, option AS cur FROM z{t} JOIN shared ON prev = i AND cur = j AND u >= lo AND u < hi WHERE way * n >= {1 - alpha}"
+        out.append(f"w{t} AS MATERIALIZED ({own} UNION ALL {far})")
+    out.append("ends AS (" + " UNION ALL ".join(f"SELECT q, cur AS id FROM w{t} WHERE len = {t}" for t in range(max_len + 1)) + ")")
+    return ", ".join(out)
+
+
+def meeting_walks(starts: str, c: float, n_paths: int, eta: int, *, star: bool = False, second: bool = False) -> str:
+    """``over(q, id, delta)``: one-sided meeting paths with the sampler's draws; needs ``p`` and ``nodes`` of the graph walked on, and ``m`` of order 2."""
+    length = f"floor(ln(1.0 - {_u('q', 'walk', chr(39) + 'len' + chr(39))}) / ln({c}))::BIGINT"
+    onward = f"(SELECT count(*) FROM range(1, len + 1) t(k) WHERE {_u('q', 'walk', 'k', chr(39) + 'coin' + chr(39))} < 0.5)" if star else "len"
+    count = "(SELECT count(*) FROM nodes)"
+    out = [
+        options("first", "p", "src", "dst"),
+        f"born AS MATERIALIZED (SELECT * FROM (SELECT q, walk, {length} AS len FROM ({starts}), range(0, {n_paths}) t(walk)) WHERE len <= {eta})",
+        f"w0 AS MATERIALIZED (SELECT q, walk, a, len - a AS b, q AS prev, q AS cur FROM (SELECT *, {onward}::BIGINT AS a FROM born))",
+    ]
+    if second:
+        out.append(options("second", "m", "i, j", "k"))
+    for t in range(1, eta + 1):
+        join = "second ON prev = i AND cur = j AND u >= lo AND u < hi" if second and t > 1 else "first ON cur = src AND u >= lo AND u < hi"
+        out.append(_stepped("w", t, f"a >= {t}", "q, walk, a, b, cur AS prev, option AS cur", join, {"u": "f"}))
+    out.append("turned AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT q, walk, b, cur FROM w{t} WHERE a = {t}" for t in range(eta + 1)) + ")")
+    if not second:
+        out += [
+            node_steps(eta, 1.0, UNIFORM, 0.0),
+            "prior AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT {k}::BIGINT AS t, id, r AS x FROM r{k}" for k in range(eta + 1)) + ")",
+            "backp AS MATERIALIZED (SELECT k, t, j, q0 / sum(q0) OVER (PARTITION BY k, t) AS p FROM (SELECT p.dst AS k, t + 1 AS t, p.src AS j, p.p * x AS q0 FROM p JOIN prior ON p.src = id))",
+            options("back", "backp", "k, t", "j"),
+            f"b0 AS MATERIALIZED (SELECT q, walk, cur, b AS t, CASE WHEN b = 0 THEN 1.0 ELSE x * {count} END AS delta FROM turned JOIN prior ON id = cur AND prior.t = b)",
+        ]
+        for s in range(eta):
+            draw = _u("q", "walk", f"'{s}'", "'b'")
+            out.append(f"b{s + 1} AS MATERIALIZED (SELECT q, walk, option AS cur, z.t - 1 AS t, delta FROM (SELECT *, {draw} AS u FROM b{s} WHERE t > 0) z JOIN back ON z.cur = back.k AND z.t = back.t AND u >= lo AND u < hi)")
+        out.append("over_ AS (" + " UNION ALL ".join(f"SELECT q, cur AS id, delta FROM b{s} WHERE t = 0" for s in range(eta + 1)) + ")")
+        return ", ".join(out)
+    out += [
+        edge_steps(eta - 1, 1.0, UNIFORM, 0.0),
+        "y AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT {k + 1}::BIGINT AS t, src, dst, s AS y FROM s{k}" for k in range(eta)) + ")",
+        "x_ AS MATERIALIZED (SELECT dst AS id, t, sum(y) AS x FROM y GROUP BY ALL)",
+        "inward AS MATERIALIZED (SELECT y.dst, y.t, y.src, y / x AS p FROM y JOIN x_ ON id = y.dst AND x_.t = y.t)",
+        options("enter", "inward", "dst, t", "src"),
+        "backp AS MATERIALIZED (SELECT j, k, t, i, q0 / sum(q0) OVER (PARTITION BY j, k, t) AS p FROM (SELECT m.j, m.k, t + 1 AS t, m.i, m.p * y AS q0 FROM m JOIN y ON m.i = src AND m.j = dst))",
+        options("back", "backp", "j, k, t", "i"),
+        f"b0 AS MATERIALIZED (SELECT q, walk, cur, z.t, delta, option AS tail FROM (SELECT q, walk, cur, b AS t, x * {count} AS delta, {_u('q', 'walk', chr(39) + '0' + chr(39), chr(39) + 'e' + chr(39))} AS u FROM turned JOIN x_ ON id = cur AND x_.t = b WHERE b > 0) z JOIN enter ON enter.dst = z.cur AND enter.t = z.t AND u >= lo AND u < hi)",
+    ]
+    for s in range(1, eta + 1):
+        draw = _u("q", "walk", f"'{s}'", "'b'")
+        out.append(f"b{s} AS MATERIALIZED (SELECT q, walk, tail AS cur, z.t - 1 AS t, delta, option AS tail FROM (SELECT *, {draw} AS u FROM b{s - 1} WHERE t > 1) z JOIN back ON back.j = z.tail AND back.k = z.cur AND back.t = z.t AND u >= lo AND u < hi)")
+    out.append("over_ AS (SELECT q, cur AS id, 1.0 AS delta FROM turned WHERE b = 0 UNION ALL " + " UNION ALL ".join(f"SELECT q, tail AS id, delta FROM b{s} WHERE t = 1" for s in range(eta + 1)) + ")")
+    return ", ".join(out)
+
+
+def pair_walks(starts: str, n_paths: int, eta: int) -> str:
+    """``t0`` … : pairs of walks from each query and each other node, with the two-sided sampler's draws."""
+    out = [options("first", "p", "src", "dst"), f"t0 AS MATERIALIZED (SELECT q, id, walk, q AS a, id AS b FROM ({starts}) s JOIN nodes ON id <> q, range(0, {n_paths}) w(walk))"]
+    for k in range(1, eta + 1):
+        us = ", ".join(f"{_u('q', 'id', 'walk', chr(39) + str(k) + chr(39), chr(39) + lane + chr(39))} AS {u}" for u, lane in (("ua", "q"), ("ub", "i")))
+        out.append(f"t{k} AS MATERIALIZED (SELECT q, id, walk, fa.option AS a, fb.option AS b FROM (SELECT *, {us} FROM t{k - 1} WHERE a <> b) z JOIN first fa ON z.a = fa.src AND ua >= fa.lo AND ua < fa.hi JOIN first fb ON z.b = fb.src AND ub >= fb.lo AND ub < fb.hi)")
+    return ", ".join(out)
+
+
+def sampled_nodes(most: int) -> str:
+    """The stated queries of an experiment: nodes drawn by a hash."""
+    return f"SELECT id FROM nodes ORDER BY {_u('id')}, id LIMIT {most}"
+
+
+def area(scored: str) -> str:
+    """``q, auc`` of ``q, r, positive``, by mid-ranks."""
+    return (
+        f"SELECT q, (sum(mid) FILTER (WHERE positive) - pos * (pos + 1) / 2) / (pos * (n - pos)) AS auc FROM (SELECT q, positive, rank() OVER (PARTITION BY q ORDER BY r) + (count(*) OVER (PARTITION BY q, r) - 1) / 2.0 AS mid, "
+        f"count(*) OVER (PARTITION BY q) AS n, count(*) FILTER (WHERE positive) OVER (PARTITION BY q) AS pos FROM ({scored})) WHERE pos > 0 AND pos < n GROUP BY q, pos, n"
+    )
+
+
+def sweep_sets(most: int) -> str:
+    """``sets(q, id)``: the least conductance prefix of ``rr(q, id, r)`` over undirected ``e``, prefixes up to ``most`` nodes."""
+    return (
+        "deg AS MATERIALIZED (SELECT src AS id, sum(w) AS d FROM e GROUP BY 1), "
+        f"ord AS MATERIALIZED (SELECT * FROM (SELECT q, rr.id, d, row_number() OVER (PARTITION BY q ORDER BY round(r / d, 9) DESC, rr.id) AS n FROM rr JOIN deg USING (id) WHERE r > 0) WHERE n <= {most}), "
+        "ent AS (SELECT a.q, greatest(a.n, b.n) AS n, sum(w) AS enter FROM e JOIN ord a ON a.id = src JOIN ord b ON b.id = dst AND b.q = a.q WHERE src < dst GROUP BY 1, 2), "
+        "run AS (SELECT q, n, sum(d) OVER w AS vol, sum(coalesce(enter, 0)) OVER w AS inside FROM ord LEFT JOIN ent USING (q, n) WINDOW w AS (PARTITION BY q ORDER BY n)), "
+        "cond AS (SELECT q, n, round((vol - 2 * inside) / least(vol, (SELECT sum(d) FROM deg) - vol), 9) AS c FROM run WHERE vol < (SELECT sum(d) FROM deg)), "
+        "cut AS (SELECT q, min({'c': c, 'n': n}).n AS n FROM cond GROUP BY q), sets AS MATERIALIZED (SELECT ord.q, ord.id, ord.n FROM ord JOIN cut ON cut.q = ord.q AND ord.n <= cut.n)"
+    )
+
+
+def biased_sets(most: int, floor: float = 1e-6) -> str:
+    """``sets(q, id)``: the densest prefix by mass, a node costing the inverse of its mass, as far as its own edges join it to the query."""
+    return (
+        f"ord AS MATERIALIZED (SELECT * FROM (SELECT q, id, r, row_number() OVER (PARTITION BY q ORDER BY round(r, 9) DESC, id) AS n FROM rr) WHERE n <= {most}), "
+        "ent AS (SELECT a.q, greatest(a.n, b.n) AS n, sum(w) AS enter FROM e JOIN ord a ON a.id = src JOIN ord b ON b.id = dst AND b.q = a.q WHERE src < dst GROUP BY 1, 2), "
+        f"run AS (SELECT q, n, round(sum(coalesce(enter, 0)) OVER w / sum(1 / greatest(r, {floor})) OVER w, 9) AS d FROM ord LEFT JOIN ent USING (q, n) WINDOW w AS (PARTITION BY q ORDER BY n)), "
+        "cut AS (SELECT q, min({'d': -d, 'n': n}).n AS n FROM run GROUP BY q), pre AS MATERIALIZED (SELECT ord.q, ord.id FROM ord JOIN cut ON cut.q = ord.q AND ord.n <= cut.n), "
+        "inner_ AS MATERIALIZED (SELECT a.q, src, dst FROM e JOIN pre a ON a.id = src JOIN pre b ON b.id = dst AND b.q = a.q), "
+        "sets(q, id) AS (SELECT q, id FROM pre WHERE id = q UNION SELECT sets.q, dst FROM sets JOIN inner_ ON inner_.q = sets.q AND inner_.src = sets.id)"
+    )
+
+
+def f_scores() -> str:
+    """``fs(q, comm, f)`` of ``sets`` against ``member(id, comm)``."""
+    return (
+        "fa AS (SELECT q, count(*) AS a FROM sets GROUP BY q), fb AS (SELECT comm, count(*) AS b FROM member GROUP BY comm), fx AS (SELECT q, comm, count(*) AS x FROM sets JOIN member USING (id) GROUP BY 1, 2), "
+        "fs AS MATERIALIZED (SELECT q, max({'f': f, 'c': comm}).c AS comm, max({'f': f, 'c': comm}).f AS f FROM (SELECT fa.q, fb.comm, 2.0 * coalesce(x, 0) / (a + b) AS f FROM fa JOIN member ON member.id = fa.q JOIN fb USING (comm) LEFT JOIN fx ON fx.q = fa.q AND fx.comm = fb.comm) GROUP BY q)"
+    )

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import math
+import re
 from dataclasses import dataclass
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from walkprox.operators.graph import Graph, graph_stats
@@ -46,3 +48,10 @@ def heavy_heads(g: Graph, share: float = 0.001):
     both = out.join(into, "id").select("id", (F.col("o") * F.col("i")).alias("wedges"))
     total = both.agg(F.sum("wedges").alias("t"))
     return both.withColumn("t", total.scalar()).where(F.col("wedges") > share * F.col("t")).select("id", "wedges")
+
+
+def explained(df: DataFrame) -> DataFrame:
+    """``line, node``: the executed physical plan of a result as rows, to be kept beside its figures."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    lines = [x.rstrip() for x in text.split("\n") if x.strip()]
+    return df.sparkSession.createDataFrame([(i, re.sub(r"#\d+L?|\[plan_id=\d+\]|state-[0-9a-f]+|file:\S+", "", x)) for i, x in enumerate(lines)], "line long, node string")

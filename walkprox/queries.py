@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -18,46 +17,13 @@ from walkprox.operators import measures as M
 from walkprox.operators import metrics as K
 from walkprox.operators import sampling as S
 from walkprox.operators import transition as T
-from walkprox.operators.graph import Graph, round_values
+from walkprox.operators.graph import round_values
 from walkprox.plans.iterate import Stop, kept, shared_dir
+from walkprox.registry import ALPHA, CS, ORACLE_SQL, QUERIES, STEPS, STOP, C, event_flow, events, mixed, nation, query, seeds, simple
 from walkprox.sources import tables as B
 from walkprox.streaming import windows as V
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLE_SQL: dict[str, str] = {}
-STEPS, ALPHA, C, CS = 6, 0.2, 0.85, 0.6
-STOP = Stop(exact_steps=STEPS, cut_every=3)
-
-
-def query(name: str, sql: str | None = None):
-    def put(f: Callable[[SparkSession, str], DataFrame]):
-        QUERIES[name] = lambda spark, sf_dir: round_values(f(spark, sf_dir))
-        if sql:
-            ORACLE_SQL[name] = sql
-        return f
-
-    return put
-
-
-def simple(name: str, f: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
-    query(name, sql)(f)
-
-
-def nation(spark: SparkSession, sf_dir: str) -> Graph:
-    return B.nation_trade(spark, sf_dir).stored()
-
-
-def events(spark: SparkSession, sf_dir: str) -> Graph:
-    return B.succession(B.event_visits(spark, sf_dir)).stored()
-
-
-def event_flow(spark: SparkSession, sf_dir: str, g: Graph) -> T.StoredTransition:
-    return T.flow_transition(T.trigrams(B.event_visits(spark, sf_dir), ["seq_id"], ["ord"], "node"), g, unseen="zero").stored()
-
-
-def seeds(spark: SparkSession, *ids) -> DataFrame:
-    return spark.createDataFrame([(i,) for i in ids], "id " + ("string" if isinstance(ids[0], str) else "long"))
-
+__all__ = ["ORACLE_SQL", "QUERIES", "flagship"]
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ten nations nearest to nation 0 by an order-2 restart walk over trade."""
@@ -138,14 +104,6 @@ simple("pr1", lambda s, d: M.pagerank(nation(s, d), c=C, stop=STOP).state, f"WIT
 simple("rr1", lambda s, d: M.restart_walk(nation(s, d), seeds(s, 0, 3), c=C, stop=STOP).state, f"WITH {O.NATION}, {O.P}, {O.node_steps(STEPS, C, O.seeded('0::BIGINT', '3::BIGINT'))} " + O.rounded(f"SELECT * FROM r{STEPS}"))
 
 
-def mixed(f):
-    def go(spark, d):
-        g = nation(spark, d)
-        return f(spark, g, T.mix_transition(g, ALPHA).stored())
-
-    return go
-
-
 MIXED = f"WITH {O.NATION}, {O.P}, {O.mix(ALPHA)}, "
 FLOWED = f"WITH {O.EVENT}, {O.P}, {O.FLOW}, "
 simple("rw2", mixed(lambda s, g, m: M.walk_rank(g, m, stop=STOP).state), MIXED + f"{O.edge_steps(STEPS, 1.0, O.UNIFORM, 0.0)} " + O.rounded(f"SELECT q, dst AS id, sum(s) AS r FROM s{STEPS} GROUP BY ALL"))
@@ -202,12 +160,12 @@ simple("link_pred", lambda s, d: A.predict_links(g := B.succession(B.event_key_v
 
 
 def later_links(spark, d, order: int):
-    """Co-purchase links after 1999 predicted from those before: scores of non-neighbours, marked by truth."""
+    """Co-purchase links after 1999 predicted from those before: scores of non-neighbours of up to a thousand queries, marked by truth."""
     g = B.co_purchase(spark, d, 2, before="1999-01-01").stored()
     new = B.co_purchase(spark, d, 1, since="1999-01-01").edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
-    q = R.degrees(g).orderBy(F.desc("out_n"), "id").limit(20).select("id")
+    q = kept(A.sample_queries(g, 1000))
     scores = M.restart_walk(g, q, None if order == 1 else T.FactoredMix(g, ALPHA), c=C, stop=STOP).state
-    # candidates are all non-neighbours of the twenty queries, reached or not
+    # candidates are all non-neighbours of the stated queries, reached or not
     every = g.nodes.join(F.broadcast(q.select(F.col("id").alias("query_id"))), F.col("id") != F.col("query_id"))
     scored = A.non_neighbours(g, every).join(scores, ["query_id", "id"], "left").join(new.withColumn("hit", F.lit(True)).distinct(), ["query_id", "id"], "left")
     return scored.select("query_id", "id", F.coalesce("r", F.lit(0.0)).alias("r"), F.coalesce("hit", F.lit(False)).alias("positive"))
@@ -228,7 +186,7 @@ GRADES = "gains AS (SELECT l_suppkey % 25 AS id, ntile(5) OVER (ORDER BY sum(l_q
 
 def nation_grades(spark, d):
     total = B.table(spark, d, "lineitem").groupBy((F.col("l_suppkey") % 25).alias("id")).agg(F.sum("l_quantity").alias("v"))
-    return total.select("id", F.ntile(5).over(Window.orderBy("v", F.desc("id"))).cast("long").alias("g"))
+    return B.graded(total, "v").select("id", F.col("grade").alias("g"))
 
 
 _TERM = "(pow(2.0, g) - 1) / (ln(1.0 + {}) / ln(2.0))"
@@ -315,7 +273,7 @@ simple("tumbling_counts", lambda s, d: B.table(s, d, "events").groupBy(F.window(
 simple("edges_new", lambda s, d: (x := A.time_split(B.first_dates(s, d), "ts", "1999-01-01"))[1].select("src", "dst"), f"WITH {O.TRADES} SELECT o_custkey AS src, l_suppkey AS dst FROM trades GROUP BY 1, 2 HAVING min(o_orderdate) >= TIMESTAMP '1999-01-01'")
 simple("mass_rollup", mixed(lambda s, g, m: M.pagerank(g, m, c=C, stop=STOP).state.groupBy("query_id", "id").agg(F.sum("r").alias("r")).rollup((F.col("id") % 5).alias("region")).agg(F.sum("r").alias("mass"))), MIXED + f"{O.edge_steps(STEPS, C, O.UNIFORM)}, rr AS ({O.recovered(STEPS, C)}) SELECT id % 5 AS region, round(sum(r), 6) AS mass FROM rr GROUP BY ROLLUP (1)")
 simple("common_nb", lambda s, d: (e := nation(s, d).edges).select(F.col("src").alias("a"), "dst").join(e.select(F.col("src").alias("b"), "dst"), "dst").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n")), f"WITH {O.NATION} SELECT x.src AS a, y.src AS b, count(*) AS n FROM e x JOIN e y ON x.dst = y.dst AND x.src < y.src GROUP BY 1, 2")
-simple("degree_rank", lambda s, d: R.degrees(nation(s, d)).select("id", F.rank().over(Window.orderBy(F.desc("w_in"), "id")).cast("long").alias("rank")), f"WITH {O.NATION} SELECT id, rank() OVER (ORDER BY coalesce(w, 0) DESC, id) AS rank FROM nodes LEFT JOIN (SELECT dst, sum(w) AS w FROM e GROUP BY 1) ON id = dst")
+simple("degree_rank", lambda s, d: R.numbered(R.degrees(nation(s, d)).select("id", "w_in"), [F.desc("w_in"), "id"], "rank").select("id", "rank"), f"WITH {O.NATION} SELECT id, rank() OVER (ORDER BY coalesce(w, 0) DESC, id) AS rank FROM nodes LEFT JOIN (SELECT dst, sum(w) AS w FROM e GROUP BY 1) ON id = dst")
 
 
 @query("gap_trigrams", f"WITH {O.STATE_VISITS}, t AS (SELECT node AS i, ts AS t0, lead(node, 1) OVER w AS j, lead(node, 2) OVER w AS k, lead(ts, 2) OVER w AS t2 FROM visits WINDOW w AS (PARTITION BY seq_id ORDER BY ts, event_id)) SELECT i, j, k, count(*) AS cnt FROM t WHERE k IS NOT NULL AND t2 - t0 <= INTERVAL 2 DAY GROUP BY ALL")
@@ -338,32 +296,32 @@ def stream_trigrams(spark, d):
 def supplier_gains(spark, d, k: int) -> DataFrame:
     """Suppliers by quantity sold: the first k are listed, fifths are grades."""
     v = B.supplier_revenue(spark, d)
-    return v.select("id", (F.row_number().over(Window.orderBy(F.desc("revenue"), "id")) <= k).cast("long").alias("listed"), "grade")
+    return v.select("id", (F.col("rank") > v.count() - k).cast("long").alias("listed"), "grade")
 
 
 @query("w1_ranking_rivals")
 def w1(spark, d):
     g, flow, _ = W.flow_models(B.supplier_visits(spark, d))
-    return W.ranking_rivals(g, flow, supplier_gains(spark, d, 20), k=20, c=C, stop=Stop(exact_steps=4, cut_every=2))
+    return W.ranking_rivals(g, flow, supplier_gains(spark, d, 20), k=20, c=C, stop=Stop(exact_steps=8, cut_every=2))
 
 
 @query("w2_topk_quality")
 def w2(spark, d):
+    """All states are queries."""
     visits = B.event_visits(spark, d)
     g, flow, back = W.flow_models(visits)
-    q = seeds(spark, "click/0", "view/1")
-    return W.topk_quality(W.proximity_scores(g, q, flow, back, c_walk=C, c_pair=CS, steps=4), W.hub_pairs(visits, q), 20)
+    return W.topk_quality(W.proximity_scores(g, g.nodes, flow, back, c_walk=C, c_pair=CS, steps=4), W.hub_pairs(visits, g.nodes), 20)
 
 
 @query("w3_follower_links")
 def w3(spark, d):
+    """Up to a thousand keys are queries: all hundred of them."""
     visits = B.event_key_visits(spark, d)
     early, late = A.time_split(visits, "ts", "2024-01-16")
-    g, flow, _ = W.flow_models(early)
+    g, flow, back = W.flow_models(early)
     later = B.succession(late).edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
-    q = R.degrees(g).orderBy(F.desc("out_n"), "id").limit(20).select("id").transform(kept)
-    scores = {f"order {o}": M.restart_walk(g, q, m, c=C, stop=Stop(exact_steps=4)).state for o, m in ((1, None), (2, flow))}
-    return W.link_quality(g, q, scores, later, 10)
+    q = kept(A.sample_queries(g, 1000))
+    return W.link_quality(g, q, W.proximity_scores(g, q, flow, back, c_walk=C, c_pair=CS, steps=4), later, 10)
 
 
 @query("w4_community_nation")
@@ -373,28 +331,66 @@ def w4_nation(spark, d):
     return W.community_quality(g, member, g.nodes, (0.0, ALPHA), steps=4, max_size=25)
 
 
+ALPHAS = tuple(k / 10 for k in range(10))
+
+
+@query("w4_community_labels")
+def w4_labels(spark, d):
+    """The neighbour graph by label, every vector a query."""
+    v = B.table(spark, d, "embeddings")
+    g = A.knn_graph(v, 20).stored()
+    member = v.select(F.col("vec_id").alias("id"), F.col("label").cast("long").alias("comm"))
+    return W.community_quality(g, member, kept(A.sample_queries(g, 1000)), (0.0, ALPHA), steps=4, max_size=60)
+
+
+@query("w4_community_brand")
+def w4_brand(spark, d):
+    """Parts bought together, by brand."""
+    g = B.co_purchase(spark, d).stored()
+    brands = B.table(spark, d, "part").select(F.col("p_partkey").alias("id"), F.xxhash64("p_brand").alias("comm"))
+    return W.community_quality(g, brands, kept(A.sample_queries(g, 1000)), (0.0, ALPHA), steps=4, max_size=60)
+
+
 @query("w5_alpha_neighbours")
 def w5(spark, d):
+    """Ten strengths of mixing; queries are up to two hundred vectors drawn by a hash."""
     v = B.table(spark, d, "embeddings")
     g = A.knn_graph(v, 20).stored()
     member = v.select(F.col("vec_id").alias("id"), F.col("label").cast("long").alias("comm"))
-    return W.community_quality(g, member, member.where("id % 50 = 0").select("id"), (0.0, ALPHA, 0.5), steps=4, max_size=60)
+    return W.community_quality(g, member, kept(A.sample_queries(g, 200)), ALPHAS, steps=4, max_size=60)
+
+
+simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.1, 0.3, 0.5, 0.7), n=2048, m=20_480, queries=100))
 
 
-simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.3, 0.5), n=512, m=7680, size=32, queries=16))
+@query("w7_copurchase_links")
+def w7(spark, d):
+    """Each measure in both orders; queries are up to a hundred parts drawn by a hash."""
+    g = B.co_purchase(spark, d, 2, before="1999-01-01").stored()
+    later = B.co_purchase(spark, d, 1, since="1999-01-01").edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
+    q, model = kept(A.sample_queries(g, 100)), T.FactoredMix(g, ALPHA)
+    return W.link_quality(g, q, W.proximity_scores(g, q, model, model, c_walk=C, c_pair=CS, steps=4), later, 10)
 
 
 @query("w8_label_rounds")
 def w8(spark, d):
     v = B.table(spark, d, "embeddings")
-    return W.label_rounds(A.knn_graph(v, 20).stored(), v.select(F.col("vec_id").alias("id"), F.col("label").alias("y")), rounds=3, steps=4)
+    return W.label_rounds(A.knn_graph(v, 20).stored(), v.select(F.col("vec_id").alias("id"), F.col("label").alias("y")), rounds=20, steps=4)
+
 
+@query("w8_label_measures")
+def w8_measures(spark, d):
+    """Nearest labels by each measure in both orders, on a planted graph whose communities are the labels."""
+    g, member = G.planted_uneven(spark, 512, 5_120, 0.3, least=32, most=128)
+    g = g.symmetric().stored()
+    return W.label_measures(g, member.withColumnRenamed("comm", "y"), labelled=40, rounds=3, steps=4)
 
-simple("w9_walk_cost", lambda s, d: W.walk_cost({"co-purchase": B.co_purchase(s, d).stored(), "event keys": B.succession(B.event_key_visits(s, d)).stored()}, tol=1e-4))
-simple("w10_pair_cost", lambda s, d: W.pair_cost({"co-purchase": B.co_purchase(s, d).stored()}, eta=5))
-simple("w11_walk_cost_synthetic", lambda s, d: W.walk_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (10, 11)}, tol=1e-4))
-simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (5, 6)}, eta=4, paths_per_node=40, all_nodes=True))
-simple("w13_sampler_race", lambda s, d: W.sampler_race("nation", nation(s, d), seeds=seeds(s, 0, 3), paths=(100, 400), eta=4))
+
+simple("w9_walk_cost", lambda s, d: W.walk_cost({"co-purchase": B.co_purchase(s, d).stored(), "event keys": B.succession(B.event_key_visits(s, d)).stored()}, queries=10, tol=1e-4))
+simple("w10_pair_cost", lambda s, d: W.pair_cost({"event keys": B.succession(B.event_key_visits(s, d)).stored()}, queries=10, eta=20))
+simple("w11_walk_cost_synthetic", lambda s, d: W.walk_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (12, 14, 16)}, queries=4, tol=1e-4, stored=False))
+simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (6, 8)}, eta=8, all_nodes=True))
+simple("w13_sampler_race", lambda s, d: W.sampler_race("2^9", g := G.rmat(s, 9, 10 << 9, mode="fast").stored(), seeds=kept(A.sample_queries(g, 2)), one=(1_000, 10_000, 100_000), two=(10, 100), eta=6))
 simple("community_peel", lambda s, d: K.f_score(A.community_peel(*planted_scores(s, 2)[::2], max_size=40), planted_scores(s, 2)[1]))
 
 # -- more of the algebra, sources, windows and functions ---------------------------------------------
@@ -518,3 +514,5 @@ ORACLE_SQL |= {
     # six steps of the edge recursion and the last one to nodes: paths of up to seven hops each way
     "sr2_toy": _TOY_REV + _hops(7) + _SERIES.format(weight=_FALL, meet="a.t = b.t"),
 }
+
+import walkprox.more_queries  # noqa: E402, F401  registers its own

@@ -1,9 +1,7 @@
-"""Readers that Spark SQL can name: ``spark.read.format("quadrant_edges")`` draws a random graph, ``"edge_lines"`` reads text edge lists."""
+"""A reader that Spark SQL can name: ``spark.read.format("quadrant_edges")`` draws a random graph. Edge lists in files are read by ``edge_list``."""
 
 from __future__ import annotations
 
-import glob
-import os
 from collections.abc import Iterator
 
 from pyspark.sql import SparkSession
@@ -54,45 +52,5 @@ class QuadrantEdges(DataSource):
         return _QuadrantReader(int(get("scale", 10)), int(get("edges", 10000)), odds, int(get("seed", 1)), int(get("slices", 8)))
 
 
-class _LinesPart(InputPartition):
-    def __init__(self, path: str, first: int, last: int):
-        self.path, self.first, self.last = path, first, last
-
-
-class _LinesReader(DataSourceReader):
-    def __init__(self, path: str, piece: int):
-        self.path, self.piece = path, piece
-
-    def partitions(self) -> list[InputPartition]:
-        files = sorted(glob.glob(os.path.join(self.path, "[!._]*"))) if os.path.isdir(self.path) else sorted(glob.glob(self.path))
-        return [_LinesPart(f, a, a + self.piece) for f in files for a in range(0, max(1, os.path.getsize(f)), self.piece)]
-
-    def read(self, partition: _LinesPart) -> Iterator[tuple]:
-        with open(partition.path, "rb") as f:
-            f.seek(partition.first)
-            if partition.first:
-                f.seek(partition.first - 1)
-                f.readline()  # a line belongs to the piece that it starts in
-            while f.tell() < partition.last and (line := f.readline()):
-                part = line.split()
-                if len(part) >= 2 and not part[0].startswith(b"#"):
-                    yield int(part[0]), int(part[1]), float(part[2]) if len(part) > 2 else 1.0
-
-
-class EdgeLines(DataSource):
-    """Text lines ``src dst [w]`` of a file or folder that all workers can reach, split by bytes (option ``piece``)."""
-
-    @classmethod
-    def name(cls) -> str:
-        return "edge_lines"
-
-    def schema(self) -> str:
-        return "src long, dst long, w double"
-
-    def reader(self, schema) -> DataSourceReader:
-        return _LinesReader(self.options["path"].removeprefix("file://"), int(self.options.get("piece", 64 << 20)))
-
-
 def register(spark: SparkSession) -> None:
-    for kind in (QuadrantEdges, EdgeLines):
-        spark.dataSource.register(kind)
+    spark.dataSource.register(QuadrantEdges)

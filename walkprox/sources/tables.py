@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from walkprox.operators.graph import Graph
+from walkprox.operators.graph import Graph, numbered, parts_of_rank
+from walkprox.plans.iterate import kept
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -107,7 +108,20 @@ def first_dates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trades(spark, sf_dir).groupBy(F.col("o_custkey").alias("src"), F.col("l_suppkey").alias("dst")).agg(F.min("o_orderdate").alias("ts"))
 
 
+def graded(rows: DataFrame, value: str, parts: int = 5) -> DataFrame:
+    """``rows(id, value)`` with ``rank`` from the smallest value on (larger ids first) and ``grade``, even parts of the ranks."""
+    ranked = kept(numbered(rows, [value, F.desc("id")], "rank"))
+    return ranked.withColumn("grade", parts_of_rank(F.col("rank"), ranked.count(), parts))
+
+
 def supplier_revenue(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``id, revenue, grade``: fifths of suppliers by quantity sold."""
-    total = table(spark, sf_dir, "lineitem").groupBy(F.col("l_suppkey").alias("id")).agg(F.sum("l_quantity").alias("revenue"))
-    return total.withColumn("grade", F.ntile(5).over(Window.orderBy("revenue", F.desc("id"))).cast("long"))
+    """``id, revenue, rank, grade``: fifths of suppliers by quantity sold."""
+    return graded(table(spark, sf_dir, "lineitem").groupBy(F.col("l_suppkey").alias("id")).agg(F.sum("l_quantity").alias("revenue")), "revenue")
+
+
+def text_overlap(spark: SparkSession, sf_dir: str, least_chars: int = 6, least: int = 1) -> DataFrame:
+    """``src, dst, w``: benchmark items by the longer words that both hold, both ways."""
+    words = F.filter(F.split(F.lower("text"), "[^a-z]+"), lambda w: F.length(w) >= least_chars)
+    rows = table(spark, sf_dir, "benchmark").select("item_id", F.explode(F.array_distinct(words)).alias("word"))
+    pairs = rows.select(F.col("item_id").alias("src"), "word").join(rows.select(F.col("item_id").alias("dst"), "word"), "word").where("src != dst")
+    return pairs.groupBy("src", "dst").agg(F.count("*").cast("double").alias("w")).where(F.col("w") >= least)

@@ -10,6 +10,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from functools import reduce
+from statistics import median
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -22,7 +23,6 @@ from walkprox.operators import sampling as S
 from walkprox.operators.graph import Graph
 from walkprox.operators.transition import FactoredMix, StoredTransition, flow_transition, mix_transition, reverse_counts, trigrams
 from walkprox.plans.iterate import Stop, kept
-from walkprox.plans.planner import choose_mix
 from walkprox.sources.tables import succession
 
 
@@ -41,13 +41,13 @@ def flow_models(visits: DataFrame) -> tuple[Graph, StoredTransition, StoredTrans
 # -- ranking ----------------------------------------------------------------------------------
 
 
-def ranking_rivals(g: Graph, flow: StoredTransition, gains: DataFrame, *, k: int = 100, c: float = 0.85, multilinear_c: float = 0.45, alpha: float = 0.2, stop: Stop = Stop(tol=1e-6)) -> DataFrame:
-    """``method, ndcg_listed, ndcg_graded`` of four PageRanks; ``gains(id, listed, grade)``."""
+def ranking_rivals(g: Graph, flow: StoredTransition, gains: DataFrame, *, k: int = 100, c: float = 0.85, multilinear_c: float = 0.45, stop: Stop = Stop(tol=1e-6)) -> DataFrame:
+    """``method, ndcg_listed, ndcg_graded`` of four PageRanks, those of order 2 on one flow model; ``gains(id, listed, grade)``."""
     runs = {
         "order 1": M.pagerank(g, c=c, stop=stop).state,
         "order 2": M.pagerank(g, flow, c=c, stop=stop).state,
         "memory": M.memory_pagerank(g, flow, c=c, stop=stop).state,
-        "multilinear": M.multilinear_pagerank(g, choose_mix(g, alpha), c=multilinear_c, stop=stop).state,
+        "multilinear": M.multilinear_pagerank(g, flow, c=multilinear_c, stop=stop).state,
     }
 
     def both(scores: DataFrame) -> DataFrame:
@@ -110,14 +110,14 @@ def community_quality(g: Graph, member: DataFrame, seeds: DataFrame, alphas: tup
     return reduce(DataFrame.unionByName, out)
 
 
-def mixing_sweep(spark: SparkSession, mus: tuple[float, ...], *, n: int, m: int, size: int, queries: int, alpha: float = 0.2, seed: int = 1, finders: dict = FINDERS) -> DataFrame:
-    """``mu, finder, alpha, f, consistency`` on planted graphs of growing disorder."""
+def mixing_sweep(spark: SparkSession, mus: tuple[float, ...], *, n: int, m: int, queries: int, size: int | None = None, alpha: float = 0.2, steps: int = 8, seed: int = 1, finders: dict = FINDERS) -> DataFrame:
+    """``mu, finder, alpha, f, consistency`` on planted graphs of growing disorder: of even communities of a size, or of sizes and degrees by power laws."""
     out = []
     for mu in mus:
-        g, member = G.planted(spark, n, m, mu, size=size, seed=seed, mode="fast")
-        g = g.stored()
-        seeds = kept(g.nodes.orderBy(F.xxhash64("id"), "id").limit(queries))
-        out.append(community_quality(g, member, seeds, (0.0, alpha), max_size=3 * size, finders=finders).select(F.lit(mu).alias("mu"), "*"))
+        g, member = G.planted(spark, n, m, mu, size=size, seed=seed, mode="fast") if size else G.planted_uneven(spark, n, m, mu, least=16, most=128, seed=seed)
+        g, member = g.stored(), kept(member)
+        seeds = kept(A.sample_queries(g, queries))
+        out.append(community_quality(g, member, seeds, (0.0, alpha), steps=steps, max_size=3 * size if size else 128, finders=finders).select(F.lit(mu).alias("mu"), "*"))
     return reduce(DataFrame.unionByName, out)
 
 
@@ -142,13 +142,34 @@ def label_rounds(g: Graph, labels: DataFrame, *, labelled: int = 20, rounds: int
     return reduce(DataFrame.unionByName, out)
 
 
+def label_measures(g: Graph, labels: DataFrame, *, labelled: int = 20, rounds: int = 3, alpha: float = 0.2, steps: int = 4) -> DataFrame:
+    """``method, accuracy, rounds``: the label of the nearest labelled node by walk, SimRank and SimRank*, of both orders."""
+    picks = kept(reduce(DataFrame.unionByName, [A.pick_labelled(labels, labelled, seed=k).select(F.lit(k).alias("round"), "id", "y") for k in range(1, rounds + 1)]))
+    seeds, model = kept(picks.select("id").distinct()), FactoredMix(g, alpha)
+    commonest = labels.groupBy("y").count().orderBy(F.desc("count"), "y").limit(1).select("y").scalar()
+    asked = kept(labels.select("id", F.col("y").alias("truth")).join(F.broadcast(picks.select("round").distinct()), F.lit(True)).join(picks.select("round", "id"), ["round", "id"], "left_anti"))
+
+    def judge(scores: DataFrame) -> DataFrame:
+        near = scores.join(F.broadcast(picks.select("round", F.col("id").alias("query_id"), "y")), "query_id")
+        best = near.groupBy("round", "id").agg(F.max(F.struct(F.round("r", 9).alias("r"), (-F.col("query_id")).alias("q"), "y")).alias("b"))
+        judged = asked.join(best, ["round", "id"], "left").select("round", (F.coalesce(F.col("b")["y"], commonest) == F.col("truth")).cast("double").alias("hit"))
+        return judged.groupBy("round").agg(F.avg("hit").alias("a")).agg(F.avg("a").alias("accuracy"), F.count("*").alias("rounds"))
+
+    # undirected, so that the model of the reversed graph is the same
+    return tagged({name: judge(kept(s.select("query_id", "id", "r"))) for name, s in proximity_scores(g, seeds, model, model, steps=steps).items()})
+
+
 # -- cost against error -----------------------------------------------------------------------------
 
 
-def timed(make: Callable[[], DataFrame]) -> tuple[DataFrame, float]:
-    """The rows, stored, and the seconds it took to make and store them."""
-    began = time.perf_counter()
-    return kept(make().select("query_id", "id", "r")), time.perf_counter() - began
+def timed(make: Callable[[], DataFrame], repeats: int = 3) -> tuple[DataFrame, float]:
+    """The rows, stored, and the median of the seconds it took to make and store them, after one run to warm up."""
+    took = []
+    for _ in range(repeats + 1):
+        began = time.perf_counter()
+        rows = kept(make().select("query_id", "id", "r"))
+        took.append(time.perf_counter() - began)
+    return rows, median(took[1:])
 
 
 def _cost_rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:
@@ -159,49 +180,56 @@ def _gap(exact: DataFrame, approx: DataFrame) -> float:
     return float(K.rel_l1(exact, approx).agg(F.avg("rel_l1")).first()[0])
 
 
-def walk_cost(graphs: dict[str, Graph], *, queries: int = 4, alpha: float = 0.2, c: float = 0.6, tol: float = 1e-6, paths_per_node: int = 4) -> DataFrame:
-    """``graph, method, nodes, edges, paths, seconds, rel_l1``: order-2 restart walks by iteration, stored and factored, and by sampling."""
+def walk_cost(graphs: dict[str, Graph], *, queries: int = 4, alpha: float = 0.2, c: float = 0.6, tol: float = 1e-6, paths_per_node: int = 4, stored: bool = True, joins: bool = False, repeats: int = 1) -> DataFrame:
+    """``graph, method, nodes, edges, paths, seconds, rel_l1``: order-2 restart walks of all queries together, by iteration and by sampling.
+
+    ``stored`` adds both on the stored transition table, ``joins`` the sampler that a graph too large for the kernel takes.
+    """
     rows = []
     for name, g in graphs.items():
         spark, n, m = g.edges.sparkSession, g.nodes.count(), g.edges.count()
-        seeds = kept(g.edges.groupBy("src").count().orderBy(F.desc("count"), "src").limit(queries).select(F.col("src").alias("id")))
-        model = mix_transition(g, alpha).stored()
-        exact, took = timed(lambda: M.restart_walk(g, seeds, model, c=c, stop=Stop(tol=tol)).state)
-        rows.append((name, "iteration, stored", n, m, 0, took, 0.0))
-        factored, took = timed(lambda: M.restart_walk(g, seeds, FactoredMix(g, alpha), c=c, stop=Stop(tol=tol)).state)
-        rows.append((name, "iteration, factored", n, m, 0, took, _gap(exact, factored)))
-        sampled, took = timed(lambda: S.restart_walk_sampled(g, seeds, model, c=c, n_paths=paths_per_node * n, mode="fast"))
-        rows.append((name, "sampling, stored", n, m, paths_per_node * n, took, _gap(exact, sampled)))
-        sampled, took = timed(lambda: S.restart_walk_sampled(g, seeds, FactoredMix(g, alpha), c=c, n_paths=paths_per_node * n, mode="fast"))
-        rows.append((name, "sampling, factored", n, m, paths_per_node * n, took, _gap(exact, sampled)))
+        seeds = kept(A.sample_queries(g, queries))
+        mix, paths = FactoredMix(g, alpha), paths_per_node * n
+        exact, took = timed(lambda: M.restart_walk(g, seeds, mix, c=c, stop=Stop(tol=tol)).state, repeats)
+        rows.append((name, "iteration, factored", n, m, 0, took, 0.0))
+        ways = {"sampling, factored": (mix, "fast")} | ({"sampling, factored, by joins": (mix, "portable")} if joins else {})
+        if stored:
+            model = mix_transition(g, alpha).stored()
+            other, took = timed(lambda: M.restart_walk(g, seeds, model, c=c, stop=Stop(tol=tol)).state, repeats)
+            rows.append((name, "iteration, stored", n, m, 0, took, _gap(exact, other)))
+            ways["sampling, stored"] = (model, "fast")
+        for way, (model, mode) in ways.items():
+            sampled, took = timed(lambda: S.restart_walk_sampled(g, seeds, model, c=c, n_paths=paths, mode=mode), repeats)
+            rows.append((name, way, n, m, paths, took, _gap(exact, sampled)))
     return _cost_rows(spark, rows)
 
 
-def pair_cost(graphs: dict[str, Graph], *, queries: int = 2, alpha: float = 0.2, c: float = 0.6, eta: int = 8, paths_per_node: int = 4, all_nodes: bool = False) -> DataFrame:
+def pair_cost(graphs: dict[str, Graph], *, queries: int = 2, alpha: float = 0.2, c: float = 0.6, eta: int = 8, paths_per_node: int = 4, all_nodes: bool = False, repeats: int = 1) -> DataFrame:
     """The same for order-2 SimRank: the series against the one-sided sampler, for some queries or for every node."""
     rows = []
     for name, g in graphs.items():
         spark, n, m = g.edges.sparkSession, g.nodes.count(), g.edges.count()
-        seeds = g.nodes if all_nodes else kept(g.edges.groupBy("src").count().orderBy(F.desc("count"), "src").limit(queries).select(F.col("src").alias("id")))
+        seeds = g.nodes if all_nodes else kept(A.sample_queries(g, queries))
         model = mix_transition(g.reverse(), alpha).stored()
-        exact, took = timed(lambda: M.simrank_from(g, seeds, model, c=c, eta=eta))
+        exact, took = timed(lambda: M.simrank_from(g, seeds, model, c=c, eta=eta), repeats)
         rows.append((name, "series", n, m, 0, took, 0.0))
-        sampled, took = timed(lambda: S.meeting_sampled(g, seeds, model, c=c, eta=eta, n_paths=paths_per_node * n, mode="fast"))
+        sampled, took = timed(lambda: S.meeting_sampled(g, seeds, model, c=c, eta=eta, n_paths=paths_per_node * n, mode="fast"), repeats)
         rows.append((name, "one-sided", n, m, paths_per_node * n, took, _gap(exact, sampled)))
     return _cost_rows(spark, rows)
 
 
-def sampler_race(name: str, g: Graph, *, seeds: DataFrame, paths: tuple[int, ...], c: float = 0.6, eta: int = 6) -> DataFrame:
-    """One-sided and two-sided SimRank samplers at several path counts, each against the form that it estimates."""
+def sampler_race(name: str, g: Graph, *, seeds: DataFrame, one: tuple[int, ...], two: tuple[int, ...], c: float = 0.6, eta: int = 6, repeats: int = 1) -> DataFrame:
+    """One-sided and two-sided SimRank samplers, each at its own path counts and against the form that it estimates: the errors of the two lists overlap, so times can be read at equal error."""
     n, m = g.nodes.count(), g.edges.count()
     series = kept(M.simrank_from(g, seeds, c=c, eta=eta))
-    pinned = kept(M.simrank(g, c=c, form="pinned", stop=Stop(exact_steps=eta, cut_every=2)).state.join(seeds.select(F.col("id").alias("query_id")), "query_id", "left_semi"))
+    pinned = kept(M.simrank(g, c=c, form="pinned", stop=Stop(exact_steps=eta, cut_every=1)).state.join(seeds.select(F.col("id").alias("query_id")), "query_id", "left_semi"))
     rows = []
-    for k in paths:
-        one, took = timed(lambda: S.meeting_sampled(g, seeds, c=c, eta=eta, n_paths=k, mode="fast"))
-        rows.append((name, "one-sided", n, m, k, took, _gap(series, one)))
-        two, took = timed(lambda: S.simrank_two_sided(g, seeds, c=c, eta=eta, n_paths=k, mode="fast"))
-        rows.append((name, "two-sided", n, m, k, took, _gap(pinned, two)))
+    for k in one:
+        found, took = timed(lambda: S.meeting_sampled(g, seeds, c=c, eta=eta, n_paths=k, mode="fast"), repeats)
+        rows.append((name, "one-sided", n, m, k, took, _gap(series, found)))
+    for k in two:
+        found, took = timed(lambda: S.simrank_two_sided(g, seeds, c=c, eta=eta, n_paths=k, mode="fast"), repeats)
+        rows.append((name, "two-sided", n, m, k, took, _gap(pinned, found)))
     return _cost_rows(g.edges.sparkSession, rows)
 
 
