@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from walkprox.llm.common import shuffle_partitions, stored
+from walkprox.llm.common import release, shuffle_partitions, stored
 from walkprox.llm.components import UnionFind, connected_components
 from walkprox.llm.pretokens import text_slices
 from walkprox.llm.shingles import band_hashes, choose_bands, set_keys, shingle_sets
@@ -43,6 +43,7 @@ def _signatures(docs: DataFrame, id_col: str, text_col: str, width: int, bands:
                 listed = pa.ListArray.from_arrays(pa.array(stops), pa.array(flat.view(np.int64)))
                 own = [batch.column(i).slice(at, len(texts)) for i in (0, 2)]
                 yield pa.RecordBatch.from_arrays([*own, pa.array(s1.view(np.int64), mask=none), pa.array(s2.view(np.int64), mask=none), pa.array(sizes), listed], names=["key", "t", "s1", "s2", "n", "bands"])
+        release()
 
     slim = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text"), text_name(text_col).alias("t"))
     return slim.mapInArrow(sign, "key long, t long, s1 long, s2 long, n long, bands array<long>")
@@ -64,6 +65,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, width:
                 if len(sizes):
                     stops = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
                     yield pa.RecordBatch.from_arrays([*(pa.array(x.view(np.int64)) for x in set_keys(sets, sizes)), pa.ListArray.from_arrays(pa.array(stops), pa.array(sets.view(np.int64)))], names=["s1", "s2", "shingles"])
+        release()
 
     slim = docs.select(F.col(id_col).cast("long").alias("key"), text_name(text_col).alias("t"), F.col(text_col).alias("text"))
     slim = slim.join(wanted.select(F.col("rep").alias("r"), F.col("rep_t").alias("rt")), F.expr("key <=> r AND t = rt"), "left_semi").select("text")

@@ -22,6 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from walkprox.llm.common import release
 from walkprox.llm.pretokens import encoder, text_slices, vocabulary_path
 
 PIECES = "start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long"
@@ -155,6 +156,7 @@ def pack_documents(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", *, id
             for part in [sequence] if sum(p[2] for p in sequence) == capacity else binary_parts(sequence):
                 put(part)
         yield flush()
+        release()
 
     out = slim.mapInArrow(pack, f"{kinds}, {PIECES}")
     return out.select(*[F.col(f"k{i}").alias(c) for i, c in enumerate(kept)], *[x.split()[0] for x in PIECES.split(", ")])

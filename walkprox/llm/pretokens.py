@@ -54,7 +54,7 @@ class HashTable:
 
     def add(self, hashes: np.ndarray, values: np.ndarray) -> None:
         """Hashes must be distinct and new."""
-        while (self.size + len(hashes)) * 2 > len(self.keys):
+        while (self.size + len(hashes)) * 3 > len(self.keys) * 2:
             full = self.keys != 0
             keys, vals = self.keys[full], self.values[full]
             self.bits += 1
