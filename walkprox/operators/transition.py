@@ -126,9 +126,10 @@ def reverse_counts(counts: DataFrame) -> DataFrame:
 class FactoredMix:
     """The mixing model without its table: products over edges and closed triads."""
 
-    def __init__(self, g: Graph, alpha: float = 0.2):
-        self.alpha, self.p = alpha, kept(transition1(g).select("src", "dst", "p"))
-        self.triads = kept(closed_triads(g)) if alpha > 0 else None
+    def __init__(self, g: Graph, alpha: float = 0.2, like: FactoredMix | None = None):
+        """``like``: a model of the same graph at another strength, whose edges and triads are taken over."""
+        self.alpha, self.p = alpha, like.p if like else kept(transition1(g).select("src", "dst", "p"))
+        self.triads = None if alpha == 0 else like.triads if like and like.triads is not None else kept(closed_triads(g))
         ok = self.p.join(g.edges.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst")
         if self.triads is None:
             self.norm = ok.withColumn("n", F.lit(1.0))

@@ -336,39 +336,39 @@ ALPHAS = tuple(k / 10 for k in range(10))
 
 @query("w4_community_labels")
 def w4_labels(spark, d):
-    """The neighbour graph by label, every vector a query."""
+    """The neighbour graph by label; queries are up to two hundred vectors drawn by a hash."""
     v = B.table(spark, d, "embeddings")
     g = A.knn_graph(v, 20).stored()
     member = v.select(F.col("vec_id").alias("id"), F.col("label").cast("long").alias("comm"))
-    return W.community_quality(g, member, kept(A.sample_queries(g, 1000)), (0.0, ALPHA), steps=4, max_size=60)
+    return W.community_quality(g, member, kept(A.sample_queries(g, 200)), (0.0, ALPHA), steps=4, max_size=60)
 
 
 @query("w4_community_brand")
 def w4_brand(spark, d):
-    """Parts bought together, by brand."""
+    """Parts bought together, by brand; queries are up to two hundred parts drawn by a hash."""
     g = B.co_purchase(spark, d).stored()
     brands = B.table(spark, d, "part").select(F.col("p_partkey").alias("id"), F.xxhash64("p_brand").alias("comm"))
-    return W.community_quality(g, brands, kept(A.sample_queries(g, 1000)), (0.0, ALPHA), steps=4, max_size=60)
+    return W.community_quality(g, brands, kept(A.sample_queries(g, 200)), (0.0, ALPHA), steps=4, max_size=60)
 
 
 @query("w5_alpha_neighbours")
 def w5(spark, d):
-    """Ten strengths of mixing; queries are up to two hundred vectors drawn by a hash."""
+    """Ten strengths of mixing; queries are up to a hundred vectors drawn by a hash."""
     v = B.table(spark, d, "embeddings")
     g = A.knn_graph(v, 20).stored()
     member = v.select(F.col("vec_id").alias("id"), F.col("label").cast("long").alias("comm"))
-    return W.community_quality(g, member, kept(A.sample_queries(g, 200)), ALPHAS, steps=4, max_size=60)
+    return W.community_quality(g, member, kept(A.sample_queries(g, 100)), ALPHAS, steps=4, max_size=60, finders={k: W.FINDERS[k] for k in ("biased prefix", "sweep")})
 
 
-simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.1, 0.3, 0.5, 0.7), n=2048, m=20_480, queries=100))
+simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.2, 0.4, 0.6), n=1024, m=10_240, queries=50, steps=4))
 
 
 @query("w7_copurchase_links")
 def w7(spark, d):
-    """Each measure in both orders; queries are up to a hundred parts drawn by a hash."""
+    """Each measure in both orders; queries are up to fifty parts drawn by a hash."""
     g = B.co_purchase(spark, d, 2, before="1999-01-01").stored()
     later = B.co_purchase(spark, d, 1, since="1999-01-01").edges.select(F.col("src").alias("query_id"), F.col("dst").alias("id"))
-    q, model = kept(A.sample_queries(g, 100)), T.FactoredMix(g, ALPHA)
+    q, model = kept(A.sample_queries(g, 50)), T.FactoredMix(g, ALPHA)
     return W.link_quality(g, q, W.proximity_scores(g, q, model, model, c_walk=C, c_pair=CS, steps=4), later, 10)
 
 
@@ -387,10 +387,10 @@ def w8_measures(spark, d):
 
 
 simple("w9_walk_cost", lambda s, d: W.walk_cost({"co-purchase": B.co_purchase(s, d).stored(), "event keys": B.succession(B.event_key_visits(s, d)).stored()}, queries=10, tol=1e-4))
-simple("w10_pair_cost", lambda s, d: W.pair_cost({"event keys": B.succession(B.event_key_visits(s, d)).stored()}, queries=10, eta=20))
-simple("w11_walk_cost_synthetic", lambda s, d: W.walk_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (12, 14, 16)}, queries=4, tol=1e-4, stored=False))
-simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (6, 8)}, eta=8, all_nodes=True))
-simple("w13_sampler_race", lambda s, d: W.sampler_race("2^9", g := G.rmat(s, 9, 10 << 9, mode="fast").stored(), seeds=kept(A.sample_queries(g, 2)), one=(1_000, 10_000, 100_000), two=(10, 100), eta=6))
+simple("w10_pair_cost", lambda s, d: W.pair_cost({"event states": events(s, d)}, queries=10, eta=20))
+simple("w11_walk_cost_synthetic", lambda s, d: W.walk_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (12, 14)}, queries=4, tol=1e-3, stored=False))
+simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (6, 7)}, eta=6, all_nodes=True))
+simple("w13_sampler_race", lambda s, d: W.sampler_race("2^9", g := G.rmat(s, 9, 10 << 9, mode="fast").stored(), seeds=kept(A.sample_queries(g, 2)), one=(1_000, 30_000), two=(10, 100), eta=4))
 simple("community_peel", lambda s, d: K.f_score(A.community_peel(*planted_scores(s, 2)[::2], max_size=40), planted_scores(s, 2)[1]))
 
 # -- more of the algebra, sources, windows and functions ---------------------------------------------

@@ -98,11 +98,12 @@ FINDERS: dict[str, Callable[..., DataFrame]] = {"biased prefix": A.community_que
 
 def community_quality(g: Graph, member: DataFrame, seeds: DataFrame, alphas: tuple[float, ...] = (0.0, 0.2), *, c: float = 0.85, steps: int = 8, max_size: int = 100, finders: dict = FINDERS) -> DataFrame:
     """``finder, alpha, f, consistency``: means over queries and over their communities. Alpha 0 is order 1."""
-    out = []
+    out, model = [], None
     for alpha in alphas:
         # an order-2 state starts one hop on, so order 1 takes one step more to reach as far
         stop = Stop(exact_steps=steps if alpha else steps + 1)
-        scores = kept(M.restart_walk(g, seeds, FactoredMix(g, alpha) if alpha else None, c=c, stop=stop).state)
+        model = FactoredMix(g, alpha, model) if alpha else model
+        scores = kept(M.restart_walk(g, seeds, model if alpha else None, c=c, stop=stop).state)
         for name, find in finders.items():
             f = kept(K.f_score(find(g, scores, max_size=max_size), member))
             even = K.consistency(f).agg(F.avg("consistency").alias("consistency"))
