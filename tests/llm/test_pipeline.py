@@ -147,4 +147,4 @@ def test_stages_on_odd_tables(spark, tmp_path):
                 assert sorted((r.doc_id or -1, r.text or "") for r in out.collect()) == [(1, text), (2, ""), (3, "")]
             elif name in ("secret_scan", "mixing"):
                 assert {(r.doc_id, r.text, r.key) for r in out.collect()} == {(r[0], r[1], r[7]) for r in table}
-        assert corpus_pipeline.STAGES[-1][1](spark, docs, str(tmp_path)).count() == (5 if table else 0)
+        assert corpus_pipeline.STAGES[-1][1](spark, docs, str(tmp_path)).where("start = 0").count() == len(table)
