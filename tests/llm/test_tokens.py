@@ -49,6 +49,14 @@ def test_pretokens_that_polynomial_hashes_confuse():
         assert encoder.counts(texts).tolist() == [len(TOKENIZER.encode(t, add_special_tokens=False).ids) for t in texts]
 
 
+def test_counts_of_many_new_pretokens_at_once():
+    text = " ".join(f"q{i}z" for i in range(30_000))
+    want = len(TOKENIZER.encode(text, add_special_tokens=False).ids)
+    known = lookup([" q1", "z"], np.array([1, 1], np.int32))
+    assert PretokenEncoder(PATH).counts([text]).tolist() == [want]
+    assert PretokenEncoder(PATH).counts([text, "", text], known).tolist() == [want, 0, want]
+
+
 def test_a_pretoken_never_stands_in_for_one_of_equal_hash():
     encoder = PretokenEncoder(PATH)
     tokens, _ = encoder.split(["one two three"])

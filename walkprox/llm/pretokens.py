@@ -307,7 +307,8 @@ class PretokenEncoder:
                 missed = frequent < 0
                 size[~missed] = known[1][frequent[~missed]]
             if missed.any():
-                size[missed] = self.lengths[self._words(tokens, missed)[missed]]
+                word = self._words(tokens, missed)[missed]  # first: the lengths may grow
+                size[missed] = self.lengths[word]
             sums = np.concatenate([[0], np.cumsum(size)])
             to = np.cumsum(per_text)
             np.add.at(out, at, sums[to] - sums[to - per_text])
