@@ -360,7 +360,7 @@ def w5(spark, d):
     return W.community_quality(g, member, kept(A.sample_queries(g, 100)), ALPHAS, steps=4, max_size=60, finders={k: W.FINDERS[k] for k in ("biased prefix", "sweep")})
 
 
-simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.2, 0.4, 0.6), n=1024, m=10_240, queries=50, steps=4))
+simple("w6_mixing_sweep", lambda s, d: W.mixing_sweep(s, (0.3, 0.6), n=512, m=5_120, queries=30, steps=4))
 
 
 @query("w7_copurchase_links")
@@ -387,9 +387,9 @@ def w8_measures(spark, d):
 
 
 simple("w9_walk_cost", lambda s, d: W.walk_cost({"co-purchase": B.co_purchase(s, d).stored(), "event keys": B.succession(B.event_key_visits(s, d)).stored()}, queries=10, tol=1e-4))
-simple("w10_pair_cost", lambda s, d: W.pair_cost({"event states": events(s, d)}, queries=10, eta=20))
+simple("w10_pair_cost", lambda s, d: W.pair_cost({"event states": events(s, d)}, queries=10, eta=20, repeats=0))
 simple("w11_walk_cost_synthetic", lambda s, d: W.walk_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (12, 14)}, queries=4, tol=1e-3, stored=False))
-simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (6, 7)}, eta=6, all_nodes=True))
+simple("w12_all_pairs_synthetic", lambda s, d: W.pair_cost({f"2^{k}": G.rmat(s, k, 10 << k, mode="fast").stored() for k in (5, 6)}, eta=5, all_nodes=True, repeats=0))
 simple("w13_sampler_race", lambda s, d: W.sampler_race("2^9", g := G.rmat(s, 9, 10 << 9, mode="fast").stored(), seeds=kept(A.sample_queries(g, 2)), one=(1_000, 30_000), two=(10, 100), eta=4))
 simple("community_peel", lambda s, d: K.f_score(A.community_peel(*planted_scores(s, 2)[::2], max_size=40), planted_scores(s, 2)[1]))
 

@@ -164,13 +164,13 @@ def label_measures(g: Graph, labels: DataFrame, *, labelled: int = 20, rounds: i
 
 
 def timed(make: Callable[[], DataFrame], repeats: int = 3) -> tuple[DataFrame, float]:
-    """The rows, stored, and the median of the seconds it took to make and store them, after one run to warm up."""
+    """The rows, stored, and the median of the seconds it took to make and store them, after one run to warm up; with no repeats, those of the one run."""
     took = []
     for _ in range(repeats + 1):
         began = time.perf_counter()
         rows = kept(make().select("query_id", "id", "r"))
         took.append(time.perf_counter() - began)
-    return rows, median(took[1:])
+    return rows, median(took[1:] or took)
 
 
 def _cost_rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:
