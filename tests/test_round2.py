@@ -2,6 +2,7 @@
 
 from fractions import Fraction
 
+from walkprox import workloads as W
 from walkprox.operators.graph import Graph
 from walkprox.operators.transition import flow_transition
 
@@ -14,3 +15,12 @@ def test_smoothed_shares_do_not_depend_on_the_order_of_summing(spark):
     rows = flow_transition(spark.createDataFrame([("i", "j", f"k{k}", n) for k, n in counts.items()], "i string, j string, k string, cnt long"), g, unseen="zero", smoothing=2.0).rows
     got, out, seen = {r.k: r.p for r in rows.collect()}, sum(weights.values()), sum(counts.values())
     assert got == {f"k{k}": float(Fraction(counts.get(k, 0) * out + 2 * w, out * (seen + 2))) for k, w in weights.items()}
+
+
+def test_link_quality_of_a_complete_graph_has_no_row(spark):
+    """Every node is a neighbour already, so no query has a candidate."""
+    edges = [(a, b) for a in range(4) for b in range(4) if a != b]
+    g, seeds = Graph.from_edges(spark.createDataFrame(edges, "src long, dst long")), spark.range(2)
+    scores = spark.createDataFrame([(0, 1, 0.5), (1, 2, 0.5)], "query_id long, id long, r double")
+    later = spark.createDataFrame([(0, 1)], "query_id long, id long")
+    assert W.link_quality(g, seeds, {"any": scores}, later).collect() == []
