@@ -4,7 +4,7 @@ from fractions import Fraction
 
 from walkprox import workloads as W
 from walkprox.operators.graph import Graph
-from walkprox.operators.transition import flow_transition
+from walkprox.operators.transition import factored_flow, flow_transition
 
 
 def test_smoothed_shares_do_not_depend_on_the_order_of_summing(spark):
@@ -24,3 +24,16 @@ def test_link_quality_of_a_complete_graph_has_no_row(spark):
     scores = spark.createDataFrame([(0, 1, 0.5), (1, 2, 0.5)], "query_id long, id long, r double")
     later = spark.createDataFrame([(0, 1)], "query_id long, id long")
     assert W.link_quality(g, seeds, {"any": scores}, later).collect() == []
+
+
+def test_a_flow_without_rows_for_unseen_edges_equals_the_stored_one(spark):
+    edges = [(a, b, float(1 + (a * 7 + b) % 5)) for a in range(7) for b in range(7) if (a * 3 + b) % 4] + [(3, 9, 1.0)]
+    g = Graph.from_edges(spark.createDataFrame(edges, "src long, dst long, w double"), w="w").stored()
+    counts = spark.createDataFrame([(0, 1, 2, 3), (0, 1, 3, 1), (2, 3, 4, 2), (5, 2, 0, 1)], "i long, j long, k long, cnt long")
+    stored, factored = flow_transition(counts, g).stored(), factored_flow(counts, g)
+    state = g.edges.selectExpr("src % 2 AS query_id", "src", "dst", "w / 7 AS s")
+    as_dict = lambda df: {tuple(r[:3]): round(r[3], 12) for r in df.collect()}
+    assert as_dict(factored.step(state)) == as_dict(stored.step(state)) and as_dict(factored.pull(state)) == as_dict(stored.pull(state))
+    assert sorted(map(tuple, factored.known().collect())) == sorted(map(tuple, stored.known().collect()))
+    # no row for a hop that no count backs
+    assert factored.seen.rows.count() == 4
