@@ -73,3 +73,12 @@ def test_small_graphs_are_walked_without_a_state_of_edges_by_queries(spark, monk
     monkeypatch.setattr(W.M, "restart_walk", by_joins)
     monkeypatch.setattr(kernel, "MOST_PAIRS", 10)
     assert run() == small
+
+
+def test_neighbours_do_not_depend_on_how_blocks_are_cut(spark, monkeypatch):
+    from walkprox.operators import applications as A
+
+    monkeypatch.setattr(A, "LINES", 7)
+    rows = spark.range(90).selectExpr("id AS vec_id", "array(float(id % 7), float(id * id % 11), float(id % 13)) AS embedding")
+    got = [sorted(map(tuple, A.knn_pairs(rows, 4, id_col="vec_id", vector_col="embedding", block_rows=n).collect())) for n in (20, 1000)]
+    assert got[0] == got[1] and len(got[0]) == 360
