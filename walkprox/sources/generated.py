@@ -4,9 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from walkprox.functions.walk_kernel import digest
+
 
 class _Range(InputPartition):
     def __init__(self, first: int, last: int):
@@ -52,5 +55,23 @@ class QuadrantEdges(DataSource):
         return _QuadrantReader(int(get("scale", 10)), int(get("edges", 10000)), odds, int(get("seed", 1)), int(get("slices", 8)))
 
 
+def quadrant_rows(keys: DataFrame, key: str, *, scale: int, odds: tuple[float, float, float] = (0.45, 0.15, 0.15), seed: int = 1) -> DataFrame:
+    """``src, dst, w``: one edge for each row of a table, drawn by its key with numpy in the tasks; null keys draw none."""
+
+    def draw(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        a, b, c = odds
+        for batch in batches:
+            own, src, dst = batch.column(0).to_numpy(), 0, 0
+            for level in range(scale):
+                u = digest(seed, own, level)
+                src, dst = 2 * src + (u >= a + b), 2 * dst + (((u >= a) & (u < a + b)) | (u >= a + b + c))
+            yield pa.RecordBatch.from_arrays([pa.array(src.astype("int64")), pa.array(dst.astype("int64")), pa.array(np.ones(len(own)))], names=["src", "dst", "w"])
+
+    return keys.select(F.col(key).cast("long")).where(F.col(key).isNotNull()).mapInArrow(draw, "src long, dst long, w double")
+
+
 def register(spark: SparkSession) -> None:
     spark.dataSource.register(QuadrantEdges)
