@@ -87,6 +87,7 @@ def test_neighbours_do_not_depend_on_how_blocks_are_cut(spark, monkeypatch):
 
 #: Queries that made their data up before, with the given table that they read now.
 READS = {
+    "tail_bound": "orders",
     "scan_quadrants": "orders",
     "sample_stats": "orders",
     "rmat": "orders",
