@@ -2,6 +2,7 @@
 
 from fractions import Fraction
 
+import numpy as np
 import pytest
 
 from walkprox import queries as Q
@@ -103,3 +104,49 @@ READS = {
 def test_query_reads_a_given_table(spark, name):
     files = Q.QUERIES[name](spark, "/root/testdata/sf0.001").inputFiles()
     assert any(READS[name] in f for f in files)
+
+
+def test_labels_made_whole_in_a_task_store_no_walks(spark, monkeypatch):
+    """A task gives each node's label only, and in ties the same as the walks by joins do."""
+    from walkprox.functions import walk_kernel as kernel
+
+    # a ring of equal edges both ways: many nodes are as far from one pick as from another; the last two are not reached
+    edges = [(a, (a + s) % 24) for a in range(24) for s in (1, -1, 3, -3)] + [(30, 31), (31, 30)]
+    g = Graph.from_edges(spark.createDataFrame(edges, "src long, dst long")).stored()
+    labels = spark.createDataFrame([(a, f"y{a * a % 5}") for a in range(24)] + [(30, "y0"), (31, None), (40, "y1"), (None, "y1")], "id long, y string")
+    picks = spark.createDataFrame([(k, q, f"y{q * q % 5}") for k in (1, 2) for q in (0, 6 * k, 12, 18, 41)], "round int, id long, y string")
+    got = {(r.alpha, r["round"], r.id): r.y for r in kernel.exact_labels(g, picks, (0.0, 0.2), c=0.8, steps={0.0: 4, 0.2: 3}).collect()}
+    want = {}
+    for alpha, steps in ((0.0, 4), (0.2, 3)):
+        scores = kernel.exact_walks(g, picks.select("id").distinct(), alpha, c=0.8, steps=steps).collect()
+        for k in (1, 2):
+            own = {r.id: r.y for r in picks.where(f"round = {k}").collect()}
+            for s in sorted((s for s in scores if s.query_id in own and s.id != 41), key=lambda s: (round(s.r, 9), -s.query_id)):
+                want[alpha, k, s.id] = own[s.query_id]
+    assert got == want and len(got) > 60
+    run = lambda: [sorted(tuple(r) for r in W.label_rounds(g, labels, labelled=5, rounds=3, alphas=(0.0, 0.2), steps=3).collect())]
+    monkeypatch.setattr(W, "exact_walks", lambda *a, **k: pytest.fail("walks of all nodes were made to be stored"))
+    whole = run()
+    monkeypatch.undo()
+    monkeypatch.setattr(kernel, "MOST_PAIRS", 10)
+    assert run() == whole
+
+
+def test_masses_are_rounded_as_spark_rounds(spark):
+    from walkprox.functions.walk_kernel import rounded_units
+
+    x = np.concatenate([np.random.default_rng(1).random(500), np.arange(300) * 5e-10, 0.5 + np.arange(300) * 1.5e-9, [0.0, 1.0, 1e-15]])
+    want = [r[0] for r in spark.createDataFrame([(float(v),) for v in x], "x double").selectExpr("cast(round(round(x, 9) * 1e9) as long)").collect()]
+    assert rounded_units(x).tolist() == want
+
+
+def test_few_vectors_are_copied_and_not_met_block_against_block(spark, monkeypatch):
+    from walkprox.operators import applications as A
+
+    rows = spark.range(90).selectExpr("id AS vec_id", "array(float(id % 7), float(id * id % 11), float(id % 13)) AS embedding").union(spark.sql("SELECT 99L, NULL"))
+    made = lambda n: A.knn_pairs(rows, 4, id_col="vec_id", vector_col="embedding", block_rows=n)
+    copied = made(20)
+    assert "Window" not in copied._jdf.queryExecution().toString()
+    monkeypatch.setattr(A, "MOST_COPIED_BYTES", 0)
+    copied, met = (sorted(map(tuple, df.collect())) for df in (copied, made(1000)))
+    assert copied == met and len(copied) == 360
