@@ -323,6 +323,31 @@ def test_remove_repeats(spark, none, monkeypatch, most, room, piece):
     assert remove_repeats(none).count() == 0
 
 
+def passages(n, size, seed=9):
+    """One passage amid words of its own in each text, some with the same words on one side for a while."""
+    rng = np.random.default_rng(seed)
+    word = lambda k: "".join(map(chr, rng.integers(97, 123, k)))
+    passage, around = word(size), [(word(50), word(50)) for _ in range(7)]
+    rows = []
+    for i in range(n):
+        a, b = around[i % 7]
+        cut = int(rng.integers(0, 50))
+        rows.append((i, word(60) + a[cut:] + passage + b[: int(rng.integers(0, 50))] + word(60)))
+    return rows
+
+
+@pytest.mark.parametrize("size,length", [(70, 100), (97, 100), (180, 100), (40, 64), (190, 200)])
+def test_a_passage_in_many_blocks_is_cut_into_few_lots(spark, monkeypatch, size, length):
+    """Its strings are settled by lots that get finer, not each as a row of its own."""
+    rows, made, held = passages(300, size), [], substring_dedup.stored
+    monkeypatch.setattr(substring_dedup, "stored", lambda df, label: made.append((label, out := held(df, label))) or out)
+    got = remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), length=length, most_in_group=5).collect()
+    assert Counter(map(tuple, got)) == brute_repeats(rows, length)
+    strings = sum(len(r.bytes) - length + 1 for label, df in made if label == "repeats-contexts" for r in df.where("many").collect())
+    lots = [df.count() for label, df in made if label == "repeats-lots"]
+    assert strings > 3_000 and len(lots) == len(substring_dedup.lot_widths(length)) and max(lots) * 3 < strings
+
+
 @pytest.mark.parametrize("most", [1, 3, 50])
 def test_marker_against_whole_groups(most):
     import pyarrow as pa
