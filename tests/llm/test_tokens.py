@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
-from tokenizers import Tokenizer
+from tokenizers import Tokenizer, models, pre_tokenizers
 
 from walkprox.llm.packing import VectorPacker, binary_parts, pack_documents
 from walkprox.llm.pretokens import PretokenEncoder, WordTable, vocabulary_path
@@ -140,3 +140,35 @@ def test_prompt_tokens_bear_no_loss(spark):
 def test_binary_parts():
     parts = list(binary_parts([("a", 0, 30, 30), ("b", 5, 7, 0)]))
     assert [sum(p[2] for p in s) for s in parts] == [32, 4, 1]
+
+
+class Counting:
+    """A tokenizer that counts the results its batches give."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer, self.results = tokenizer, 0
+
+    def encode_batch_fast(self, texts, **how):
+        self.results += len(texts)
+        return self.tokenizer.encode_batch_fast(texts, **how)
+
+    def __getattr__(self, name):
+        return getattr(self.tokenizer, name)
+
+
+def test_new_words_of_a_chunk_are_one_call_of_the_library():
+    """One result for all new words, not one for each, which cost more than the words themselves."""
+    enc = PretokenEncoder(vocabulary_path("byte_bpe_50k.json"))
+    texts = [f"wort{i} mot{i * i} 它{i}们 don't {'x' * i} naïve {chr(200 + i)}{i}" for i in range(60)]
+    want = [enc.tokenizer.encode(t, add_special_tokens=False).ids for t in texts]
+    enc.tokenizer = Counting(enc.tokenizer)
+    assert [x.tolist() for x in enc.encode(texts)] == want
+    assert enc.tokenizer.results <= 2  # one for words that are held, one for those too long
+
+
+def test_bytes_that_a_vocabulary_lacks(tmp_path):
+    made = Tokenizer(models.BPE(vocab={"a": 0, "b": 1, "ab": 2, "Ġ": 3, "Ġab": 4}, merges=[("a", "b"), ("Ġ", "ab")]))
+    made.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False)
+    made.save(path := str(tmp_path / "few.json"))
+    texts = ["ab abc cab", "c", "cc cc", "ab ab ba", "", "bé a"]
+    assert [x.tolist() for x in PretokenEncoder(path).encode(texts)] == [made.encode(t, add_special_tokens=False).ids for t in texts]

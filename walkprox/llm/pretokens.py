@@ -143,13 +143,11 @@ class WordTable:
     def confirm(self, tokens: Pretokens, found: np.ndarray) -> np.ndarray:
         """The numbers found, with -2 in place of those of another text."""
         other = (found >= 0) & (self.sizes[found] != tokens.last - tokens.first)
+        begins = self.begins[found]
         for k, (own, word) in enumerate(tokens.rounds):
-            number = found[own]
-            if k or (number < 0).any():
-                held = number >= 0
-                own, word, number = own[held], word[held], number[held]
-            other[own[self.flat[self.begins[number] + k] != word]] = True
-        found[other] = -2
+            # those not held are compared with any text's numbers, and are set right below
+            other[own[self.flat[begins[own] + k] != word]] = True
+        found[other & (found >= 0)] = -2
         return found
 
 
@@ -173,6 +171,10 @@ class PretokenEncoder:
         specials = [t["content"] for t in spec.get("added_tokens", [])]
         self.special = re.compile("|".join(map(re.escape, specials))) if specials else None
         self.vocabulary_size = self.tokenizer.get_vocab_size(with_added_tokens=True)
+        # a token of a byte-level vocabulary is written with one character for each byte
+        self.token_bytes = np.zeros(max(self.tokenizer.get_vocab().values(), default=0) + 1, np.int64)
+        for token, number in self.tokenizer.get_vocab().items():
+            self.token_bytes[number] = len(token)
         self.most_words, self.chunk_chars = most_words, chunk_chars
         self.classes = np.full(_BREAK_CP + 1, _UNKNOWN, np.uint8)
         self.classes[_BREAK_CP] = _BREAK
@@ -234,12 +236,20 @@ class PretokenEncoder:
 
     def _store(self, texts: list[str]) -> None:
         """Ids of some pre-tokens, behind those already held."""
-        ids = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        lengths = np.fromiter(map(len, ids), np.int64, len(ids))
-        total, held, k = int(lengths.sum()), self.held, len(ids)
+        # one list of words in place of many texts: one result to read, and no threads that outweigh so little work
+        ids = np.array(self.tokenizer.encode_batch_fast([texts], is_pretokenized=True, add_special_tokens=False)[0].ids, np.uint32)
+        ends = np.cumsum(np.fromiter((len(t) if t.isascii() else len(t.encode()) for t in texts), np.int64, len(texts)))
+        covered = np.cumsum(self.token_bytes[ids])
+        upto = np.searchsorted(covered, ends)
+        lengths = np.diff(upto, prepend=-1)
+        if upto[-1] != len(ids) - 1 or (covered[upto] != ends).any():
+            # a vocabulary that lacks some byte drops it
+            parts = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+            ids, lengths = np.fromiter(chain.from_iterable(parts), np.uint32), np.fromiter(map(len, parts), np.int64, len(parts))
+        total, held, k = len(ids), self.held, len(texts)
         self.flat = _grown(self.flat, self.n_flat + total)
         self.offsets, self.lengths = _grown(self.offsets, held + k), _grown(self.lengths, held + k)
-        self.flat[self.n_flat : self.n_flat + total] = np.fromiter(chain.from_iterable(ids), np.uint32, total)
+        self.flat[self.n_flat : self.n_flat + total] = ids
         self.offsets[held : held + k] = self.n_flat + np.cumsum(lengths) - lengths
         self.lengths[held : held + k] = lengths
         self.held, self.n_flat = held + k, self.n_flat + total
