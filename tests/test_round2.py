@@ -128,6 +128,10 @@ def test_labels_made_whole_in_a_task_store_no_walks(spark, monkeypatch):
     monkeypatch.setattr(W, "exact_walks", lambda *a, **k: pytest.fail("walks of all nodes were made to be stored"))
     whole = run()
     monkeypatch.undo()
+    monkeypatch.setattr(W, "MOST_COPIED_NODES", 10)
+    assert run() == whole
+    plan = W.label_rounds(g, labels, labelled=5, rounds=3, steps=3)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan
     monkeypatch.setattr(kernel, "MOST_PAIRS", 10)
     assert run() == whole
 
